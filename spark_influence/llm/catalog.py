@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, quality_classifier, shard
+from . import bpe, licenses, mixing, ngram_join, quality_classifier, quality_rules, shard, topk
 
-MODULES = (quality_classifier, bpe, shard, mixing)
+MODULES = (quality_classifier, bpe, shard, mixing, ngram_join, licenses, quality_rules, topk)
 
 
 def queries() -> dict:
