@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, licenses, mixing, ngram_join, quality_classifier, quality_rules, shard, topk
+from . import bpe, licenses, line_dedup, mixing, ngram_join, quality_classifier, quality_rules, shard, topk, warc
 
-MODULES = (quality_classifier, bpe, shard, mixing, ngram_join, licenses, quality_rules, topk)
+MODULES = (quality_classifier, bpe, shard, mixing, ngram_join, line_dedup, licenses, warc, quality_rules, topk)
 
 
 def queries() -> dict:
