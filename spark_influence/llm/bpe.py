@@ -27,7 +27,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
 from .common import table
 
@@ -211,14 +211,13 @@ def _worker(vocabulary_broadcast) -> Automaton:
     return _LOADED[key]
 
 
-def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", with_ids: bool = False) -> DataFrame:
-    """``df`` without the text, with ``n_tokens, ids_sha256, decoded_sha256`` and, on demand, ``ids`` and ``decoded``."""
+def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", extra: tuple[str, ...] = ()) -> DataFrame:
+    """``df`` without the text, with ``n_tokens, ids_sha256, decoded_sha256`` and, when named in ``extra``, ``ids`` and ``decoded``."""
     shared = df.sparkSession.sparkContext.broadcast(load_vocabulary(vocabulary_path))  # as large as the vocabulary
-    added = ["n_tokens", "ids_sha256", "decoded_sha256"] + (["ids", "decoded"] if with_ids else [])
+    added = ["n_tokens", "ids_sha256", "decoded_sha256", *extra]
     kept = [c for c in df.columns if c not in {text_col, *added}]
-    schema = df.select(*kept).schema.add("n_tokens", "long").add("ids_sha256", "string").add("decoded_sha256", "string")
-    if with_ids:
-        schema = schema.add("ids", "array<int>").add("decoded", "string")
+    kinds = {"n_tokens": LongType(), "ids": ArrayType(IntegerType())}
+    schema = StructType([*df.select(*kept).schema.fields, *(StructField(c, kinds.get(c, StringType())) for c in added)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         auto, split = _worker(shared), splitter()
@@ -230,12 +229,13 @@ def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", w
                 n.append(len(packed) // 4)
                 ids.append(hashlib.sha256(packed).hexdigest())
                 back.append(hashlib.sha256(raw).hexdigest())
-                if with_ids:
+                if "ids" in extra:
                     packed_all.append(memoryview(packed).cast("I").tolist())
+                if "decoded" in extra:
                     texts.append(raw.decode())
             cols = [*b.columns[: len(kept)], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())]
-            if with_ids:
-                cols += [pa.array(packed_all, pa.list_(pa.int32())), pa.array(texts, pa.string())]
+            more = {"ids": pa.array(packed_all, pa.list_(pa.int32())), "decoded": pa.array(texts, pa.string())}
+            cols += [more[c] for c in extra]
             yield pa.RecordBatch.from_arrays(cols, [*kept, *added])
 
     return df.select(*kept, text_col).mapInArrow(run, schema)
