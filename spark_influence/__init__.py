@@ -1,0 +1 @@
+"""Influence maximisation on Spark: graphs, diffusion, reverse-reachable sampling, seed selection, solvers and measures."""
