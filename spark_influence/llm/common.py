@@ -4,7 +4,10 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,19 +40,49 @@ def row_key(*cols: str) -> Column:
     return F.xxhash64(*[F.col(c) for c in cols])
 
 
+def stars(edges: DataFrame, per_task: int = 400_000) -> DataFrame:
+    """``edges(a, b)`` thinned: each task ties the nodes that its edges connect to the smallest of them."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found = [b for b in batches if b.num_rows]
+        if not found:
+            return
+        a, b = (np.concatenate([x.column(i).to_numpy() for x in found]) for i in (0, 1))
+        names, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+        root = list(range(len(names)))
+
+        def find(x: int) -> int:
+            while root[x] != x:
+                root[x] = x = root[root[x]]
+            return x
+
+        for x, y in zip(at[: len(a)].tolist(), at[len(a) :].tolist()):
+            x, y = find(x), find(y)
+            root[max(x, y)] = min(x, y)
+        top = np.array([find(x) for x in range(len(names))])
+        out = np.flatnonzero(top != np.arange(len(names)))
+        yield pa.RecordBatch.from_arrays([pa.array(names[top[out]]), pa.array(names[out])], ["a", "b"])
+
+    held = spill(edges.select("a", "b").where("a <> b"), "edges")
+    return held.coalesce(max(1, -(-held.count() // per_task))).mapInArrow(run, "a long, b long")
+
+
 def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     """Connected components of ``edges(a, b)`` as ``(node, comp)`` with comp the smallest node reachable.
 
-    Every round hooks each node to the smallest label around it and then halves the pointer chains, so the
-    number of rounds is logarithmic in the longest path; each round is written to the shared folder.
+    Tasks first thin their edges to stars. Every round then offers the smallest label around a node to the node and to
+    what the node is labelled with, and halves the pointer chains; each round is written to the shared folder.
     """
-    both = edges.select("a", "b").where("a <> b")
+    both = stars(edges)
     both = spill(both.union(both.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
     labels = spill(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("comp")).select(F.col("a").alias("node"), "comp"), "labels")
     for _ in range(rounds):
         near = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("comp").alias("near"))
-        hooked = labels.join(near, labels.node == near.a, "left").select("node", F.col("comp").alias("old"), F.least("comp", F.coalesce("near", "comp")).alias("comp"))
-        jump = labels.select(F.col("node").alias("p"), F.col("comp").alias("pp"))
+        seen = labels.join(near, labels.node == near.a).select("node", "comp", "near")
+        offers = seen.select("node", "near").unionByName(seen.where("near < comp").select(F.col("comp").alias("node"), "near")).groupBy("node").agg(F.min("near").alias("near"))
+        hooked = labels.join(offers, "node", "left").select("node", F.col("comp").alias("old"), F.least("comp", F.coalesce("near", "comp")).alias("comp"))
+        hooked = spill(hooked, "hooked")
+        jump = hooked.select(F.col("node").alias("p"), F.col("comp").alias("pp"))
         new = hooked.join(jump, hooked.comp == jump.p, "left").select("node", "old", F.least("comp", F.coalesce("pp", "comp")).alias("comp"))
         new = spill(new, "labels")
         labels = new.select("node", "comp")

@@ -145,9 +145,9 @@ def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
                     p = parts(s, percent, ends)
                     sig.append(p)
                     own.append(np.full(len(p), h, np.int64))
-            if not sig:
+            c, h = np.concatenate([np.empty(0, np.uint64), *sig]), np.concatenate([np.empty(0, np.int64), *own])
+            if not len(c):
                 continue
-            c, h = np.concatenate(sig), np.concatenate(own)
             order = np.lexsort((h, c))
             c, h = c[order], h[order]
             first = np.concatenate([[True], c[1:] != c[:-1]])
