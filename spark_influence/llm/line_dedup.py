@@ -108,8 +108,8 @@ def dedup_units(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", l
     first = F.min(F.struct("rank", "key", "start")).alias("first")
     repeated = found.groupBy("digest", "size").agg(F.count("*").alias("c"), first).where("c > 1").drop("c")
     gone = found.join(repeated, ["digest", "size"]).where(F.struct("rank", "key", "start") != F.col("first"))
-    spans = gone.groupBy("key").agg(F.collect_list(F.struct("start", "end")).alias("__spans"))  # no more than the text has units
-    joined = docs.join(spans, docs["__key"] == spans["key"], "left").drop("key")
+    spans = gone.groupBy(F.col("key").alias("__of")).agg(F.collect_list(F.struct("start", "end")).alias("__spans"))  # no more than the text has units
+    joined = docs.join(spans, docs["__key"] == spans["__of"], "left")
 
     kept = [c for c in df.columns if c not in {"n_removed", "removed_spans"}]
     at = kept.index(text_col)

@@ -134,13 +134,13 @@ def mix(df: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5,
     # rank only where some but not all of a length are taken: rank = rows of lower ranges + place in its own range
     g = ["__s", "size"]
     rows = base.withColumn("__s", F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("")))
-    plan = plan.select(F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("")).alias("__s"), "size", "source_size", "target", "epochs", "extra", F.col("n").alias("__n"))
+    plan = plan.select(F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("")).alias("__s"), "size", "source_size", "target", F.col("epochs").alias("__epochs"), F.col("extra").alias("__extra"))
     per_range = rows.groupBy(*g, "__range").agg(F.count("*").alias("__k"))
     lower = per_range.withColumn("__before", F.sum("__k").over(Window.partitionBy(*g).orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)))
-    lower = lower.join(plan, g).select(*g, "__range", F.coalesce("__before", F.lit(0)).alias("__before"), "source_size", "target", "epochs", "extra")
+    lower = lower.join(plan, g).select(*g, "__range", F.coalesce("__before", F.lit(0)).alias("__before"), "source_size", "target", "__epochs", "__extra")
     place = F.row_number().over(Window.partitionBy(*g, "__range").orderBy("__h", id_col))
     out = rows.withColumn("__place", place).join(lower, [*g, "__range"])
-    times = (F.col("epochs") + (F.col("__before") + F.col("__place") <= F.col("extra")).cast("int")).alias("times")
+    times = (F.col("__epochs") + (F.col("__before") + F.col("__place") <= F.col("__extra")).cast("int")).alias("times")
     kept = [c for c in df.columns if c not in ADDED]
     return out.select(*kept, "size", "source_size", "target", times).withColumn("taken", F.col("size") * F.col("times"))
 

@@ -11,9 +11,8 @@ Scores are inner products of integers, floor(64 x), and exact: sums stay below 2
 which integer arithmetic is used.
 
 Defined results. Null vectors and vectors with null or non-finite components: no part, as query or candidate. Empty
-vectors and other lengths: only vectors of equal length have a product. Null ids: no query, no candidate. Repeated ids: a
-query row for each repeated row would be ambiguous, so one of the rows with equal id and vector serves as query; every row of another
-id is a candidate. Ties: smaller vec_id first. Fewer candidates than k: all of them. Empty table: no rows.
+vectors and other lengths: only vectors of equal length have a product. Null ids: no query, no candidate. Repeated ids:
+rows of equal id and vector are one query; every row of another id is a candidate. Ties: smaller vec_id first. Fewer candidates than k: all of them. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -171,6 +170,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, shard_rows: int =
     def against(c: DataFrame, a: DataFrame) -> DataFrame:
         # every shard meets every block of queries once; shards are copied by block, blocks by shard
         c = c.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+        c, a = c.toDF(*c.columns), a.toDF(*a.columns)  # queries may come from the vectors: columns of their own for both
         return c.groupBy("shard", "dim", "block").cogroup(a.groupBy("shard", "dim", "block")).applyInArrow(_search_shard(k), out)
 
     pilot = spill(against(cand.where("shard = 0"), asked.withColumn("shard", F.lit(0)).withColumn("floor", F.lit(float("-inf")))), "pilot")
