@@ -223,7 +223,7 @@ def theta_schedule(spark, d):
     return bounds.schedule_table(spark, n, 10, 0.5).select("i", F.round("x", 6).alias("x"), "theta")
 
 
-@query("guarantee", "SELECT eps, round(1 - exp(-1) - eps, 6) AS factor FROM (SELECT unnest([0.5, 0.13]) AS eps)")
+@query("guarantee", "SELECT eps, round(1 - exp(-1) - eps, 6) AS factor FROM (SELECT unnest(CAST([0.5, 0.13] AS DOUBLE[])) AS eps)")
 def guarantee(spark, d):
     return spark.createDataFrame([(e, round(bounds.guarantee(e), 6)) for e in (0.5, 0.13)], "eps double, factor double")
 
@@ -314,7 +314,7 @@ DIAMOND = [(0, 1), (0, 2), (1, 3), (2, 3)]
 TRAP = [(0, 7), (0, 1), (1, 7), (1, 1), (2, 7), (2, 2), (3, 7), (3, 2), (4, 1), (5, 2)]
 
 
-@query("exact_spread", "SELECT 2.4375 AS spread")
+@query("exact_spread", "SELECT CAST(2.4375 AS DOUBLE) AS spread")
 def exact_spread(spark, d):
     half = (coins.M + 1) // 2
     edges = spark.createDataFrame([(a, b, half) for a, b in DIAMOND], "src long, dst long, p31 long")
@@ -477,7 +477,7 @@ def spread_gap(spark, d):
     return measures.spread_gap(run.influence, diffusion.spread(p.edges, run.seeds, "ic", 200, seed=7))
 
 
-@query("edge_checks", f"SELECT count(*) FILTER (src IS NULL OR dst IS NULL) AS null_ids, count(*) FILTER (src = dst) AS loops, 0 AS bad_probability FROM ({oracle.ARCS['g1']})")
+@query("edge_checks", f"SELECT count(*) FILTER (src IS NULL OR dst IS NULL) AS null_ids, count(*) FILTER (src = dst) AS loops, CAST(0 AS BIGINT) AS bad_probability FROM ({oracle.ARCS['g1']})")
 def edge_checks(spark, d):
     return edge_list.validate_edges(graphs.weigh(arcs(spark, d, "g1")))
 
@@ -497,6 +497,6 @@ def parallel_merge(spark, d):
     return graphs.merge_parallel(items.join(orders, items.l_orderkey == orders.o_orderkey).select(F.col("o_custkey").alias("src"), F.col("l_suppkey").alias("dst"), F.col("l_quantity").alias("w")))
 
 
-@query("region_cliques", "SELECT CAST(a.n_nationkey AS BIGINT) AS src, CAST(b.n_nationkey AS BIGINT) AS dst, 1 AS w FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey <> b.n_nationkey")
+@query("region_cliques", "SELECT CAST(a.n_nationkey AS BIGINT) AS src, CAST(b.n_nationkey AS BIGINT) AS dst, CAST(1 AS BIGINT) AS w FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey <> b.n_nationkey")
 def region_cliques(spark, d):
     return graphs.region_clique(spark, d)

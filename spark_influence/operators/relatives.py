@@ -65,6 +65,7 @@ def colour(edges: DataFrame, seed: int = coins.SEED) -> DataFrame:
     prio = lambda c: F.struct(coins.coin_col(0, F.col(c), F.lit(0), coins.TAG_ROOT, seed), F.col(c))
     todo = materialise(both.select(F.col("a").alias("node")).distinct().withColumn("prio", prio("node")), "colour")
     done = None
+    # arcs to rivals still without a colour shrink as nodes are coloured
     while todo.limit(1).count():
         rival = both.join(todo.select(F.col("node").alias("b"), F.col("prio").alias("theirs")), "b").groupBy("a").agg(F.max("theirs").alias("theirs"))
         win = todo.join(rival, todo.node == rival.a, "left").where(F.col("theirs").isNull() | (F.col("prio") > F.col("theirs"))).select("node", "prio")

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from ..operators import graph_queries
+from ..operators import graph_queries, relops
+from ..streaming import feeds
+from . import workloads
 
-MODULES = [graph_queries]
+MODULES = [graph_queries, relops, feeds, workloads]
 
 
 def queries() -> dict:

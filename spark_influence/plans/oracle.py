@@ -84,12 +84,12 @@ def greedy(base: str, k: int) -> str:
 
 def cascade(g: str, seeds: str, sims: int) -> str:
     return f"""WITH RECURSIVE e AS MATERIALIZED ({weights(g, 'inverse_indegree')}), s AS (SELECT sim, {coins.sample_key_sql('sim', coins.TAG_IC)} AS skey FROM (SELECT unnest(range({sims})) AS sim)),
-    v AS (SELECT sim, node, skey FROM s, (SELECT unnest([{seeds}]) AS node) UNION SELECT v.sim, e.dst, v.skey FROM v JOIN e ON e.src = v.node WHERE {coins.toss_sql('v.skey', 'e.ekey')} < e.p31)"""
+    v AS (SELECT sim, node, skey FROM s, (SELECT unnest(CAST([{seeds}] AS BIGINT[])) AS node) UNION SELECT v.sim, e.dst, v.skey FROM v JOIN e ON e.src = v.node WHERE {coins.toss_sql('v.skey', 'e.ekey')} < e.p31)"""
 
 
 def live_edge(g: str, seeds: str, sims: int) -> str:
     return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT *, {coins.edge_key_sql('dst', '0')} AS nkey FROM ({intervals(g)})), s AS (SELECT sim, {coins.sample_key_sql('sim', coins.TAG_LT)} AS skey FROM (SELECT unnest(range({sims})) AS sim)),
-    v AS (SELECT sim, node, skey FROM s, (SELECT unnest([{seeds}]) AS node) UNION SELECT v.sim, e.dst, v.skey FROM v JOIN e ON e.src = v.node WHERE {coins.toss_sql('v.skey', 'e.nkey')} >= e.lo31 AND {coins.toss_sql('v.skey', 'e.nkey')} < e.hi31)"""
+    v AS (SELECT sim, node, skey FROM s, (SELECT unnest(CAST([{seeds}] AS BIGINT[])) AS node) UNION SELECT v.sim, e.dst, v.skey FROM v JOIN e ON e.src = v.node WHERE {coins.toss_sql('v.skey', 'e.nkey')} >= e.lo31 AND {coins.toss_sql('v.skey', 'e.nkey')} < e.hi31)"""
 
 
 def schedule(g: str, k: int, eps: float) -> str:
