@@ -1,15 +1,15 @@
 """Exact self-join of documents on the Jaccard similarity of their word n-grams, with count-vector R-trees.
 
-Documents with equal shingle sets form one class. Different sets are joined in cells: the shingles of
-a set are hashed into so many parts that two sets of the wanted similarity must agree on a whole part, and sets that
-agree on a part are tied together. What is tied, directly or not, is a family, and no link leaves a family. A family
-is then searched by R-trees: shingles are hashed into groups, a set's group counts are a point, and a node of the tree
-keeps the largest count of each group below it. The sum over the groups of the smaller of two counts bounds the overlap, so
-nodes and points whose bound stays under the overlap needed are left out; the rest is verified on the sets themselves.
-Within a task, pairs that links already connect are not verified again, since only the components are asked for.
+Documents with equal shingle sets form one class. Different sets are routed to cells: the shingles of
+a set are hashed into so many parts that two sets of the wanted similarity must agree on a whole part. Within a cell,
+and then within what cells connect, R-trees are searched: shingles are hashed into groups, a set's group counts are a
+point, and a node of the tree keeps the largest count of each group below it. The sum over the groups of the smaller of
+two counts bounds the overlap, so nodes and points whose bound stays under the overlap needed are left out. Pairs
+of a cell that pass tie sets to families, which no link leaves; within a family the pairs that pass are verified on the
+sets themselves, except where links already connect them, since only the components are asked for.
 
 Large families are cut into blocks by hash, and each pair of blocks is a task of its own. Copies never multiply: a
-class has one representative. A part shared by very many sets is combined batch by batch before the exchange.
+class has one representative. A cell is searched by one task.
 
 Sets are compared by 64-bit shingle hashes, and classes by 64-bit hashes of sets and their sizes.
 
@@ -21,6 +21,8 @@ read by the query.
 
 from __future__ import annotations
 
+import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,6 +34,10 @@ from pyspark.sql import functions as F
 from .common import components, row_key, spill, table
 
 GROUPS, LEAF, BLOCK = 64, 16, 128
+#: Groups of the points by which pairs of a cell are let pass.
+POINT_GROUPS = 256
+#: Documents whose cells a worker holds at once.
+SLICE = 512
 #: A class list up to this many rows may be broadcast (12 bytes each); a longer one is joined by sorting.
 BROADCAST_ROWS = 1_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -47,7 +53,7 @@ class _Words(dict):
     """Hash of each word met, as eight bytes."""
 
     def __missing__(self, word: bytes) -> bytes:
-        if len(self) > 500_000:
+        if len(self) > 150_000:
             self.clear()
         got = self[word] = xxhash.xxh3_64_digest(word)
         return got
@@ -83,22 +89,37 @@ def size_classes(percent: int, most: int = 1 << 40) -> np.ndarray:
     return np.array(ends, np.int64)
 
 
+@functools.cache
+def class_parts(percent: int, least: int, most: int) -> tuple[int, int]:
+    """(d, m) for sets of ``least`` to ``most`` shingles: how many they may differ in, and how many parts to cut them in.
+
+    The parts beyond d + 1 are slack for those that stay empty, as many as the smallest sets are likely to have.
+    """
+    d = (100 - percent) * 2 * most // (100 + percent)
+    slack = 1
+    for _ in range(20):
+        empty = (d + 1 + slack) * math.exp(-least / (d + 1 + slack))
+        want = math.ceil(empty + 3 * math.sqrt(empty))
+        if slack >= want or slack >= d:
+            break
+        slack = min(want, max(d, 1))
+    return d, d + 1 + slack
+
+
 def parts(s: np.ndarray, percent: int, ends: np.ndarray) -> np.ndarray:
     """The set's cells: hashes of (class, part, the shingles in it), complete for links of different sets.
 
-    Two sets of a class pair differ in at most d shingles, so of d + 2 parts they agree on two at least. Parts without
-    shingles say nothing and are left out; a set with two or more such parts enters a further level with another
+    Two sets of a class pair that link differ in at most d shingles, so of m parts they agree on m - d at least. Parts
+    without shingles say nothing and are left out; a set with as many such parts enters a further level with another
     hash, and the last level has a cell for what is left.
     """
     n = len(s)
     k = int(np.searchsorted(ends, n, "right")) - 1
     out = []
     for cl in (k, k + 1):
-        most = int(ends[cl + 1]) - 1
-        d = (100 - percent) * 2 * most // (100 + percent)
+        d, m = class_parts(percent, int(ends[max(cl - 1, 0)]), int(ends[cl + 1]) - 1)
         if d == 0:
             continue  # sets of these sizes link only when equal
-        m = d + 2
         for level in range(3):
             mixed = _mix(s + np.uint64(level * 7919 + 1))
             where = (mixed >> np.uint64(20)) % np.uint64(m)
@@ -108,7 +129,7 @@ def parts(s: np.ndarray, percent: int, ends: np.ndarray) -> np.ndarray:
             folded = np.add.reduceat(_mix(mixed[order]), starts)
             tag = np.uint64((cl * 4 + level) * 2654435761)
             out.append(_mix(_mix(folded + tag) + where[starts]))
-            if m - len(starts) < 2:
+            if m - len(starts) < m - d:
                 break
         else:
             out.append(_mix(np.array([cl + (1 << 50)], np.uint64)))
@@ -131,51 +152,109 @@ def _sets(docs: DataFrame, k: int) -> DataFrame:
 
 
 def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Edges ``a, b`` between set hashes that share a cell, enough of them to hold each cell together."""
+    """Edges ``a, b`` between set hashes that share a cell and whose count vectors allow a link, enough of them to hold
+    what they connect together."""
     ends = size_classes(percent)
 
     def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             done: set[int] = set()
-            sig, own = [], []
-            for t in b.column(0).to_pylist():
-                s = shingles(t, k)
-                if len(s) and (h := set_hash(s)) not in done:
-                    done.add(h)
-                    p = parts(s, percent, ends)
-                    sig.append(p)
-                    own.append(np.full(len(p), h, np.int64))
-            c, h = np.concatenate([np.empty(0, np.uint64), *sig]), np.concatenate([np.empty(0, np.int64), *own])
-            if not len(c):
-                continue
-            order = np.lexsort((h, c))
-            c, h = c[order], h[order]
-            first = np.concatenate([[True], c[1:] != c[:-1]])
-            lead = h[np.maximum.accumulate(np.where(first, np.arange(len(c)), 0))]
-            # the first set of a cell goes to the exchange, the others are tied to it here
-            yield pa.RecordBatch.from_arrays([pa.array(c.view(np.int64)), pa.array(lead), pa.array(h, mask=first)], ["cell", "a", "b"])
-
-    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last_cell, lead = None, 0
+            for at in range(0, b.num_rows, SLICE):  # a slice's cells are sent before the next one's are made
+                sig, own = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+                for t in b.column(0).slice(at, SLICE).to_pylist():
+                    s = shingles(t, k)
+                    if len(s) and (h := set_hash(s)) not in done:
+                        done.add(h)
+                        p = parts(s, percent, ends)
+                        sig.append(p)
+                        own.append(np.full(len(p), h, np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sig).view(np.int64)), pa.array(np.concatenate(own))], ["cell", "h"])
+
+    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Of rows sorted by cell and set, those of cells with two sets or more; the last row waits for what follows."""
+        cell, h, sent = np.empty(0, np.int64), np.empty(0, np.int64), True
         for batch in batches:
-            cell, a, b = batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2)
+            cell = np.concatenate([cell, batch.column(0).to_numpy()])
+            h = np.concatenate([h, batch.column(1).to_numpy()])
             if not len(cell):
                 continue
-            first = np.concatenate([[last_cell is None or cell[0] != last_cell], cell[1:] != cell[:-1]])
-            at = np.maximum.accumulate(np.where(first, np.arange(len(cell)), -1))
-            leads = np.where(at >= 0, a[np.maximum(at, 0)], lead)
-            last_cell, lead = cell[-1], leads[-1]
-            here = b.is_valid().to_numpy(zero_copy_only=False)
-            other = b.fill_null(0).to_numpy()
-            x = np.concatenate([leads, a[here]])
-            y = np.concatenate([a, other[here]])
-            keep = x != y
-            if keep.any():
-                e = np.unique(np.stack([x[keep], y[keep]], 1), axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(e[:, 0]), pa.array(e[:, 1])], ["a", "b"])
-
-    found = docs.select("raw").mapInArrow(cells, "cell long, a long, b long")
-    return found.repartition("cell").sortWithinPartitions("cell").mapInArrow(runs, "a long, b long").distinct()
+            fresh = np.concatenate([[True], (cell[1:] != cell[:-1]) | (h[1:] != h[:-1])])
+            cell, h = cell[fresh], h[fresh]
+            tied = cell[1:] == cell[:-1]
+            out = np.concatenate([[False], tied]) | np.concatenate([tied, [False]])
+            last = bool(out[-1]) or (len(out) == 1 and sent)
+            if len(out) > 1 or not sent:
+                out[0] &= not sent
+            if out.any():
+                yield pa.RecordBatch.from_arrays([pa.array(cell[out]), pa.array(h[out])], ["cell", "h"])
+            cell, h, sent = cell[-1:], h[-1:], last
+
+    def possible(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Of rows sorted by cell, a forest of the pairs within a cell that the tree of their points lets pass."""
+        met: set[int] = set()  # cells of the same sets, as near copies share many, are searched once
+        held: list[pa.RecordBatch] = []
+
+        def search(t: pa.Table) -> list[tuple[int, int]]:
+            cell = t["cell"].to_numpy()
+            cuts = np.concatenate([[0], np.flatnonzero(cell[1:] != cell[:-1]) + 1, [len(cell)]])
+            h, n = t["h"].to_numpy(), t["n"].to_numpy()
+            vectors = np.frombuffer(b"".join(t["v"].to_pylist()), np.uint32).reshape(len(t), -1)
+            out = []
+            for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                order = lo + np.argsort(h[lo:hi])
+                mark = hash(h[order].tobytes())
+                if hi - lo < 2 or mark in met:
+                    continue
+                met.add(mark)
+                points, sizes = vectors[order].astype(np.int64), n[order]
+                i, j, _ = RTree(points, sizes).candidates(points, sizes, percent)
+                root = list(range(hi - lo))
+                for x, y in zip(i[i < j].tolist(), j[i < j].tolist()):
+                    while root[x] != x:
+                        root[x] = x = root[root[x]]
+                    while root[y] != y:
+                        root[y] = y = root[root[y]]
+                    if x != y:
+                        root[max(x, y)] = min(x, y)
+                        out.append((int(h[order[x]]), int(h[order[y]])))
+            return out
+
+        def edges(t: pa.Table) -> pa.RecordBatch:
+            e = search(t)
+            return pa.RecordBatch.from_arrays([pa.array([x for x, _ in e], pa.int64()), pa.array([y for _, y in e], pa.int64())], ["a", "b"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            if len(met) > 1_000_000:
+                met.clear()
+            # all but the last cell of what is held are complete
+            last = batch.column(0)[batch.num_rows - 1].as_py()
+            cell = batch.column(0).to_numpy()
+            at = int(np.flatnonzero(cell != last)[-1]) + 1 if (cell != last).any() else 0
+            if at:
+                yield edges(pa.Table.from_batches([*held[:-1], batch.slice(0, at)]))
+                held = [batch.slice(at)]
+        if held:
+            yield edges(pa.Table.from_batches(held))
+
+    def points(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows: dict[int, tuple[int, bytes]] = {}
+            for t in b.column(0).to_pylist():
+                s = shingles(t, k)
+                if len(s) and (h := set_hash(s)) not in rows:
+                    rows[h] = len(s), count_vectors([s], POINT_GROUPS).astype(np.uint32).tobytes()
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array([r[0] for r in rows.values()], pa.int64()), pa.array([r[1] for r in rows.values()], pa.binary())], ["h", "n", "v"])
+
+    raw = docs.select("raw")
+    found = raw.mapInArrow(cells, "cell long, h long").repartition("cell").sortWithinPartitions("cell", "h")
+    tied = spill(found.mapInArrow(shared, "cell long, h long"), "tied")
+    some = tied.select("h").distinct()
+    vectors = raw.mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
+    ready = tied.join(spill(vectors, "points"), "h").repartition("cell").sortWithinPartitions("cell")
+    return ready.select("cell", "h", "n", "v").mapInArrow(possible, "a long, b long").distinct()
 
 
 class RTree:
