@@ -24,6 +24,7 @@ import re
 from array import array
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
@@ -32,7 +33,9 @@ from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, Stru
 from .common import table
 
 #: Words whose paths a worker keeps before it starts over.
-CACHE = 600_000
+CACHE = 400_000
+#: Texts whose ids a worker holds at once.
+SLICE = 512
 #: Fixed value: the pattern by which byte-level BPE of this kind splits a text into words.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: The same for texts whose characters all lie below U+0250, with the classes spelled out.
@@ -221,22 +224,26 @@ def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", e
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         auto, split = _worker(shared), splitter()
-        for b in batches:
-            n, ids, back, packed_all, texts = [], [], [], [], []
-            for t in b.column(len(kept)).to_pylist():
-                packed = auto.encode(t, split) if t else b""
-                raw = auto.decode(packed)
-                n.append(len(packed) // 4)
-                ids.append(hashlib.sha256(packed).hexdigest())
-                back.append(hashlib.sha256(raw).hexdigest())
+        for whole in batches:
+            for at in range(0, whole.num_rows, SLICE):
+                b = whole.slice(at, SLICE)
+                n, ids, back, packed_all, texts = [], [], [], [], []
+                for t in b.column(len(kept)).to_pylist():
+                    packed = auto.encode(t, split) if t else b""
+                    raw = auto.decode(packed)
+                    n.append(len(packed) // 4)
+                    ids.append(hashlib.sha256(packed).hexdigest())
+                    back.append(hashlib.sha256(raw).hexdigest())
+                    if "ids" in extra:
+                        packed_all.append(packed)
+                    if "decoded" in extra:
+                        texts.append(raw.decode())
+                cols = [*b.columns[: len(kept)], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())]
                 if "ids" in extra:
-                    packed_all.append(memoryview(packed).cast("I").tolist())
-                if "decoded" in extra:
-                    texts.append(raw.decode())
-            cols = [*b.columns[: len(kept)], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())]
-            more = {"ids": pa.array(packed_all, pa.list_(pa.int32())), "decoded": pa.array(texts, pa.string())}
-            cols += [more[c] for c in extra]
-            yield pa.RecordBatch.from_arrays(cols, [*kept, *added])
+                    starts = pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32))
+                    lists = pa.ListArray.from_arrays(starts, pa.array(np.frombuffer(b"".join(packed_all), np.int32)))
+                cols += [lists if c == "ids" else pa.array(texts, pa.string()) for c in extra]
+                yield pa.RecordBatch.from_arrays(cols, [*kept, *added])
 
     return df.select(*kept, text_col).mapInArrow(run, schema)
 
