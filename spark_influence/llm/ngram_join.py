@@ -11,7 +11,7 @@ sets themselves, except where links already connect them, since only the compone
 Large families are cut into blocks by hash, and each pair of blocks is a task of its own. Copies never multiply: a
 class has one representative. A cell is searched by one task.
 
-Sets are compared by 64-bit shingle hashes, and classes by 64-bit hashes of sets and their sizes.
+Sets are compared by 64-bit shingle hashes, and classes by 64-bit hashes of sets.
 
 Defined results. Null and empty texts, and texts of blanks: no shingles, linked with nothing, a component of their own.
 Fewer words than the shingle has: one shingle of all words. Very long texts: whole. Null ids: linked as any others, but never
