@@ -4,7 +4,7 @@ Rules look at counts of a text and vote good (1), bad (-1) or abstain (0). The d
 counts of the patterns are all that expectation-maximisation needs to estimate how often each rule is right about good
 and about bad texts, and the share of good ones, without labels. A text's posterior probability of being good is then a
 sum of weights over its votes, and a text is kept when that reaches one half. Texts below the base limits are not kept
-whatever the votes are.
+whatever the votes are, and are left out of the estimate, for their junk is not that of the texts to be judged.
 
 The counts are taken from each text's own array of words: windows of three words are hashed, the hash and the window's
 place are packed into one number, and equal windows are neighbours once the numbers are sorted. Nothing is
@@ -26,8 +26,9 @@ from .common import spill, table
 
 #: Blanks and symbol characters of the base rules.
 BLANK, SYMBOLS = r"[\x20\x09-\x0D]", r"[^#*$%&|<>]+"
+LETTERS = r"[^\p{L}\p{M}\p{N}]+"
 
-#: The contract's counts; ``n_marks`` (calls and questions) and ``n_lines`` are two more that rules look at.
+#: The contract's counts; ``n_marks`` (calls and questions), ``n_letters`` (and digits) and ``n_lines`` are three more that rules look at.
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
@@ -44,7 +45,7 @@ def _windows(words: Column) -> tuple[Column, Column]:
 
 def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
     """``df`` without the text, with the counts."""
-    kept = [c for c in df.columns if c not in {text, "n_marks", "n_lines", *COUNTS}]
+    kept = [c for c in df.columns if c not in {text, "n_marks", "n_letters", "n_lines", *COUNTS}]
     body = F.coalesce(F.col(text), F.lit(""))
     some_words = F.filter(F.split(body, BLANK + "+"), lambda w: w != "")
     lines = F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
@@ -54,6 +55,7 @@ def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
         lines.alias("__l"),
         F.length(F.regexp_replace(body, SYMBOLS, "")).cast("long").alias("n_symbols"),
         F.length(F.regexp_replace(body, "[^!?]+", "")).cast("long").alias("n_marks"),
+        F.length(F.regexp_replace(body, LETTERS, "")).cast("long").alias("n_letters"),
     )
     packed, bits = _windows(F.col("__w"))
     d = d.select(
@@ -62,6 +64,7 @@ def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
         F.length(F.array_join("__w", "")).cast("long").alias("word_chars"),
         "n_symbols",
         "n_marks",
+        "n_letters",
         F.size("__l").cast("long").alias("n_lines"),
         (F.size("__l") - F.size(F.array_distinct("__l"))).cast("long").alias("n_dup_lines"),
         F.when(F.size("__w") >= 4, F.sort_array(packed)).alias("__p"),
@@ -85,7 +88,7 @@ def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
         F.lit(0).cast("long"),
         lambda a, x: a + x,
     )
-    return d.select(*kept, "n_words", "word_chars", "n_symbols", "n_marks", "n_lines", "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"))
+    return d.select(*kept, "n_words", "word_chars", "n_symbols", "n_marks", "n_letters", "n_lines", "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"))
 
 
 def base_failed() -> Column:
@@ -103,6 +106,7 @@ def rules() -> list[tuple[str, Column, Column]]:
         ("marks", 20 * F.col("n_marks") <= n, 4 * F.col("n_marks") > n),
         ("lines", dup == 0, 2 * dup > F.col("n_lines")),
         ("repeats", 10 * rep <= n, 3 * rep > n),
+        ("letters", 100 * F.col("n_letters") >= 92 * chars, 10 * F.col("n_letters") < 9 * chars),
     ]
 
 
@@ -110,16 +114,17 @@ def votes() -> list[Column]:
     return [F.when(bad, -1).when(good, 1).otherwise(0).alias(f"v_{name}") for name, good, bad in rules()]
 
 
-def em(patterns: list[tuple[tuple[int, ...], int]], steps: int = 200) -> tuple[float, list[dict[int, float]]]:
+def em(patterns: list[tuple[tuple[int, ...], int]], steps: int = 1000) -> tuple[float, list[dict[int, float]]]:
     """Log-odds of the prior and, by rule, log-odds that each vote adds; from the counts of vote patterns.
 
-    A rule seldom condemns a good text, but a bad text mostly breaks one rule and passes the others; estimates start
-    from there, and the first is kept within bounds, which also tells good from bad. Abstaining says nothing about the
-    class. How often rules catch bad texts is one number for all, for each rule has its own kind of bad text: with a
-    number each, one kind would take the bad class for itself. Counts are smoothed by one document of each kind.
+    Every rule has its own rates of being right about good and about bad texts, estimated freely: counts are smoothed by
+    one document of each kind and nothing else bounds them. The start says that most texts are good and that rules seldom
+    condemn them, which tells good from bad. A class is told by rules that agree, so a rule that nothing else bears out
+    ends with little weight: junk must show in two rules, as symbols and calls also do in the share of letters.
+    Abstaining says nothing about the class.
     """
     k = len(patterns[0][0]) if patterns else 0
-    prior, right_good, right_bad = 0.8, [0.995] * k, [0.3] * k
+    prior, right_good, right_bad = 0.8, [0.9] * k, [0.4] * k
     for _ in range(steps):
         good = bad = 0.0
         tallies = [[1.0, 1.0, 1.0, 1.0] for _ in range(k)]  # good voted good, good voted bad, bad voted good, bad voted bad
@@ -132,10 +137,9 @@ def em(patterns: list[tuple[tuple[int, ...], int]], steps: int = 200) -> tuple[f
                     tallies[j][0 if x > 0 else 1] += n * p
                     tallies[j][2 if x > 0 else 3] += n * (1 - p)
         was = [prior, *right_good, *right_bad]
-        prior = min(max((good + 1) / (good + bad + 2), 0.01), 0.99)
-        right_good = [min(max(t[0] / (t[0] + t[1]), 0.995), 0.9999) for t in tallies]
-        caught = sum(t[3] for t in tallies) / max(sum(t[2] + t[3] for t in tallies), 1e-9)
-        right_bad = [min(max(caught, 0.05), 0.95)] * k
+        prior = (good + 1) / (good + bad + 2)
+        right_good = [t[0] / (t[0] + t[1]) for t in tallies]
+        right_bad = [t[3] / (t[2] + t[3]) for t in tallies]
         if max(abs(a - b) for a, b in zip(was, [prior, *right_good, *right_bad])) < 1e-9:
             break
     return math.log(prior / (1 - prior)), [{x: _weight(g, b, x) for x in (-1, 0, 1)} for g, b in zip(right_good, right_bad)]
@@ -151,7 +155,7 @@ def judge(counted: DataFrame) -> DataFrame:
     """``counted`` (with the counts; written to the shared folder by the caller) with votes, posterior and verdict."""
     names = [f"v_{name}" for name, _, _ in rules()]
     voted = counted.drop(*names, "posterior", "base_failed", "kept").select("*", *votes())
-    found = voted.groupBy(*names).agg(F.count("*").alias("n")).collect()  # at most three to the number of rules
+    found = voted.where(~base_failed()).groupBy(*names).agg(F.count("*").alias("n")).collect()  # at most three to the number of rules
     prior, weights = em(sorted((tuple(r[c] for c in names), r.n) for r in found))
     z = F.lit(prior)
     for c, w in zip(names, weights):
