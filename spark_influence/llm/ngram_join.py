@@ -151,6 +151,26 @@ def _sets(docs: DataFrame, k: int) -> DataFrame:
     return docs.mapInArrow(run, "key long, doc_id long, n long, h long")
 
 
+def shared_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows sorted by cell and set, those of cells with two sets or more; the last row waits for what follows."""
+    cell, h, sent = np.empty(0, np.int64), np.empty(0, np.int64), False
+    for batch in batches:
+        cell = np.concatenate([cell, batch.column(0).to_numpy()])
+        h = np.concatenate([h, batch.column(1).to_numpy()])
+        if not len(cell):
+            continue
+        fresh = np.concatenate([[True], (cell[1:] != cell[:-1]) | (h[1:] != h[:-1])])
+        cell, h = cell[fresh], h[fresh]
+        tied = cell[1:] == cell[:-1]
+        out = np.concatenate([[False], tied]) | np.concatenate([tied, [False]])
+        last = bool(out[-1]) or (len(out) == 1 and sent)
+        if len(out) > 1 or not sent:
+            out[0] &= not sent
+        if out.any():
+            yield pa.RecordBatch.from_arrays([pa.array(cell[out]), pa.array(h[out])], ["cell", "h"])
+        cell, h, sent = cell[-1:], h[-1:], last
+
+
 def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
     """Edges ``a, b`` between set hashes that share a cell and whose count vectors allow a link, enough of them to hold
     what they connect together."""
@@ -170,25 +190,6 @@ def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
                         own.append(np.full(len(p), h, np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sig).view(np.int64)), pa.array(np.concatenate(own))], ["cell", "h"])
 
-    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Of rows sorted by cell and set, those of cells with two sets or more; the last row waits for what follows."""
-        cell, h, sent = np.empty(0, np.int64), np.empty(0, np.int64), True
-        for batch in batches:
-            cell = np.concatenate([cell, batch.column(0).to_numpy()])
-            h = np.concatenate([h, batch.column(1).to_numpy()])
-            if not len(cell):
-                continue
-            fresh = np.concatenate([[True], (cell[1:] != cell[:-1]) | (h[1:] != h[:-1])])
-            cell, h = cell[fresh], h[fresh]
-            tied = cell[1:] == cell[:-1]
-            out = np.concatenate([[False], tied]) | np.concatenate([tied, [False]])
-            last = bool(out[-1]) or (len(out) == 1 and sent)
-            if len(out) > 1 or not sent:
-                out[0] &= not sent
-            if out.any():
-                yield pa.RecordBatch.from_arrays([pa.array(cell[out]), pa.array(h[out])], ["cell", "h"])
-            cell, h, sent = cell[-1:], h[-1:], last
-
     def possible(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Of rows sorted by cell, a forest of the pairs within a cell that the tree of their points lets pass."""
         met: set[int] = set()  # cells of the same sets, as near copies share many, are searched once
@@ -250,7 +251,7 @@ def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
 
     raw = docs.select("raw")
     found = raw.mapInArrow(cells, "cell long, h long").repartition("cell").sortWithinPartitions("cell", "h")
-    tied = spill(found.mapInArrow(shared, "cell long, h long"), "tied")
+    tied = spill(found.mapInArrow(shared_cells, "cell long, h long"), "tied")
     some = tied.select("h").distinct()
     vectors = raw.mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
     ready = tied.join(spill(vectors, "points"), "h").repartition("cell").sortWithinPartitions("cell")

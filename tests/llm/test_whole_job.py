@@ -2,8 +2,11 @@
 
 import itertools
 import math
+import random
 
-from spark_influence.llm import quality_rules
+import pyarrow as pa
+
+from spark_influence.llm import ngram_join, quality_rules
 
 
 def test_rates_are_estimated_rule_by_rule():
@@ -20,3 +23,21 @@ def test_rates_are_estimated_rule_by_rule():
         assert abs(w[-1] - math.log((1 - g) / b)) < 0.1 and abs(w[1] - math.log(g / (1 - b))) < 0.1
     assert z + weights[0][-1] + weights[1][1] + weights[2][1] > 0
     assert z + weights[0][-1] + weights[1][-1] + weights[2][1] < 0
+
+
+def test_the_first_cell_of_a_partition_is_shared_too():
+    """Two sets whose one common cell comes first; then any rows in any batches."""
+
+    def run(rows, cuts):
+        cuts = [0, *cuts, len(rows)]
+        some = [rows[a:b] for a, b in itertools.pairwise(cuts)]
+        batches = [pa.RecordBatch.from_arrays([pa.array([c for c, _ in x], pa.int64()), pa.array([h for _, h in x], pa.int64())], ["cell", "h"]) for x in some]
+        return [(r["cell"], r["h"]) for b in ngram_join.shared_cells(iter(batches)) for r in b.to_pylist()]
+
+    assert run([(5, 1), (5, 2), (7, 3)], []) == [(5, 1), (5, 2)]
+    rnd = random.Random(4)
+    for _ in range(300):
+        rows = sorted((rnd.randrange(6), rnd.randrange(4)) for _ in range(rnd.randrange(1, 14)))
+        once = set(rows)
+        want = sorted(r for r in once if sum(c == r[0] for c, _ in once) > 1)
+        assert run(rows, sorted(rnd.randrange(len(rows) + 1) for _ in range(rnd.randrange(4)))) == want
