@@ -80,18 +80,21 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _arcs(links(table(spark, sf_dir, "pages").select("page_id", "html")).select((F.col("page_id") * 2).alias("src"), (h * 2 + 1).alias("dst")))
 
 
-def doc_lineage(spark: SparkSession, sf_dir: str, same_source: bool = False, shortest: int = 20, most_docs: int = 1000) -> DataFrame:
+def doc_lineage(spark: SparkSession, sf_dir: str, same_source: bool = False, shortest: int = 20, block: int = 256) -> DataFrame:
     """Earlier -> later document with a trimmed line of ``shortest`` characters in common; acyclic.
 
-    Lines in more than ``most_docs`` documents are boilerplate and make no links.
+    A line's earlier documents are dealt to blocks of about ``block``, each joined to all of its documents, so that no task
+    holds all pairs of a line that very many share.
     """
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", F.explode(F.split("text", "\n")).alias("line"))
     lines = docs.select("doc_id", "source", F.trim("line").alias("line")).where(F.length("line") >= shortest)
     lines = lines.select("doc_id", "source", F.md5(F.col("line").cast("binary")).alias("line")).distinct()
-    few = lines.groupBy("line").agg(F.count("*").alias("c")).where(F.col("c").between(2, most_docs)).select("line")
-    lines = lines.join(few, "line")
-    later = lines.select("line", F.col("doc_id").alias("dst"), F.col("source").alias("source2"))
-    pairs = lines.join(later, "line").where("doc_id < dst")
+    often = lines.groupBy("line").agg(F.count("*").alias("c")).where("c > 1").select("line", F.ceil(F.col("c") / block).alias("blocks"))
+    lines = lines.join(often, "line")
+    earlier = lines.select("line", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).alias("block"), "doc_id", "source")
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    later = lines.select("line", every.alias("block"), F.col("doc_id").alias("dst"), F.col("source").alias("source2"))
+    pairs = earlier.join(later, ["line", "block"]).where("doc_id < dst")
     if same_source:
         pairs = pairs.where("source = source2")
     return _arcs(pairs.select(F.col("doc_id").alias("src"), "dst"))
