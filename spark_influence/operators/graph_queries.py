@@ -136,12 +136,15 @@ def rr_lt_redraw(spark, d):
 
 
 @query("rr_targeted", oracle.rr("g1", 100, "ic", None, "WHERE node IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')") + " SELECT sid, node FROM rr")
-def rr_targeted(spark, d):
+def rr_targeted(spark, d, theta=100):
     """Roots from one market segment only; members may be anyone."""
     p = problem(spark, d, "g1")
     seg = table(spark, d, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("node"))
     some = graphs.dense_index(p.nodes.select("node").join(seg, "node", "left_semi"))
-    return reverse.ic_join(p.edges, reverse.roots(some, 0, 100)).select("sid", "node")
+    return reverse.ic_join(p.edges, reverse.roots(some, 0, theta)).select("sid", "node")
+
+
+query("rr_targeted_600", oracle.rr("g1", THETA, "ic", None, "WHERE node IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')") + " SELECT sid, node FROM rr")(partial(rr_targeted, theta=THETA))
 
 
 @query("size_hist_ic", oracle.rr("g1", 2000) + ", z AS (SELECT count(*) AS size FROM rr GROUP BY sid) SELECT size, count(*) AS sets FROM z GROUP BY size")
@@ -406,14 +409,16 @@ query("sssp_sweep", _SSSP)(lambda s, d: relatives.sssp(arcs(s, d, "g9"), 0, "swe
 
 
 @query("colour_conflicts", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g8']}) UNION SELECT dst FROM ({oracle.ARCS['g8']}))")
-def colour_conflicts(spark, d):
-    a = arcs(spark, d, "g8")
+def colour_conflicts(spark, d, g="g8"):
+    a = arcs(spark, d, g)
     c = relatives.colour(a)
     x, y = c.select(F.col("node").alias("src"), F.col("colour").alias("x")), c.select(F.col("node").alias("dst"), F.col("colour").alias("y"))
     bad = a.join(x, "src").join(y, "dst").where("x = y").agg(F.count("*").cast("int").alias("conflicts"))
     return bad.crossJoin(c.agg(F.count("*").alias("nodes")))
 
 
+query("colour_conflicts_g4", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g4']}) UNION SELECT dst FROM ({oracle.ARCS['g4']}))")(partial(colour_conflicts, g="g4"))
+
 query("communities")(lambda s, d: relatives.communities(arcs(s, d, "g5")))
 
 

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -58,10 +62,20 @@ def sssp(edges: DataFrame, source: int, mode: str = "frontier", max_rounds: int
     raise ValueError("a cycle of negative weight")
 
 
-def colour(edges: DataFrame, seed: int = coins.SEED) -> DataFrame:
-    """``node, colour``: no two neighbours alike. Nodes whose coin beats all uncoloured neighbours take the smallest free colour."""
+#: Arcs, both ways, of a graph that one task colours.
+ONE_TASK_ARCS = 2_000_000
+
+
+def colour(edges: DataFrame, seed: int = coins.SEED, one_task: int = ONE_TASK_ARCS) -> DataFrame:
+    """``node, colour``: no two neighbours alike. Nodes whose coin beats all uncoloured neighbours take the smallest free colour.
+
+    Rounds give each node the smallest colour that no neighbour of a higher coin has. So does one pass in the order of the
+    coins, which a graph of at most ``one_task`` arcs gets: a dense one has about as many rounds as colours.
+    """
     both = edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))
     both = materialise(both.union(both.select("b", "a")).where("a <> b").distinct(), "colour")
+    if both.count() <= one_task:
+        return materialise(both.coalesce(1).mapInArrow(lambda batches: _colour_in_order(batches, seed), "node long, colour int"), "colour")
     prio = lambda c: F.struct(coins.coin_col(0, F.col(c), F.lit(0), coins.TAG_ROOT, seed), F.col(c))
     todo = materialise(both.select(F.col("a").alias("node")).distinct().withColumn("prio", prio("node")), "colour")
     done = None
@@ -82,6 +96,24 @@ def colour(edges: DataFrame, seed: int = coins.SEED) -> DataFrame:
     return done if done is not None else edges.sparkSession.createDataFrame([], "node long, colour int")
 
 
+def _colour_in_order(batches: Iterator[pa.RecordBatch], seed: int) -> Iterator[pa.RecordBatch]:
+    arcs = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
+    if not arcs:
+        return
+    nodes, a = np.unique(np.concatenate([x for x, _ in arcs]), return_inverse=True)
+    b = np.searchsorted(nodes, np.concatenate([y for _, y in arcs]))
+    b = b[np.argsort(a, kind="stable")]
+    start = np.concatenate([[0], np.cumsum(np.bincount(a, minlength=len(nodes)))])
+    coin = coins.coin_np(0, nodes, 0, coins.TAG_ROOT, seed).astype(np.int64)
+    out = np.full(len(nodes), -1, np.int64)
+    for i in np.lexsort((nodes, coin))[::-1].tolist():
+        near = out[b[start[i] : start[i + 1]]]
+        taken = np.zeros(len(near) + 1, bool)
+        taken[near[(near >= 0) & (near < len(taken))]] = True
+        out[i] = int(np.argmin(taken))
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(out, pa.int32())], ["node", "colour"])
+
+
 def modularity(edges: DataFrame, labels: DataFrame) -> DataFrame:
     """``modularity`` of ``labels(node, label)`` on the arcs taken as undirected."""
     both = edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))

@@ -1,5 +1,8 @@
 """The engine where it once did less than the whole job."""
 
+import random
+
+from spark_influence.operators import graph_queries, relatives
 from spark_influence.sources import graphs
 
 
@@ -10,3 +13,12 @@ def test_lines_that_very_many_documents_share_make_arcs(spark, tmp_path):
     got = graphs.doc_lineage(spark, str(tmp_path)).selectExpr("count(*) as arcs", "count(distinct src, dst) as pairs", "sum(w) as w", "bool_and(src < dst) as forward").first()
     assert tuple(got) == (n * (n - 1) // 2, n * (n - 1) // 2, n * (n - 1) // 2 + 1, True)
     assert graphs.doc_lineage(spark, str(tmp_path), same_source=True).count() == 2 * (n // 2 * (n // 2 - 1) // 2)
+
+
+def test_dense_graphs_are_coloured(spark):
+    rnd = random.Random(5)
+    e = spark.createDataFrame([(a, b) for a in range(9) for b in range(9) if rnd.random() < 0.6], "src long, dst long")
+    one, rounds = (sorted(map(tuple, relatives.colour(e, one_task=n).collect())) for n in (1000, 0))
+    c = dict(one)
+    assert one == rounds and all(c[r.src] != c[r.dst] for r in e.collect() if r.src != r.dst)
+    assert tuple(graph_queries.QUERIES["colour_conflicts_g4"](spark, "/root/testdata/sf0.001").first()) == (0, 15)
