@@ -72,8 +72,8 @@ def comparison(spark: SparkSession, d: str, eps: float, k: int, engines: tuple[s
     return measures.run_rows(spark, rows)
 
 
-query("w02_comparison_loose")(lambda s, d: measures.speedup(comparison(s, d, 0.5, 10, ("serial", "compact", "local", "batched")), "serial"))
-query("w03_comparison_tight")(lambda s, d: measures.speedup(comparison(s, d, 0.13, 20, ("compact", "batched"), "g5"), "compact"))
+query("w02_comparison_loose")(lambda s, d: measures.speedup(comparison(s, d, 0.5, 10, ("serial", "compact", "local", "batched", "distributed")), "serial"))
+query("w03_comparison_tight")(lambda s, d: measures.speedup(comparison(s, d, 0.13, 20, ("compact", "batched", "distributed"), "g5"), "compact"))
 
 
 @query("w04_quality")

@@ -3,6 +3,7 @@
 import random
 
 from spark_influence.operators import graph_queries, relatives
+from spark_influence.plans import workloads
 from spark_influence.sources import graphs
 
 
@@ -22,3 +23,12 @@ def test_dense_graphs_are_coloured(spark):
     c = dict(one)
     assert one == rounds and all(c[r.src] != c[r.dst] for r in e.collect() if r.src != r.dst)
     assert tuple(graph_queries.QUERIES["colour_conflicts_g4"](spark, "/root/testdata/sf0.001").first()) == (0, 15)
+
+
+def test_comparisons_run_the_distributed_baseline(monkeypatch):
+    asked = []
+    monkeypatch.setattr(workloads, "comparison", lambda s, d, eps, k, engines, g="g4": asked.append(engines))
+    monkeypatch.setattr(workloads.measures, "speedup", lambda rows, base: rows)
+    for name in ("w02_comparison_loose", "w03_comparison_tight"):
+        workloads.QUERIES[name](None, "")
+    assert len(asked) == 2 and all("distributed" in e for e in asked)
