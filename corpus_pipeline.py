@@ -35,9 +35,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     found = spill(ngram_join.similarity_components(docs, k=5, percent=80), "similar")
     order = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "key")
     linked = found.where("n_shingles > 0")
-    # a component's name is its smallest id, so its first row has that id; without ids the key decides
-    name = F.coalesce(F.col("component_id").cast("string"), F.concat(F.lit("k"), F.col("class").cast("string")))
-    first = linked.groupBy(name.alias("name")).agg(F.min(order).alias("first")).select(F.col("first.key").alias("key"))
+    first = linked.groupBy("component").agg(F.min(order).alias("first")).select(F.col("first.key").alias("key"))
     stay = first.unionByName(found.where("n_shingles = 0").select("key")).distinct()
     rows = docs.select(*COLUMNS).withColumn("__key", row_key("doc_id", "text"))
     return rows.join(stay, rows["__key"] == stay["key"], "left_semi").select(*COLUMNS)

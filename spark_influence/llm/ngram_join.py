@@ -382,7 +382,10 @@ def _links(docs: DataFrame, members: DataFrame, k: int, percent: int) -> DataFra
 
 
 def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``key, doc_id, class, n_shingles, component_id`` for each row of ``df``; ``key`` is that of :func:`row_key` over id and text."""
+    """``key, doc_id, class, n_shingles, component, component_id`` for each row of ``df``; ``key`` is that of :func:`row_key` over id and text.
+
+    ``component`` is a label that rows without ids have too; it is null for texts without shingles.
+    """
     docs = df.select(row_key(id_col, text_col).alias("key"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("raw"))
     sets = spill(_sets(docs, k), "sets")
     some = sets.where("n > 0")
@@ -396,8 +399,8 @@ def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col:
     # name components by the smallest id in them
     named = classes.join(links, classes.h == links.node, "left").select("h", "first", F.coalesce("comp", "h").alias("c"))
     linked = named.where("c is not null").groupBy("c").agg(F.min("first").alias("component_id"))
-    names = named.join(linked, "c").select("h", "component_id")
-    return sets.join(names, "h", "left").select("key", "doc_id", F.col("h").alias("class"), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    names = named.join(linked, "c").select("h", F.col("c").alias("component"), "component_id")
+    return sets.join(names, "h", "left").select("key", "doc_id", F.col("h").alias("class"), F.col("n").alias("n_shingles"), "component", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def op5_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

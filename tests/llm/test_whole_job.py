@@ -6,6 +6,8 @@ import random
 
 import pyarrow as pa
 
+import corpus_pipeline
+
 from spark_influence.llm import ngram_join, quality_rules
 
 
@@ -41,3 +43,10 @@ def test_the_first_cell_of_a_partition_is_shared_too():
         once = set(rows)
         want = sorted(r for r in once if sum(c == r[0] for c, _ in once) > 1)
         assert run(rows, sorted(rnd.randrange(len(rows) + 1) for _ in range(rnd.randrange(4)))) == want
+
+
+def test_one_of_near_copies_without_ids_stays(spark):
+    words = [f"w{i}" for i in range(120)]
+    rows = [(None, " ".join([*words[:i], "other", *words[i + 1 :]]), "en", "s", 1) for i in (10, 119)] + [(4, "quite another text of some words", "en", "s", 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r.doc_id or 0 for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()) == [0, 4]
