@@ -70,7 +70,7 @@ def colour(edges: DataFrame, seed: int = coins.SEED, one_task: int = ONE_TASK_AR
     """``node, colour``: no two neighbours alike. Nodes whose coin beats all uncoloured neighbours take the smallest free colour.
 
     Rounds give each node the smallest colour that no neighbour of a higher coin has. So does one pass in the order of the
-    coins, which a graph of at most ``one_task`` arcs gets: a dense one has about as many rounds as colours.
+    coins, which a graph of at most ``one_task`` arcs gets: rounds are at least as many as colours.
     """
     both = edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))
     both = materialise(both.union(both.select("b", "a")).where("a <> b").distinct(), "colour")
