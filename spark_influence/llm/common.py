@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,11 +19,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or one of our own only where that is unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``, or one of our own where a single local JVM has none."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
         jsc = spark.sparkContext._jsc.sc()
         if jsc.getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith(("local[", "local*")) and spark.sparkContext.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt-"))
         path = jsc.getCheckpointDir().get()
     return path.rstrip("/")
@@ -35,12 +39,30 @@ def spill(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def slices(batch: pa.RecordBatch, column: int, most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """The batch in pieces of about ``most`` bytes of one binary or string column, one row at least."""
+    upto = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+    cuts = [0, *(np.flatnonzero(np.diff(upto // most)) + 1).tolist(), batch.num_rows]
+    for a, b in zip(cuts, cuts[1:]):
+        if b > a:
+            yield batch.slice(a, b - a)
+
+
+def release() -> None:
+    """Give a worker's freed memory back to the system: workers outlive their tasks and would hold on to their largest."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def row_key(*cols: str) -> Column:
     """A 64-bit key of a row that also holds for null or repeated ids; identical rows share it on purpose."""
     return F.xxhash64(*[F.col(c) for c in cols])
 
 
-def stars(edges: DataFrame, per_task: int = 400_000) -> DataFrame:
+def stars(edges: DataFrame, per_task: int = 200_000) -> DataFrame:
     """``edges(a, b)`` thinned: each task ties the nodes that its edges connect to the smallest of them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -62,21 +84,23 @@ def stars(edges: DataFrame, per_task: int = 400_000) -> DataFrame:
         top = np.array([find(x) for x in range(len(names))])
         out = np.flatnonzero(top != np.arange(len(names)))
         yield pa.RecordBatch.from_arrays([pa.array(names[top[out]]), pa.array(names[out])], ["a", "b"])
+        release()
 
     held = spill(edges.select("a", "b").where("a <> b"), "edges")
     return held.coalesce(max(1, -(-held.count() // per_task))).mapInArrow(run, "a long, b long")
 
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """Connected components of ``edges(a, b)`` as ``(node, comp)`` with comp the smallest node reachable.
 
     Tasks first thin their edges to stars. Every round then offers the smallest label around a node to the node and to
-    what the node is labelled with, and halves the pointer chains; each round is written to the shared folder.
+    what the node is labelled with, and halves the pointer chains; each round is written to the shared folder. The rounds end when
+    none changes a label; halving makes them grow with the logarithm of the longest chain.
     """
     both = stars(edges)
     both = spill(both.union(both.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
     labels = spill(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("comp")).select(F.col("a").alias("node"), "comp"), "labels")
-    for _ in range(rounds):
+    while True:
         near = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("comp").alias("near"))
         seen = labels.join(near, labels.node == near.a).select("node", "comp", "near")
         offers = seen.select("node", "near").unionByName(seen.where("near < comp").select(F.col("comp").alias("node"), "near")).groupBy("node").agg(F.min("near").alias("near"))
@@ -88,4 +112,3 @@ def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
         labels = new.select("node", "comp")
         if new.where("comp <> old").limit(1).count() == 0:
             return labels
-    raise RuntimeError("components did not settle")

@@ -1,14 +1,16 @@
 """Uniform shuffle into shards of exact sizes by a hypergeometric communication matrix.
 
-Every block of the output (a slice of a shard) has a size fixed beforehand. How many rows of each input partition go
-to each block is one draw of a random matrix whose margins are the partitions' counts and the blocks' sizes; given
-it, a partition deals its rows out in a random order, and each block permutes what it got. The result is a uniform
-permutation of all rows.
+Every shard has a size fixed beforehand. How many rows of each input partition go to each shard is one draw of a random
+matrix whose margins are the partitions' counts and the shards' sizes; given it, a partition deals its rows out in a
+random order, and each shard permutes what it got. The result is a uniform permutation of all rows.
 
 A task draws only its own row of the matrix: the partitions are halved again and again, and each halving draws how the
-blocks' rows split between the halves. The draws of a node depend on the seed and the node alone, so all
-tasks agree without exchanging anything, the driver holds one count a partition, and a task that runs again
-repeats its draws.
+shards' rows split between the halves. The draws of a node depend on the seed and the node alone, so all tasks agree
+without exchanging anything, and the driver holds one count a partition. The second permutation sorts by random numbers,
+whose leading bits cut a shard into blocks that separate tasks sort.
+
+Rows are numbered within partitions when they are written to the shared folder, and all that follows goes by these
+numbers: later scans may cut the files differently, and tasks may run again, without changing a draw.
 
 Defined results. Null and empty texts: size 16. Very long texts: only size and checksum travel. Null or repeated ids
 and repeated rows: each row has a slot of its own. Empty table: no rows. Other columns: not read by the query.
@@ -21,10 +23,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, LongType, StructField, StructType
+from pyspark.sql.window import Window
 
 from .common import spill, table
 
@@ -74,61 +76,54 @@ def matrix_row(seed: int, counts: np.ndarray, sizes: np.ndarray, part: int) -> n
     return cols
 
 
-def block_sizes(n: int, shards: int, rows_per_block: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(shard, first slot, size) of every block; shard counts differ by one at most, and so do blocks of a shard."""
-    per = max(1, math.ceil(n / shards / rows_per_block))
-    out = []
-    for s in range(shards):
-        m, first = n // shards + (s < n % shards), 0
-        for b in range(per):
-            k = m // per + (b < m % per)
-            out.append((s, first, k))
-            first += k
-    a = np.array(out, dtype=np.int64)
-    return a[:, 0], a[:, 1], a[:, 2]
+def shard_sizes(n: int, shards: int) -> np.ndarray:
+    """Rows of each shard; they differ by one at most."""
+    return np.full(shards, n // shards, np.int64) + (np.arange(shards) < n % shards)
 
 
 def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 17, rows_per_block: int = 4_096) -> DataFrame:
-    """``df`` (made slim by the caller) with ``shard`` and ``slot``.
-
-    The input is written to the shared folder first, so that both passes and any repeated task see the same partitions.
-    """
-    spark = df.sparkSession
-    slim = spill(df.drop("shard", "slot"), "shard-in")
-    part = F.spark_partition_id().alias("part")
-    counts_by = {r.part: r.n for r in slim.groupBy(part).agg(F.count("*").alias("n")).collect()}  # one row a partition
+    """``df`` (made slim by the caller) with ``shard`` and ``slot``."""
+    spark, bits = df.sparkSession, 33  # those that Spark leaves for a row's number within its partition
+    slim = spill(df.drop("shard", "slot").withColumn("__row", F.monotonically_increasing_id()), "shard-in")
+    counts_by = {r.part: (r.n, r.top) for r in slim.groupBy(F.shiftright("__row", bits).alias("part")).agg(F.count("*").alias("n"), (F.max("__row") % (1 << bits)).alias("top")).collect()}  # one row a partition
     counts = np.zeros(max(counts_by, default=0) + 1, np.int64)
-    for p, k in counts_by.items():
+    for p, (k, top) in counts_by.items():
+        if top != k - 1:
+            raise RuntimeError(f"partition {p} has {k} rows, numbered up to {top}")
         counts[p] = k
-    shard_of, first, sizes = block_sizes(int(counts.sum()), shards, rows_per_block)
-    plan = spark.sparkContext.broadcast((counts, sizes))
-    names = slim.columns
+    total = int(counts.sum())
+    cut = max(0, (max(1, -(-total // shards)) - 1) // max(1, rows_per_block)).bit_length()  # blocks of a shard, as bits
+    plan = spark.sparkContext.broadcast((counts, shard_sizes(total, shards)))
+    names = [c for c in slim.columns if c != "__row"]
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        me = TaskContext.get().partitionId()
         counts, sizes = plan.value
-        if me >= len(counts) or not counts[me]:
-            return
-        row = matrix_row(seed, counts, sizes, me)
-        rng = np.random.Generator(np.random.PCG64([seed, 1, me]))
-        goes = rng.permutation(np.repeat(np.arange(len(sizes), dtype=np.int32), row))
-        at = 0
+        part, goes, order = -1, np.empty(0, np.int32), np.empty(0, np.int64)
         for b in batches:
-            k = b.num_rows
-            order = rng.integers(0, 2**62, k)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(goes[at : at + k]), pa.array(order)], [*names, "__block", "__order"])
-            at += k
-
-    dealt = slim.mapInArrow(deal, StructType([*slim.schema.fields, StructField("__block", IntegerType()), StructField("__order", LongType())]))
+            row = b.column(len(names)).to_numpy()
+            parts, at = row >> bits, row & ((1 << bits) - 1)
+            shard, key = np.empty(len(row), np.int32), np.empty(len(row), np.int64)
+            for p in np.unique(parts).tolist():
+                if p != part:
+                    rng = np.random.Generator(np.random.PCG64([seed, 1, p]))
+                    goes = rng.permutation(np.repeat(np.arange(len(sizes), dtype=np.int32), matrix_row(seed, counts, sizes, p)))
+                    order, part = rng.integers(0, 1 << 62, len(goes)), p
+                mine = parts == p
+                shard[mine], key[mine] = goes[at[mine]], order[at[mine]]
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(shard), pa.array(key >> (62 - cut)), pa.array(key)], [*names, "__shard", "__block", "__order"])
+
+    kinds = slim.select(*names).schema.fields
+    dealt = slim.select(*names, "__row").mapInArrow(deal, StructType([*kinds, StructField("__shard", IntegerType()), StructField("__block", LongType()), StructField("__order", LongType())]))
+    size = dealt.groupBy("__shard", "__block").agg(F.count("*").alias("__k"))
+    upto = F.sum("__k").over(Window.partitionBy("__shard").orderBy("__block").rowsBetween(Window.unboundedPreceding, -1))  # a row a block
+    first = spill(size.select("__shard", "__block", F.coalesce(upto, F.lit(0)).alias("__first")), "blocks")
 
     def settle(key: tuple, t: pa.Table) -> pa.Table:
-        block = key[0].as_py()
         t = t.sort_by([("__order", "ascending"), *[(c, "ascending") for c in names]])
-        shard, begin = int(shard_of[block]), int(first[block])
-        t = t.drop_columns(["__block", "__order"])
-        return t.append_column("shard", pa.array(np.full(len(t), shard, np.int32))).append_column("slot", pa.array(begin + np.arange(len(t), dtype=np.int64)))
+        slot = t["__first"].to_numpy() + np.arange(len(t), dtype=np.int64)
+        return t.select([*names, "__shard"]).rename_columns([*names, "shard"]).append_column("slot", pa.array(slot))
 
-    return dealt.groupBy("__block").applyInArrow(settle, StructType([*slim.schema.fields, StructField("shard", IntegerType()), StructField("slot", LongType())]))
+    return dealt.join(first, ["__shard", "__block"]).groupBy("__shard", "__block").applyInArrow(settle, StructType([*kinds, StructField("shard", IntegerType()), StructField("slot", LongType())]))
 
 
 def op3_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
