@@ -1,22 +1,27 @@
 """Exact top-k by inner product: ball trees, one a shard, searched by branch and bound.
 
-Vectors are dealt to shards by a hash of their id. A shard's tree is built by splitting at the median along the widest
-coordinate; each node keeps a centre and a radius, and no inner product with the node's points exceeds q.c + |q| r. A
-block of queries walks the tree together: nodes are taken in order of their best bound, and a query drops out of a
-node as soon as its bound falls below the query's k-th score so far. That score is shared: a first round searches a
-pilot shard alone, and what it finds for a query's k-th place travels with the query to all other shards, so these
-return only what can still matter.
+Shards are balls: a bounded sample of the vectors is halved at medians, and every vector goes down the halvings to a ball with
+a centre from the sample and a radius measured over all its vectors. No inner product with a vector of a ball exceeds q.c + |q| r.
+A ball with more vectors than a shard holds is dealt to several shards by hash. Within a shard a tree of smaller balls is
+built in the same manner, and a block of queries walks it together: nodes are taken in order of their best bound, and a
+query drops out of a node as soon as its bound falls below the query's k-th score so far. That score is shared: a first
+round searches one shard of the query's own ball, and what it finds for the k-th place decides which other shards the
+query travels to at all, and what these return.
 
 Scores are inner products of integers, floor(64 x), and exact: sums stay below 2^53 by a check of the values' size, beyond
-which integer arithmetic is used.
+which Python's integers are used.
 
-Defined results. Null vectors and vectors with null or non-finite components: no part, as query or candidate. Empty
-vectors and other lengths: only vectors of equal length have a product. Null ids: no query, no candidate. Repeated ids:
-rows of equal id and vector are one query; every row of another id is a candidate. Ties: smaller vec_id first. Fewer candidates than k: all of them. Empty table: no rows.
+Defined results. Null vectors and vectors with null or non-finite components: no part, as query or candidate. Components and
+scores beyond 64 bits: the nearest 64-bit integer, by which scores are ranked too. Empty vectors and other lengths: only
+vectors of equal length have a product. Null ids: no query, no candidate. Repeated ids: rows of equal id and vector are one
+query; every row of another id is a candidate. Ties: smaller vec_id first. Fewer candidates than k: all of them. Empty
+table: no rows.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -26,6 +31,8 @@ from pyspark.sql.window import Window
 from .common import spill, table
 
 LEAF, SHARD_ROWS, QUERY_BLOCK = 256, 8192, 4096
+#: Vectors of the sample that balls are cut by, and balls of one length at most.
+SAMPLE, BALLS = 16_384, 1024
 
 
 class BallTree:
@@ -127,7 +134,8 @@ def _search_shard(k: int):
         ids = left["vec_id"].to_numpy().astype(np.int64)[tree.order]
         queries, query_ids = _matrix(right), right["query_id"].to_numpy().astype(np.int64)
         floor = right["floor"].to_numpy().astype(np.float64)
-        if float(np.abs(tree_points).max(initial=0)) * float(np.abs(queries).max(initial=0)) * max(tree_points.shape[1], 1) >= 2.0**52:
+        most = [float(np.abs(m.astype(np.float64)).max(initial=0)) for m in (tree_points, queries)]
+        if most[0] * most[1] * max(tree_points.shape[1], 1) >= 2.0**52:
             return _plain(tree_points[tree.order], ids, queries, query_ids, k)
         parts = []
         for at in range(0, len(queries), QUERY_BLOCK // 8):
@@ -139,11 +147,14 @@ def _search_shard(k: int):
     return run
 
 
+_MOST = (1 << 63) - 1
+
+
 def _plain(points: np.ndarray, ids: np.ndarray, queries: np.ndarray, query_ids: np.ndarray, k: int) -> pa.Table:
     """For values too large for exact doubles: Python integers, no tree."""
     out: list[tuple[int, int, int]] = []
     for q, me in zip(queries.tolist(), query_ids.tolist()):
-        scored = sorted((-sum(int(a) * int(b) for a, b in zip(q, p)), i) for p, i in zip(points.tolist(), ids.tolist()) if i != me)[:k]
+        scored = sorted((-max(-_MOST, min(_MOST, sum(int(a) * int(b) for a, b in zip(q, p)))), i) for p, i in zip(points.tolist(), ids.tolist()) if i != me)[:k]
         out += [(me, i, -s) for s, i in scored]
     return pa.table({"query_id": pa.array([r[0] for r in out], pa.int64()), "vec_id": pa.array([r[1] for r in out], pa.int64()), "score": pa.array([r[2] for r in out], pa.int64())})
 
@@ -154,33 +165,127 @@ def _matrix(t: pa.Table) -> np.ndarray:
     return flat.flatten().to_numpy().reshape(len(t), -1)
 
 
+def ball_of(points: np.ndarray, cuts: list[tuple[int, float, int, int]]) -> np.ndarray:
+    """The ball of each point by ``cuts``: (axis, value, next cut or ~ball below, the same above)."""
+    out, todo = np.zeros(len(points), np.int32), [(0 if cuts else ~0, np.arange(len(points)))]
+    while todo:
+        at, who = todo.pop()
+        if at < 0:
+            out[who] = ~at
+        elif len(who):
+            axis, value, below, above = cuts[at]
+            low = points[who, axis] < value
+            todo += [(below, who[low]), (above, who[~low])]
+    return out
+
+
+def cut_balls(sample: np.ndarray, balls: int) -> tuple[list[tuple[int, float, int, int]], np.ndarray]:
+    """Cuts at medians along the widest axis into at most ``balls`` balls, and the balls' centres."""
+    cuts: list[tuple[int, float, int, int]] = []
+    centres: list[np.ndarray] = []
+
+    def add(own: np.ndarray, many: int) -> int:
+        spread = own.max(0) - own.min(0) if own.size else np.zeros(1)
+        axis = int(spread.argmax())
+        value = float(np.median(own[:, axis])) if many > 1 and len(own) > 1 and spread.max() > 0 else None
+        low = own[:, axis] < value if value is not None else np.zeros(len(own), bool)
+        if value is None or not low.any() or low.all():
+            centres.append(own.mean(0))
+            return ~(len(centres) - 1)
+        me = len(cuts)
+        cuts.append((axis, value, 0, 0))
+        cuts[me] = (axis, value, add(own[low], many // 2), add(own[~low], many - many // 2))
+        return me
+
+    add(sample, balls)
+    return cuts, np.stack(centres)
+
+
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """``vectors(vec_id, v array<bigint>)`` against ``queries(query_id, v)``: ``query_id, rank, vec_id, score``.
 
-    A candidate with the query's own id is left out.
+    A candidate with the query's own id is left out. Both are read several times, so the caller writes them first.
     """
-    n = vectors.count()
-    shards = max(1, -(-n // shard_rows))
-    cand = vectors.select(F.pmod(F.xxhash64("vec_id", F.lit(5)), F.lit(shards)).cast("int").alias("shard"), F.size("v").alias("dim"), "vec_id", "v")
-    asked = queries.select("query_id", "v", F.size("v").alias("dim"), F.pmod(F.xxhash64("query_id", F.lit(7)), F.lit(1 << 20)).alias("h"))
-    blocks = max(1, -(-queries.count() // QUERY_BLOCK))
-    asked = asked.withColumn("block", F.pmod("h", F.lit(blocks)).cast("int")).drop("h")
+    spark = vectors.sparkSession
+    cand = vectors.select("vec_id", "v", F.size("v").alias("dim"))
+    fits: dict[int, tuple] = {}
+    for r in cand.groupBy("dim").agg(F.count("*").alias("n")).collect():  # a row a length of vectors
+        sample = cand.where(F.col("dim") == r.dim).orderBy(F.xxhash64("vec_id"), "vec_id").select("v").limit(SAMPLE).toArrow()
+        fits[r.dim] = cut_balls(_matrix(sample).astype(np.float64), max(1, min(BALLS, -(-r.n // shard_rows))))
+    plan = spark.sparkContext.broadcast(fits)  # at most BALLS centres a length
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            dim, ball, far = t["dim"].to_numpy(), np.zeros(len(t), np.int32), np.zeros(len(t))
+            for d in np.unique(dim).tolist():
+                if d not in plan.value:
+                    continue  # a query without candidates of its length
+                cuts, centres = plan.value[d]
+                who = np.flatnonzero(dim == d)
+                points = _matrix(t.take(pa.array(who))).astype(np.float64)
+                ball[who] = ball_of(points, cuts)
+                far[who] = np.sqrt(((points - centres[ball[who]]) ** 2).sum(1))
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ball), pa.array(far)], [*b.schema.names, "ball", "far"])
+
+    cand = spill(cand.mapInArrow(place, "vec_id long, v array<bigint>, dim int, ball int, far double"), "balls")
+    sizes = cand.groupBy("dim", "ball").agg(F.count("*").alias("n"), F.max("far").alias("radius")).collect()  # a row a ball
+    shares = {(r.dim, r.ball): (-(-r.n // shard_rows), r.radius) for r in sizes}
+    known = spark.sparkContext.broadcast(shares)
+    of = spark.createDataFrame([(d, b, n) for (d, b), (n, _) in shares.items()], "dim int, ball int, shares long")
+    cand = cand.drop("far").join(F.broadcast(of), ["dim", "ball"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(5)), F.col("shares"))).drop("shares")
+    asked = queries.select(F.col("query_id").alias("vec_id"), "v", F.size("v").alias("dim")).mapInArrow(place, "vec_id long, v array<bigint>, dim int, ball int, far double")
+    asked = spill(asked.drop("far").withColumnRenamed("vec_id", "query_id"), "asked")
+    place_of = ["dim", "ball", "part"]
     out = "query_id long, vec_id long, score long"
 
-    def against(c: DataFrame, a: DataFrame) -> DataFrame:
-        # every shard meets every block of queries once; shards are copied by block, blocks by shard
-        c = c.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    def against(a: DataFrame) -> DataFrame:
+        # the vectors of a shard are copied once for each block of the queries that come to it
+        many = a.groupBy(*place_of).agg(F.ceil(F.count("*") / QUERY_BLOCK).alias("blocks"))
+        a = a.join(F.broadcast(many), place_of).withColumn("block", F.pmod(F.xxhash64("query_id", F.lit(7)), F.col("blocks"))).drop("blocks")
+        c = cand.join(F.broadcast(many), place_of).withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))).drop("blocks")
         c, a = c.toDF(*c.columns), a.toDF(*a.columns)  # queries may come from the vectors: columns of their own for both
-        return c.groupBy("shard", "dim", "block").cogroup(a.groupBy("shard", "dim", "block")).applyInArrow(_search_shard(k), out)
-
-    pilot = spill(against(cand.where("shard = 0"), asked.withColumn("shard", F.lit(0)).withColumn("floor", F.lit(float("-inf")))), "pilot")
-    if shards > 1:
-        kth = pilot.groupBy("query_id").agg(F.min("score").alias("m"), F.count("*").alias("c")).where(F.col("c") >= k)
-        informed = asked.join(kth, "query_id", "left").withColumn("floor", F.coalesce(F.col("m").cast("double"), F.lit(float("-inf")))).drop("m", "c")
-        informed = informed.withColumn("shard", F.explode(F.sequence(F.lit(1), F.lit(shards - 1))))
-        found = pilot.unionByName(against(cand.where("shard > 0"), informed))
+        return c.groupBy(*place_of, "block").cogroup(a.groupBy(*place_of, "block")).applyInArrow(_search_shard(k), out)
+
+    floorless = F.lit(float("-inf"))
+    own = asked.join(F.broadcast(of), ["dim", "ball"]).withColumn("part", F.pmod(F.xxhash64("query_id", F.lit(11)), F.col("shares"))).drop("shares")
+    own = spill(own.withColumn("floor", floorless), "own")
+    first = spill(against(own), "pilot")
+    if len(shares) == 1 and next(iter(shares.values()))[0] == 1:
+        found = first
     else:
-        found = pilot
+        kth = first.groupBy("query_id").agg(F.min("score").alias("m"), F.count("*").alias("c")).where(F.col("c") >= k)
+        informed = own.select("query_id", "v", "dim", F.col("ball").alias("own_ball"), F.col("part").alias("own_part")).join(kth, "query_id", "left")
+        informed = informed.select("query_id", "v", "dim", "own_ball", "own_part", F.coalesce(F.col("m").cast("double"), floorless).alias("floor"))
+
+        def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """A row for each shard that a query has to see: those of balls whose bound reaches its k-th score."""
+            for b in batches:
+                t = pa.Table.from_batches([b])
+                dim = t["dim"].to_numpy()
+                for d in np.unique(dim).tolist():
+                    mine = t.take(pa.array(np.flatnonzero(dim == d)))
+                    balls = sorted(x for (y, x) in known.value if y == d)
+                    if not balls:
+                        continue
+                    centres = plan.value[d][1][balls]
+                    radii = np.array([known.value[d, x][1] for x in balls])
+                    for at in range(0, len(mine), 256):
+                        some = mine.slice(at, 256)
+                        q = _matrix(some).astype(np.float64)
+                        bound = q @ centres.T + np.sqrt((q**2).sum(1))[:, None] * radii[None, :]
+                        bound += 1e-9 * np.abs(bound) + 1e-6  # rounding never hides a point
+                        row, col = np.nonzero(~(bound < some["floor"].to_numpy()[:, None]))
+                        many = np.array([known.value[d, x][0] for x in balls])[col]
+                        row, col = np.repeat(row, many), np.repeat(col, many)
+                        part = np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)
+                        ball = np.array(balls, np.int32)[col]
+                        new = (ball != some["own_ball"].to_numpy()[row]) | (part != some["own_part"].to_numpy()[row])
+                        rows = some.select(["query_id", "v", "dim", "floor"]).take(pa.array(row[new]))
+                        rows = rows.append_column("ball", pa.array(ball[new])).append_column("part", pa.array(part[new].astype(np.int64)))
+                        yield from rows.combine_chunks().to_batches()
+
+        found = first.unionByName(against(spill(informed.mapInArrow(route, "query_id long, v array<bigint>, dim int, floor double, ball int, part long"), "routed")))
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
