@@ -32,6 +32,8 @@ from pyspark.sql import functions as F
 from .common import shared_dir, spill, table
 
 CHUNK, LEAST = 64 * 1024, 1000
+#: Tasks that archives are dealt to for reading; free cores take them as they come.
+READ_TASKS = 512
 _INDEX = "path string, page_id long"
 _CHUNKS = "page_id long, record_id string, record_type string, target string, refers_to long, chunk_no int, data binary, bytes_so_far long, sha1_so_far string, is_last boolean, declared_bytes long, declared_sha1 string"
 
@@ -191,8 +193,9 @@ def _records(stream: _Stream, chunk: int, with_data: bool) -> Iterator[dict]:
         stream.until(b"\r\n\r\n")
 
 
-def read_archives(archives: DataFrame, chunk: int = CHUNK, with_data: bool = True) -> DataFrame:
-    """The chunk rows of the archives listed in ``archives(path)``."""
+def read_archives(archives: DataFrame, chunk: int = CHUNK, with_data: bool = True, tasks: int = READ_TASKS) -> DataFrame:
+    """The chunk rows of the archives listed in ``archives(path)``, dealt to ``tasks`` tasks: a list of paths is so small that
+    it would else be read, and every archive with it, by one."""
     names = [f.split(" ")[0] for f in _CHUNKS.split(", ")]
     types = [pa.int64(), pa.string(), pa.string(), pa.string(), pa.int64(), pa.int32(), pa.binary(), pa.int64(), pa.string(), pa.bool_(), pa.int64(), pa.string()]
 
@@ -210,13 +213,14 @@ def read_archives(archives: DataFrame, chunk: int = CHUNK, with_data: bool = Tru
                     if rows:
                         yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in rows], t) for c, t in zip(names, types)], names)
 
-    return archives.select("path").mapInArrow(read, _CHUNKS)
+    return archives.select("path").repartition(tasks, "path").mapInArrow(read, _CHUNKS)
 
 
 def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
     index = spill(write_archives(record_rows(table(spark, sf_dir, "pages").select("page_id", "url", "html")), folder), "warc-index")
-    chunks = read_archives(index.select("path").distinct(), with_data=False)
+    paths = spill(index.groupBy("path").agg(F.count("*").alias("n")), "warc-paths")
+    chunks = read_archives(paths, with_data=False, tasks=max(1, min(READ_TASKS, paths.count())))
     full = F.col("record_type") == "response"
     return chunks.where("is_last").select(
         "page_id",
