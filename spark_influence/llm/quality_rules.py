@@ -6,12 +6,11 @@ and about bad texts, and the share of good ones, without labels. A text's poster
 sum of weights over its votes, and a text is kept when that reaches one half. Texts below the base limits are not kept
 whatever the votes are, and are left out of the estimate, for their junk is not that of the texts to be judged.
 
-The counts are taken from each text's own array of words: windows of three words are hashed, the hash and the window's
-place are packed into one number, and equal windows are neighbours once the numbers are sorted. Nothing is
-exploded, so a text is never spread over rows.
+The counts are taken from each text's own array of words: windows of three words are hashed to 64 bits, and equal windows
+are neighbours once hash and place are sorted. Nothing is exploded, so a text is never spread over rows.
 
-Defined results. Null texts: no words, all counts 0, base_failed, not kept. Empty texts: the same. Very long texts: the
-place takes as many bits as it needs and the hash the rest. Null or repeated ids and repeated rows: each row by itself.
+Defined results. Null texts: no words, all counts 0, base_failed, not kept. Empty texts: the same. Very long texts:
+whole; among 4 million words 4e-7 false repeats are expected. Null or repeated ids and repeated rows: each row by itself.
 Empty table: no rows. Other columns: not read by the query.
 """
 
@@ -32,15 +31,12 @@ LETTERS = r"[^\p{L}\p{M}\p{N}]+"
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
-def _windows(words: Column) -> tuple[Column, Column]:
-    """Hash and place of each 3-word window, packed into one number, and the bits that the place takes."""
-    n = F.size(words)
-    bits = F.length(F.bin(n))  # enough for every place
-    packed = F.transform(
-        F.sequence(F.lit(0), n - 3),
-        lambda i: F.call_function("shiftleft", F.xxhash64(F.get(words, i), F.get(words, i + 1), F.get(words, i + 2)), bits).bitwiseOR(i.cast("long")),
+def _windows(words: Column) -> Column:
+    """Hash of each 3-word window and its place; sorted, equal windows are neighbours."""
+    return F.transform(
+        F.sequence(F.lit(0), F.size(words) - 3),
+        lambda i: F.struct(F.xxhash64(F.get(words, i), F.get(words, i + 1), F.get(words, i + 2)).alias("h"), i.alias("at")),
     )
-    return packed, bits
 
 
 def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
@@ -57,7 +53,6 @@ def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
         F.length(F.regexp_replace(body, "[^!?]+", "")).cast("long").alias("n_marks"),
         F.length(F.regexp_replace(body, LETTERS, "")).cast("long").alias("n_letters"),
     )
-    packed, bits = _windows(F.col("__w"))
     d = d.select(
         *kept,
         F.size("__w").cast("long").alias("n_words"),
@@ -67,24 +62,19 @@ def text_counts(df: DataFrame, text: str = "text") -> DataFrame:
         "n_letters",
         F.size("__l").cast("long").alias("n_lines"),
         (F.size("__l") - F.size(F.array_distinct("__l"))).cast("long").alias("n_dup_lines"),
-        F.when(F.size("__w") >= 4, F.sort_array(packed)).alias("__p"),
-        bits.alias("__b"),
+        F.when(F.size("__w") >= 4, F.sort_array(_windows(F.col("__w")))).alias("__p"),
     )
-    # places of windows whose hash is also a neighbour's
-    high = lambda x: F.call_function("shiftrightunsigned", x, F.col("__b"))
-    low = lambda x: x.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("__b")) - 1)
-    hashes = F.transform("__p", high)
-    d = d.select("*", hashes.alias("__h"))
+    d = d.select("*", F.transform("__p", lambda x: x.h).alias("__h"))  # its own array: looked up by place below
     twice = F.size("__h") > F.size(F.array_distinct("__h"))
     # a place is marked when the sorted neighbour before or after it has the same hash
     marks = F.filter(
-        F.transform("__p", lambda x, i: F.when((F.get(F.col("__h"), i) == F.get(F.col("__h"), i - 1)) | (F.get(F.col("__h"), i) == F.get(F.col("__h"), i + 1)), low(x))),
+        F.transform("__p", lambda x, i: F.when((x.h == F.get(F.col("__h"), i - 1)) | (x.h == F.get(F.col("__h"), i + 1)), x.at)),
         lambda x: x.isNotNull(),
     )
     d = d.select("*", F.when(twice, F.sort_array(marks)).alias("__m"))
     # each marked window covers three words; it adds what the next marked one doesn't cover
     covered = F.aggregate(
-        F.transform("__m", lambda x, i: F.least(F.lit(3).cast("long"), F.coalesce(F.get(F.col("__m"), i + 1) - x, F.lit(3).cast("long")))),
+        F.transform("__m", lambda x, i: F.least(F.lit(3), F.coalesce(F.get(F.col("__m"), i + 1) - x, F.lit(3))).cast("long")),
         F.lit(0).cast("long"),
         lambda a, x: a + x,
     )
