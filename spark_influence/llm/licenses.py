@@ -28,24 +28,37 @@ from .common import table
 #: The base phrases and their labels.
 PHRASES = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
 
-#: Label and wording of the templates, as the licences' own texts and customary notices have them.
+#: Label and wording of the templates, as the licences' own texts and customary notices have them.
 TEMPLATES = (
-    ("mit", "[[released|licensed]] under [[the terms of]] the mit [[x11]] license"),
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice [[including the next paragraph]] shall be included in all copies or substantial portions of the software"),
-    ("apache-2", "licensed under [[the terms of]] the apache license version 2 [[0]]"),
-    ("apache-2", "you may not use this file except in compliance with the license you may obtain a copy of the license at [[http|https]] [[www]] apache org licenses license 2 0"),
-    ("gpl-3", "[[this work|this program|this file|this software]] [[is]] licensed under the gnu general public license [[as published by the free software foundation]] [[either]] version 3"),
-    ("gpl-3", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
+    ("mit", "[[released|licensed|distributed]] under [[the terms of]] the mit [[x11]] license"),
+    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice [[including the next paragraph]] shall be included in all copies or substantial portions of the software [[the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement]]"),
+    ("mit-0", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so the software is provided as is"),
+    ("apache-2", "[[released|licensed|distributed]] under [[the terms of]] the apache license version 2 [[0]]"),
+    ("apache-2", "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at [[http|https]] [[www]] apache org licenses license 2 0 [[unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied]]"),
+    ("gpl-3", "[[this work|this program|this file|this software]] [[is]] licensed under the gnu general public license [[as published by the free software foundation]] [[either]] version 3 [[or later|or any later version]]"),
+    ("gpl-3", "<<program:0..6>> is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or [[at your option]] any later version"),
     ("gpl-2", "licensed under the gnu general public license [[as published by the free software foundation]] [[either]] version 2"),
-    ("lgpl", "gnu lesser general public license"),
+    ("gpl-2", "<<program:0..6>> is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 2 of the license or [[at your option]] any later version"),
+    ("lgpl", "[[released|licensed|distributed]] under [[the terms of]] the gnu lesser general public license [[as published by the free software foundation]] [[either]] [[version]] <<version:0..2>>"),
+    ("lgpl", "you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version <<version:1..2>> of the license or [[at your option]] any later version"),
+    ("agpl-3", "under the terms of the gnu affero general public license as published by the free software foundation [[either]] version 3"),
+    ("bsd-2", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met [[1]] redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer [[2]] redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution"),
+    ("bsd-3", "[[3]] neither the name of <<holder:1..12>> nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
     ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
-    ("bsd", "neither the name of <<holder:1..12>> nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
-    ("isc", "permission to use copy modify and [[or]] distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
-    ("mpl-2", "this source code form is subject to the terms of the mozilla public license v 2 0"),
+    ("isc", "permission to use copy modify and [[or]] distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies [[the software is provided as is and <<author:1..6>> disclaims all warranties with regard to this software]]"),
+    ("zlib", "this software is provided as is without any express or implied warranty in no event will the <<who:1..4>> be held liable for any damages arising from the use of this software permission is granted to anyone to use this software for any purpose including commercial applications and to alter it and redistribute it freely"),
+    ("boost", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software and accompanying documentation covered by this license"),
+    ("boost", "distributed under the boost software license version 1 0"),
+    ("mpl-2", "this source code form is subject to the terms of the mozilla public license v 2 0 [[if a copy of the mpl was not distributed with this file you can obtain one at]] [[http|https]] [[mozilla org mpl 2 0]]"),
+    ("epl-2", "this program and the accompanying materials are made available under the terms of the eclipse public license [[v]] 2 0 which [[accompanies this distribution and]] is available at"),
+    ("unlicense", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software"),
+    ("wtfpl", "everyone is permitted to copy and distribute verbatim or modified copies of this license document and changing it is allowed as long as the name is changed"),
     ("cc-by-nc", "licensed under [[a]] [[creative commons]] cc by nc <<version:0..2>>"),
-    ("cc-by", "licensed under [[a]] creative commons attribution <<version:0..1>> <<version:0..1>> [[international]] license"),
-    ("cc0", "cc0 <<version:0..2>> universal"),
-    ("all-rights-reserved", "all rights reserved"),
+    ("cc-by-nc", "licensed under [[a|the]] creative commons attribution non commercial <<version:0..2>> [[international|unported]] license"),
+    ("cc-by", "licensed under [[a|the]] creative commons attribution <<version:0..2>> [[international|unported]] license"),
+    ("cc-by-sa", "licensed under [[a|the]] creative commons attribution share alike <<version:0..2>> [[international|unported]] license"),
+    ("cc0", "[[dedicated to the public domain under]] [[creative commons]] cc0 <<version:0..2>> universal [[public domain dedication]]"),
+    ("all-rights-reserved", "copyright [[c]] <<year:0..3>> <<holder:0..8>> all rights reserved"),
 )
 
 _TO_SPACE = bytes(c if c >= 0x80 or chr(c).isalnum() else 0x20 for c in range(256))
@@ -63,7 +76,7 @@ class Template:
         nodes: list[tuple[str, object]] = []
         for opt, var, word in re.findall(r"\[\[(.*?)\]\]|<<\w+:(\d+\.\.\d+)>>|(\S+)", markup):
             if opt:
-                nodes.append(("opt", [tuple(x.encode().split()) for x in opt.split("|")]))
+                nodes.append(("opt", [tuple(x.split()) for x in opt.split("|")]))
             elif var:
                 least, most = map(int, var.split(".."))
                 nodes += [("any", True)] * least + [("any", False)] * (most - least)
@@ -95,8 +108,17 @@ class Template:
                     s = at
                     for i, w in enumerate(alt):
                         t = end if i == len(alt) - 1 else new()
-                        self.arcs[s].setdefault(w, set()).add(t)
-                        s = t
+                        if region := re.fullmatch(r"<<\w+:(\d+)\.\.(\d+)>>", w):  # a replaceable region within an optional one
+                            least, most = map(int, region.groups())
+                            for j in range(most):
+                                u = t if j == most - 1 else new()
+                                self.wild[s].add(u)
+                                if j >= least:
+                                    empty[s].add(t)
+                                s = u
+                        else:
+                            self.arcs[s].setdefault(w.encode(), set()).add(t)
+                            s = t
             at = end
         self.end = at
         self.close: list[frozenset[int]] = []
@@ -108,6 +130,7 @@ class Template:
                     todo.append(t)
             self.close.append(frozenset(seen))
         self.firsts = {w for s in self.close[0] for w in self.arcs[s]}
+        self.any_first = any(self.wild[s] for s in self.close[0])  # begins with a replaceable region
 
     @staticmethod
     def _anchor(nodes: list[tuple[str, object]]) -> bytes:
@@ -139,7 +162,7 @@ class Template:
             return []
         out, least = [], 0
         for i, w in enumerate(words):
-            if i >= least and w in self.firsts and (e := self.ends(words, i)) > 0:
+            if i >= least and (self.any_first or w in self.firsts) and (e := self.ends(words, i)) > 0:
                 out.append((i, e))
                 least = e
         return out
@@ -151,9 +174,10 @@ def scan(text: bytes, templates: list[Template], phrases: dict[bytes, str]) -> t
     joined = b" " + b" ".join(words) + b" "
     base, found = [], []
     for p, label in phrases.items():
-        at = joined.find(b" " + p + b" ")
+        at, word, counted = joined.find(b" " + p + b" "), 0, 0
         while at >= 0:
-            base.append((joined.count(b" ", 0, at), label, p.count(b" ") + 1))
+            word, counted = word + joined.count(b" ", counted, at), at
+            base.append((word, label, p.count(b" ") + 1))
             at = joined.find(b" " + p + b" ", at + 1)
     for t in templates:
         found += [(i, e, t.label) for i, e in t.find(words, joined)]
