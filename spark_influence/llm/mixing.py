@@ -128,7 +128,7 @@ def mix(df: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5,
         rest = 0 if epochs >= most else round(goal - epochs * whole)
         return t.append_column("epochs", pa.array(np.full(len(t), epochs, np.int32))).append_column("extra", pa.array(fit_counts(lengths, counts, rest)))
 
-    chosen = hist.join(F.broadcast(sources), hist[source].eqNullSafe(sources[source])).drop(sources[source])
+    chosen = hist.join(sources, hist[source].eqNullSafe(sources[source])).drop(sources[source])
     plan = spill(chosen.groupBy(source).applyInArrow(close, StructType([*chosen.schema.fields, StructField("epochs", IntegerType()), StructField("extra", LongType())])), "plan")
 
     # rank only where some but not all of a length are taken: rank = rows of lower ranges + place in its own range
