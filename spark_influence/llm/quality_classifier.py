@@ -7,9 +7,10 @@ calibration also sees how far the text shrinks at all, since text that merely re
 either dictionary and so has no difference to speak of.
 
 Defined results. Null and empty texts: the score of zero features, predicted from it like any other. Very long
-texts: compressed whole, in one pass. Null ids: never held out. Repeated rows: scored alike. Labels other than 0 and
-1, null labels and labels without a document: not used. No usable label of one class: score 0.5 for all. Other
-columns of the input: neither read nor returned by the query.
+texts: compressed whole, in one pass. Null ids: never held out. Repeated rows: scored alike, learned from once. Ids with
+several texts: each text counts. Labels other than 0 and 1, null labels and labels without a document: not used. No
+usable text of one class: score 0.5 for all; one is enough to learn from. Other columns of the input: neither read nor
+returned by the query.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import release, slices, spill, table
 
 LEVEL = 3
 #: Bounds of the labelled sample: documents of each class, and the longest text that is learned from.
@@ -66,28 +67,30 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, steps: int = 60
 def fit(docs: DataFrame, labels: DataFrame, max_per_class: int = MAX_PER_CLASS, max_bytes: int = MAX_TRAIN_BYTES, dict_bytes: int = DICT_BYTES) -> dict:
     """A model from at most ``max_per_class`` labelled texts of each class, of at most ``max_bytes`` each.
 
-    The sample takes the smallest hashes of the id, so that it does not depend on partitions. Rows held out are
-    left aside before anything is read.
+    The labels looked up are the four times as many of each class with the smallest hashes of the id, and of the texts found
+    for them those first by that hash are taken, so the sample depends on no partition and is bounded even where ids repeat. Rows
+    held out are left aside before anything is read. Half of a class trains its dictionary, the other half the calibration.
     """
     usable = labels.where(~held_out() & F.col("quality").isin(0, 1)).select("doc_id", "quality").distinct()
     slim = docs.select("doc_id", F.col("text").cast("binary").alias("raw")).where(F.octet_length("raw").between(1, max_bytes))
     # ids first, so that only the sample's texts travel
-    picked = [usable.where(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_per_class) for q in (0, 1)]
-    rows = slim.join(F.broadcast(picked[0].unionByName(picked[1])), "doc_id").select("doc_id", "quality", "raw").collect()
-    rows.sort(key=lambda r: (r.doc_id * 2654435761 % 2**32, r.doc_id, bytes(r.raw)))
-    texts = {q: [bytes(r.raw) for r in rows if r.quality == q] for q in (0, 1)}
-    if min(map(len, texts.values())) < 10:
+    asked = [usable.where(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(4 * max_per_class) for q in (0, 1)]
+    found = slim.join(F.broadcast(asked[0].unionByName(asked[1])), "doc_id").select("doc_id", "quality", F.xxhash64("raw").alias("h"), "raw")
+    found = spill(found.groupBy("doc_id", "quality", "h").agg(F.first("raw").alias("raw")), "labelled")
+    texts = {q: [bytes(r.raw) for r in found.where(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id", "h").limit(max_per_class).collect()] for q in (0, 1)}
+    if not all(texts.values()):
         return {"dicts": None}
     dicts, rest, y = [], [], []
     for q in (1, 0):
-        cut = len(texts[q]) // 2
+        cut = max(1, len(texts[q]) // 2)
         try:
             d = zstandard.train_dictionary(dict_bytes, texts[q][:cut], level=LEVEL)
         except zstandard.ZstdError:  # too few samples for the trainer: their plain content serves
             d = zstandard.ZstdCompressionDict(b"\n".join(texts[q][:cut])[-dict_bytes:], dict_type=zstandard.DICT_TYPE_RAWCONTENT)
         dicts.append(d.as_bytes())
-        rest += texts[q][cut:]
-        y += [q] * (len(texts[q]) - cut)
+        judged = texts[q][cut:] or texts[q]
+        rest += judged
+        y += [q] * len(judged)
     x = features(rest, (dicts[0], dicts[1]))
     mean, sd = x.mean(0), x.std(0) + 1e-9
     return {"dicts": tuple(dicts), "mean": mean, "sd": sd, "w": _logistic((x - mean) / sd, np.array(y, float))}
@@ -101,17 +104,18 @@ def predict(model: dict, texts: list[bytes]) -> np.ndarray:
 
 
 def score(df: DataFrame, model: dict, text_col: str = "text", out: str = "score") -> DataFrame:
-    """``df`` with a column ``out`` (which replaces one of that name)."""
+    """``df`` with a column ``out`` (which replaces one of that name). Texts go to Python, scores alone come back."""
     shared = df.sparkSession.sparkContext.broadcast(model)  # two dictionaries of fixed size
-    kept = [c for c in df.columns if c != out]
-    schema = df.select(*kept).schema.add(out, "double")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            texts = [t or b"" for t in b.column(kept.index(text_col)).cast(pa.binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(predict(shared.value, texts))], [*kept, out])
+    @F.arrow_udf("double")
+    def rate(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for texts in columns:
+            batch = pa.RecordBatch.from_arrays([texts], ["t"])
+            found = [predict(shared.value, [t or b"" for t in b.column(0).to_pylist()]) for b in slices(batch, 0)]
+            yield pa.array(np.concatenate([np.empty(0), *found]))
+            release()
 
-    return df.select(*kept).mapInArrow(run, schema)
+    return df.select(*[c for c in df.columns if c != out], rate(F.col(text_col).cast("binary")).alias(out))
 
 
 def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -120,7 +124,5 @@ def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     scored = score(docs.select("doc_id", "text"), model)
     return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
-
-
 QUERIES = {"op1_quality_classifier": op1_quality}
 ORACLES: dict[str, str] = {}
