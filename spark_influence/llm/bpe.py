@@ -30,12 +30,10 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import table
+from .common import release, slices, table
 
-#: Words whose paths a worker keeps before it starts over.
-CACHE = 400_000
-#: Texts whose ids a worker holds at once.
-SLICE = 512
+#: Bytes of words and paths, and numbers of arcs and of beginnings, that a worker keeps before it starts over.
+CACHE_BYTES, CACHE_ARCS, CACHE_STARTS = 24 << 20, 400_000, 200_000
 #: Fixed value: the pattern by which byte-level BPE of this kind splits a text into words.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: The same for texts whose characters all lie below U+0250, with the classes spelled out.
@@ -70,11 +68,16 @@ class _Paths(dict):
 
     def __init__(self, automaton: Automaton):
         super().__init__()
-        self.automaton = automaton
+        self.automaton, self.held = automaton, 0
 
     def __missing__(self, word: str) -> bytes:
         ids = self.automaton.path(word.encode("utf-8", "surrogatepass"))
-        got = self[word] = b"".join([t.to_bytes(4, "little") for t in ids])
+        got = b"".join([t.to_bytes(4, "little") for t in ids])
+        self.held += 200 + len(word) + len(got)  # with what Python takes for an entry
+        if self.held > CACHE_BYTES:
+            self.clear()
+            self.held = 200 + len(word) + len(got)
+        self[word] = got
         return got
 
 
@@ -160,7 +163,7 @@ class Automaton:
                 if ok:
                     tokens.append(token)
                     if to == end:
-                        if len(arcs) > 2_000_000:
+                        if len(arcs) > CACHE_ARCS:
                             arcs.clear()
                         return tokens
                     back.append((at, state, tries))
@@ -175,7 +178,7 @@ class Automaton:
         four = word[at : at + 4]
         got = self.lengths.get(four)
         if got is None:
-            if len(self.lengths) > 1_000_000:
+            if len(self.lengths) > CACHE_STARTS:
                 return self._short(four)
             got = self.lengths[four] = self._short(four)
         return got
@@ -188,8 +191,6 @@ class Automaton:
         return self.encode_plain(text, split)
 
     def encode_plain(self, text: str, split) -> bytes:
-        if len(self.paths) > CACHE:
-            self.paths.clear()
         return b"".join(map(self.paths.__getitem__, split(text)))
 
     def decode(self, packed: bytes) -> bytes:
@@ -225,8 +226,7 @@ def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", e
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         auto, split = _worker(shared), splitter()
         for whole in batches:
-            for at in range(0, whole.num_rows, SLICE):
-                b = whole.slice(at, SLICE)
+            for b in slices(whole, len(kept)):
                 n, ids, back, packed_all, texts = [], [], [], [], []
                 for t in b.column(len(kept)).to_pylist():
                     packed = auto.encode(t, split) if t else b""
@@ -244,6 +244,7 @@ def encode_decode(df: DataFrame, vocabulary_path: str, text_col: str = "text", e
                     lists = pa.ListArray.from_arrays(starts, pa.array(np.frombuffer(b"".join(packed_all), np.int32)))
                 cols += [lists if c == "ids" else pa.array(texts, pa.string()) for c in extra]
                 yield pa.RecordBatch.from_arrays(cols, [*kept, *added])
+            release()
 
     return df.select(*kept, text_col).mapInArrow(run, schema)
 
