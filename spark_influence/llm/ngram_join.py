@@ -6,12 +6,15 @@ and then within what cells connect, R-trees are searched: shingles are hashed in
 point, and a node of the tree keeps the largest count of each group below it. The sum over the groups of the smaller of
 two counts bounds the overlap, so nodes and points whose bound stays under the overlap needed are left out. Pairs
 of a cell that pass tie sets to families, which no link leaves; within a family the pairs that pass are verified on the
-sets themselves, except where links already connect them, since only the components are asked for.
+sets themselves, except where links already connect them, since only the components are asked for. So cells route, trees
+bound, sets verify.
 
-Large families are cut into blocks by hash, and each pair of blocks is a task of its own. Copies never multiply: a
-class has one representative. A cell is searched by one task.
+Copies never multiply: a class has one representative. Large cells are dealt to several tasks, large families are cut
+into blocks by hash, and nothing holds all pairs of either. The slim rows (cell, set hash) of one cell meet in one
+task, which streams through them.
 
-Sets are compared by 64-bit shingle hashes, and classes by 64-bit hashes of sets.
+Sets are compared by 64-bit shingle hashes, and classes by 64-bit hashes of sets: among 10^9 different sets
+about 0.03 pairs are expected to be taken for equal.
 
 Defined results. Null and empty texts, and texts of blanks: no shingles, linked with nothing, a component of their own.
 Fewer words than the shingle has: one shingle of all words. Very long texts: whole. Null ids: linked as any others, but never
@@ -31,13 +34,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, row_key, spill, table
+from .common import components, release, row_key, slices, spill, table
 
-GROUPS, LEAF, BLOCK = 64, 16, 128
+#: Sets of a block of a family, their bytes, and sets of a cell that one task searches.
+GROUPS, LEAF, BLOCK, BLOCK_BYTES, CELL = 64, 16, 1024, 4 << 20, 2048
 #: Groups of the points by which pairs of a cell are let pass.
 POINT_GROUPS = 256
-#: Documents whose cells a worker holds at once.
-SLICE = 512
 #: A class list up to this many rows may be broadcast (12 bytes each); a longer one is joined by sorting.
 BROADCAST_ROWS = 1_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -136,19 +138,39 @@ def parts(s: np.ndarray, percent: int, ends: np.ndarray) -> np.ndarray:
     return np.concatenate(out) if out else np.empty(0, np.uint64)
 
 
-def _sets(docs: DataFrame, k: int) -> DataFrame:
-    """``key, doc_id, n, h`` of each row of ``docs(key, doc_id, raw)``."""
+def _sets_and_cells(docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """One pass over ``docs(key, doc_id, raw)``: a row ``key, doc_id, n, h`` of each document, and rows ``cell, h`` of its set.
+
+    A task sends the cells of a set that it has met before only once, as far as it remembers.
+    """
+    ends = size_classes(percent)
+    names = ["key", "doc_id", "n", "cell", "h"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            n, h = [], []
-            for t in b.column(2).to_pylist():
-                s = shingles(t, k)
-                n.append(len(s))
-                h.append(set_hash(s))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), pa.array(h, pa.int64())], ["key", "doc_id", "n", "h"])
+        done: set[int] = set()
+        for whole in batches:
+            for b in slices(whole, 2, 1 << 20):  # a slice's cells are sent before the next one's are made
+                n, hs, sig, own = [], [], [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+                for t in b.column(2).to_pylist():
+                    s = shingles(t, k)
+                    h = set_hash(s)
+                    n.append(len(s))
+                    hs.append(h)
+                    if len(s) and h not in done:
+                        if len(done) > 200_000:
+                            done.clear()
+                        done.add(h)
+                        p = parts(s, percent, ends)
+                        sig.append(p)
+                        own.append(np.full(len(p), h, np.int64))
+                none = pa.nulls(len(hs), pa.int64())
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), none, pa.array(hs, pa.int64())], names)
+                cell = pa.array(np.concatenate(sig).view(np.int64))
+                none = pa.nulls(len(cell), pa.int64())
+                yield pa.RecordBatch.from_arrays([none, none, none, cell, pa.array(np.concatenate(own))], names)
+            release()
 
-    return docs.mapInArrow(run, "key long, doc_id long, n long, h long")
+    return docs.mapInArrow(run, "key long, doc_id long, n long, cell long, h long")
 
 
 def shared_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -171,91 +193,158 @@ def shared_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cell, h, sent = cell[-1:], h[-1:], last
 
 
-def _ties(docs: DataFrame, k: int, percent: int) -> DataFrame:
+def groups_of(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
+    """Rows sorted by the first ``keys`` columns, as tables of whole groups, several small ones together."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        changed = np.zeros(batch.num_rows - 1, bool)
+        for c in range(keys):
+            v = batch.column(c).to_numpy()
+            changed |= v[1:] != v[:-1]
+        first, last = held[0].slice(held[0].num_rows - 1, 1), batch.slice(0, 1)
+        apart = len(held) > 1 and any(first.column(c)[0].as_py() != last.column(c)[0].as_py() for c in range(keys))
+        if changed.any():
+            at = int(np.flatnonzero(changed)[-1]) + 1
+            yield pa.Table.from_batches([*held[:-1], batch.slice(0, at)])
+            held = [batch.slice(at)]
+        elif apart:
+            yield pa.Table.from_batches(held[:-1])
+            held = [batch]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+class _Ties:
+    """What a task has tied so far, by set hash; forgetting costs repeated edges, nothing else."""
+
+    def __init__(self):
+        self.root: dict[int, int] = {}
+
+    def find(self, x: int) -> int:
+        root = self.root
+        while (up := root.get(x, x)) != x:
+            root[x] = root.get(up, up)
+            x = up
+        return x
+
+    def tie(self, x: int, y: int) -> bool:
+        x, y = self.find(x), self.find(y)
+        if x == y:
+            return False
+        if len(self.root) > 1_000_000:
+            self.root.clear()
+        self.root[max(x, y)] = min(x, y)
+        return True
+
+
+def may_link(x: np.ndarray, n: int, y: np.ndarray, m: int, percent: int) -> bool:
+    """Whether the count vectors allow a link of sets of ``n`` and ``m`` shingles."""
+    return 100 * min(n, m) >= percent * max(n, m) and (100 + percent) * int(np.minimum(x, y).sum(dtype=np.int64)) >= percent * (n + m)
+
+
+def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
     """Edges ``a, b`` between set hashes that share a cell and whose count vectors allow a link, enough of them to hold
-    what they connect together."""
-    ends = size_classes(percent)
+    what they connect together.
 
-    def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            done: set[int] = set()
-            for at in range(0, b.num_rows, SLICE):  # a slice's cells are sent before the next one's are made
-                sig, own = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
-                for t in b.column(0).slice(at, SLICE).to_pylist():
-                    s = shingles(t, k)
-                    if len(s) and (h := set_hash(s)) not in done:
-                        done.add(h)
-                        p = parts(s, percent, ends)
-                        sig.append(p)
-                        own.append(np.full(len(p), h, np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sig).view(np.int64)), pa.array(np.concatenate(own))], ["cell", "h"])
+    Cells of more than ``CELL`` sets are dealt to parts by hash. A part also returns, for each of its components, the
+    box around its points, and a second step ties components whose boxes allow a link. That ties more than the points
+    would, which costs comparisons later and changes no result.
+    """
 
     def possible(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Of rows sorted by cell, a forest of the pairs within a cell that the tree of their points lets pass."""
-        met: set[int] = set()  # cells of the same sets, as near copies share many, are searched once
-        held: list[pa.RecordBatch] = []
-
-        def search(t: pa.Table) -> list[tuple[int, int]]:
-            cell = t["cell"].to_numpy()
-            cuts = np.concatenate([[0], np.flatnonzero(cell[1:] != cell[:-1]) + 1, [len(cell)]])
-            h, n = t["h"].to_numpy(), t["n"].to_numpy()
+        ties = _Ties()
+        for t in groups_of(batches, 2):
+            cell, part, large, h, n = (t[c].to_numpy() for c in ("cell", "part", "large", "h", "n"))
             vectors = np.frombuffer(b"".join(t["v"].to_pylist()), np.uint32).reshape(len(t), -1)
-            out = []
+            cuts = np.concatenate([[0], np.flatnonzero((cell[1:] != cell[:-1]) | (part[1:] != part[:-1])) + 1, [len(cell)]])
+            edges, boxes = [], []
             for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
-                order = lo + np.argsort(h[lo:hi])
-                mark = hash(h[order].tobytes())
-                if hi - lo < 2 or mark in met:
-                    continue
-                met.add(mark)
-                points, sizes = vectors[order].astype(np.int64), n[order]
-                i, j, _ = RTree(points, sizes).candidates(points, sizes, percent)
-                root = list(range(hi - lo))
-                for x, y in zip(i[i < j].tolist(), j[i < j].tolist()):
-                    while root[x] != x:
-                        root[x] = x = root[root[x]]
-                    while root[y] != y:
-                        root[y] = y = root[root[y]]
-                    if x != y:
-                        root[max(x, y)] = min(x, y)
-                        out.append((int(h[order[x]]), int(h[order[y]])))
-            return out
-
-        def edges(t: pa.Table) -> pa.RecordBatch:
-            e = search(t)
-            return pa.RecordBatch.from_arrays([pa.array([x for x, _ in e], pa.int64()), pa.array([y for _, y in e], pa.int64())], ["a", "b"])
-
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append(batch)
-            if len(met) > 1_000_000:
-                met.clear()
-            # all but the last cell of what is held are complete
-            last = batch.column(0)[batch.num_rows - 1].as_py()
-            cell = batch.column(0).to_numpy()
-            at = int(np.flatnonzero(cell != last)[-1]) + 1 if (cell != last).any() else 0
-            if at:
-                yield edges(pa.Table.from_batches([*held[:-1], batch.slice(0, at)]))
-                held = [batch.slice(at)]
-        if held:
-            yield edges(pa.Table.from_batches(held))
+                if not large[lo]:
+                    roots = {ties.find(x) for x in h[lo:hi].tolist()}
+                    if len(roots) == 1:
+                        continue
+                    if hi - lo == 2:
+                        x, y = lo, lo + 1
+                        if may_link(vectors[x], int(n[x]), vectors[y], int(n[y]), percent):
+                            ties.tie(int(h[x]), int(h[y]))
+                            edges.append((int(h[x]), int(h[y])))
+                        continue
+                points, sizes = vectors[lo:hi], n[lo:hi]
+                if large[lo] and len({ties.find(x) for x in h[lo:hi].tolist()}) == 1:
+                    comp, pairs = np.zeros(hi - lo, np.int64), []
+                else:
+                    # copies of one text: the first point allows a link with every other
+                    near = (100 + percent) * np.minimum(points[0], points).sum(1, dtype=np.int64) >= percent * (sizes[0] + sizes)
+                    near &= 100 * np.minimum(sizes[0], sizes) >= percent * np.maximum(sizes[0], sizes)
+                    if near.all():
+                        comp, pairs = np.zeros(hi - lo, np.int64), [(0, x) for x in range(1, hi - lo)]
+                    else:
+                        comp, pairs = RTree(points.astype(np.int64), sizes).forest(percent)
+                for x, y in pairs:
+                    a, b = int(h[lo + x]), int(h[lo + y])
+                    if ties.tie(a, b):
+                        edges.append((a, b))
+                if large[lo]:
+                    for c in np.unique(comp):
+                        who = comp == c
+                        boxes.append((int(cell[lo]), int(h[lo:hi][who].min()), int(sizes[who].min()), int(sizes[who].max()), points[who].max(0).astype(np.uint32).tobytes()))
+            none = [None] * len(boxes)
+            cols = [[None] * len(edges) + [x[0] for x in boxes], [e[0] for e in edges] + [x[1] for x in boxes], [e[1] for e in edges] + none]
+            cols += [[None] * len(edges) + [x[i] for x in boxes] for i in (2, 3)]
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in cols), pa.array([None] * len(edges) + [x[4] for x in boxes], pa.binary())], ["cell", "a", "b", "least", "most", "box"])
+            release()
+
+    def join_boxes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in groups_of(batches, 1):
+            cell, a, least, most = (t[c].to_numpy() for c in ("cell", "a", "least", "most"))
+            box = np.frombuffer(b"".join(t["box"].to_pylist()), np.uint32).reshape(len(t), -1).astype(np.int64)
+            cuts = np.concatenate([[0], np.flatnonzero(cell[1:] != cell[:-1]) + 1, [len(cell)]])
+            out: list[tuple[int, int]] = []
+            for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                comp = np.arange(lo, hi)
+                for x in range(lo, hi):
+                    y = np.arange(x + 1, hi)
+                    y = y[comp[y - lo] != comp[x - lo]]
+                    small = np.maximum(np.minimum(least[x], least[y]), 1)
+                    fits = (100 * most[y] >= percent * least[x]) & (100 * most[x] >= percent * least[y])
+                    fits &= (100 + percent) * np.minimum(box[x], box[y]).sum(1) >= percent * (np.maximum(least[x], least[y]) + small)
+                    for z in y[fits].tolist():
+                        if comp[z - lo] != comp[x - lo]:
+                            out.append((int(a[x]), int(a[z])))
+                            comp[comp == comp[z - lo]] = comp[x - lo]
+            yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in out], pa.int64()), pa.array([e[1] for e in out], pa.int64())], ["a", "b"])
 
     def points(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            rows: dict[int, tuple[int, bytes]] = {}
-            for t in b.column(0).to_pylist():
-                s = shingles(t, k)
-                if len(s) and (h := set_hash(s)) not in rows:
-                    rows[h] = len(s), count_vectors([s], POINT_GROUPS).astype(np.uint32).tobytes()
-            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array([r[0] for r in rows.values()], pa.int64()), pa.array([r[1] for r in rows.values()], pa.binary())], ["h", "n", "v"])
-
-    raw = docs.select("raw")
-    found = raw.mapInArrow(cells, "cell long, h long").repartition("cell").sortWithinPartitions("cell", "h")
+        done: set[int] = set()
+        for whole in batches:
+            for b in slices(whole, 0, 1 << 20):
+                hs, ns, vs = [], [], []
+                for t in b.column(0).to_pylist():
+                    s = shingles(t, k)
+                    if len(s) and (h := set_hash(s)) not in done:
+                        if len(done) > 200_000:
+                            done.clear()
+                        done.add(h)
+                        hs.append(h)
+                        ns.append(len(s))
+                        vs.append(count_vectors([s], POINT_GROUPS).astype(np.uint32).tobytes())
+                yield pa.RecordBatch.from_arrays([pa.array(hs, pa.int64()), pa.array(ns, pa.int64()), pa.array(vs, pa.binary())], ["h", "n", "v"])
+            release()
+
+    found = cells.where("cell is not null").select("cell", "h").repartition("cell").sortWithinPartitions("cell", "h")
     tied = spill(found.mapInArrow(shared_cells, "cell long, h long"), "tied")
+    large = tied.groupBy("cell").agg(F.ceil(F.count("*") / CELL).alias("shares")).where("shares > 1")
     some = tied.select("h").distinct()
-    vectors = raw.mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
-    ready = tied.join(spill(vectors, "points"), "h").repartition("cell").sortWithinPartitions("cell")
-    return ready.select("cell", "h", "n", "v").mapInArrow(possible, "a long, b long").distinct()
+    vectors = docs.select("raw").mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
+    dealt = tied.join(spill(large, "large"), "cell", "left").select("cell", "h", F.coalesce(F.pmod(F.xxhash64("h"), "shares"), F.lit(0)).alias("part"), F.col("shares").isNotNull().alias("large"))
+    ready = dealt.join(spill(vectors, "points"), "h").repartition("cell", "part").sortWithinPartitions("cell", "part", "h")
+    got = spill(ready.select("cell", "part", F.col("large").cast("int").alias("large"), "h", "n", "v").mapInArrow(possible, "cell long, a long, b long, least long, most long, box binary"), "ties")
+    boxes = got.where("box is not null").repartition("cell").sortWithinPartitions("cell", "a")
+    across = boxes.select("cell", "a", "least", "most", "box").mapInArrow(join_boxes, "a long, b long")
+    return got.where("b is not null").select("a", "b").unionByName(across).distinct()
 
 
 class RTree:
@@ -309,6 +398,41 @@ class RTree:
             return np.empty(0, int), np.empty(0, int), np.empty(0, int)
         return np.concatenate(a), np.concatenate(b), np.concatenate(bound)
 
+    def forest(self, percent: int, step: int = 64) -> tuple[np.ndarray, list[tuple[int, int]]]:
+        """A component label of every point and the pairs that tie them; a point that is tied is searched for no more."""
+        n = len(self.points)
+        left, comp, out = np.ones(n, bool), np.arange(n), []
+        for x in range(n):
+            if not left[x]:
+                continue
+            left[x] = False
+            todo = [x]
+            while todo and left.any():
+                ask, todo = np.array(todo[:step]), todo[step:]
+                stack = [(0, ask)]
+                while stack:
+                    node, who = stack.pop()
+                    top, least, most, own, kids = self.nodes[node]
+                    size = self.sizes[who]
+                    who = who[(100 * most >= percent * size) & (100 * size >= percent * least)]
+                    if len(who):
+                        size = self.sizes[who]
+                        smallest = np.maximum(least, -(-percent * size // 100))
+                        who = who[(100 + percent) * np.minimum(self.points[who], top).sum(1, dtype=np.int64) >= percent * (size + smallest)]
+                    if not len(who):
+                        continue
+                    if kids is not None:
+                        stack += [(c, who) for c in kids]
+                        continue
+                    for y in own[left[own]].tolist():
+                        fits = (100 + percent) * np.minimum(self.points[who], self.points[y]).sum(1, dtype=np.int64) >= percent * (self.sizes[who] + self.sizes[y])
+                        fits &= 100 * np.minimum(self.sizes[who], self.sizes[y]) >= percent * np.maximum(self.sizes[who], self.sizes[y])
+                        if fits.any():
+                            out.append((int(who[int(fits.argmax())]), y))
+                            comp[y], left[y] = x, False
+                            todo.append(y)
+        return comp, out
+
 
 def count_vectors(sets: list[np.ndarray], groups: int = GROUPS) -> np.ndarray:
     return np.stack([np.bincount((s % np.uint64(groups)).astype(np.int64), minlength=groups) for s in sets]).astype(np.int32) if sets else np.empty((0, groups), np.int32)
@@ -322,63 +446,121 @@ def overlap(x: np.ndarray, y: np.ndarray) -> int:
     return int((y[np.minimum(at, len(y) - 1)] == x).sum())
 
 
-def link(left: list[int], right: list[int], sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
-    """Links between ``left`` and ``right`` (indices; the same list for links within), as few as hold its components together."""
+def link(left: list[int], right: list[int], sets: list[np.ndarray], percent: int, tied: np.ndarray | None = None) -> list[tuple[int, int]]:
+    """Links between ``left`` and ``right`` (indices; the same list for links within), as few as hold its components together.
+
+    ``tied`` are labels of what is connected already. Candidates are taken from the tree for some rows of ``left`` at a
+    time, the likeliest first, and those that earlier links connect are passed over, so no more of them is held at once.
+    """
     points, sizes = count_vectors(sets), np.fromiter(map(len, sets), np.int64, len(sets))
-    tree_rows, query_rows = np.array(right), np.array(left)
-    i, j, bound = RTree(points[tree_rows], sizes[tree_rows]).candidates(points[query_rows], sizes[query_rows], percent)
-    a, b = query_rows[i], tree_rows[j]
-    if left is right:
-        keep = a < b
-        a, b, bound = a[keep], b[keep], bound[keep]
-    order = np.argsort(-(bound / (sizes[a] + sizes[b])), kind="stable")  # the likeliest first: they spare others
-    root = list(range(len(sets)))
+    root = np.arange(len(sets))
+    if tied is not None:
+        _, first, at = np.unique(tied, return_index=True, return_inverse=True)
+        root = first[at]
+    tree_rows, out = np.array(right), []
+    tree = RTree(points[tree_rows], sizes[tree_rows])
 
     def find(x: int) -> int:
         while root[x] != x:
             root[x] = root[root[x]]
-            x = root[x]
+            x = int(root[x])
         return x
 
-    out = []
-    for x, y in zip(a[order].tolist(), b[order].tolist()):
-        rx, ry = find(x), find(y)
-        if rx == ry:
-            continue
-        both = overlap(sets[x], sets[y])
-        if 100 * both >= percent * (len(sets[x]) + len(sets[y]) - both):
-            root[max(rx, ry)] = min(rx, ry)
-            out.append((x, y))
+    def settle() -> None:
+        nonlocal root
+        while (up := root[root]).tolist() != root.tolist():
+            root = up
+
+    for at in range(0, len(left), 128):
+        rows = np.array(left[at : at + 128])
+        settle()
+        if (root[tree_rows] == root[tree_rows[0]]).all():
+            rows = rows[root[rows] != root[tree_rows[0]]]
+            if not len(rows):
+                continue
+        i, j, bound = tree.candidates(points[rows], sizes[rows], percent)
+        a, b = rows[i], tree_rows[j]
+        order = np.argsort(-(bound / (sizes[a] + sizes[b])), kind="stable")  # the likeliest first: they spare others
+        a, b = a[order], b[order]
+        for cut in range(0, len(a), 2048):
+            settle()
+            x2, y2 = a[cut : cut + 2048], b[cut : cut + 2048]
+            apart = root[x2] != root[y2]
+            for x, y in zip(x2[apart].tolist(), y2[apart].tolist()):
+                rx, ry = find(x), find(y)
+                if rx == ry:
+                    continue
+                both = overlap(sets[x], sets[y])
+                if 100 * both >= percent * (len(sets[x]) + len(sets[y]) - both):
+                    root[max(rx, ry)] = min(rx, ry)
+                    out.append((x, y))
     return out
 
 
+def _search(left: DataFrame, right: DataFrame | None, percent: int) -> DataFrame:
+    """Links ``a, b`` of each group (family, i, j): within ``left(s, h, c, family, i, j)``, or between it and ``right``; ``c`` labels what is tied."""
+    side, one_sided = left.withColumn("mine", F.lit(True)), right is None
+    if right is not None:
+        side = side.unionByName(right.withColumn("mine", F.lit(False)))
+
+    def search(t: pa.Table) -> pa.Table:
+        rows: dict[tuple[int, bool], tuple[bytes, int]] = dict(zip(zip(t["h"].to_pylist(), t["mine"].to_pylist()), zip(t["s"].to_pylist(), t["c"].to_pylist())))  # repeated rows once
+        keys = sorted(rows)
+        sets = [np.frombuffer(rows[x][0], np.uint64) for x in keys]
+        mine = [x for x, (_, m) in enumerate(keys) if m]
+        other = mine if one_sided else [x for x, (_, m) in enumerate(keys) if not m]
+        found = link(mine, other, sets, percent, np.array([rows[x][1] for x in keys])) if mine and other else []
+        release()
+        return pa.table({"a": pa.array([keys[x][0] for x, _ in found], pa.int64()), "b": pa.array([keys[y][0] for _, y in found], pa.int64())})
+
+    return side.groupBy("family", "i", "j").applyInArrow(search, "a long, b long")
+
+
 def _links(docs: DataFrame, members: DataFrame, k: int, percent: int) -> DataFrame:
-    """Links ``a, b`` between set hashes. ``members(key, h, family, blocks)``: one row of ``docs`` for each set of a family."""
+    """Links ``a, b`` between set hashes. ``members(key, h, family, blocks)``: one row of ``docs`` for each set of a family.
+
+    First every block of a family is searched by itself and against the family's first block, which ties copies of one text
+    with work in proportion to their number. What the largest component of a family then lacks is compared with all of it.
+    """
     n = members.count()
     side = F.broadcast(members) if n <= BROADCAST_ROWS else members
     texts = docs.select("key", "raw").join(side, "key").select("raw", "h", "family", "blocks")
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            sets = [shingles(t, k) for t in b.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array([s.tobytes() for s in sets], pa.binary()), *b.columns[1:]], ["s", "h", "family", "blocks"])
+        for whole in batches:
+            for b in slices(whole, 0, 1 << 20):
+                sets = [shingles(t, k).tobytes() for t in b.column(0).to_pylist()]
+                yield pa.RecordBatch.from_arrays([pa.array(sets, pa.binary()), *b.columns[1:]], ["s", "h", "family", "blocks"])
+            release()
 
     block = F.pmod(F.xxhash64("h"), F.col("blocks"))
-    placed = texts.mapInArrow(place, "s binary, h long, family long, blocks long").withColumn("mine", block)
-    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
-    dealt = placed.select("s", "h", "family", "mine", other.alias("other")).select("s", "h", "family", "mine", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"))
-
-    def search(key: tuple, t: pa.Table) -> pa.Table:
-        i, j = key[1].as_py(), key[2].as_py()
-        rows = dict(zip(t["h"].to_pylist(), zip(t["s"].to_pylist(), t["mine"].to_pylist())))  # repeated rows once
-        hs = sorted(rows)
-        sets = [np.frombuffer(rows[h][0], np.uint64) for h in hs]
-        left = [x for x, h in enumerate(hs) if rows[h][1] == i]
-        right = left if i == j else [x for x, h in enumerate(hs) if rows[h][1] == j]
-        found = link(left, right, sets, percent) if left and right else []
-        return pa.table({"a": pa.array([hs[x] for x, _ in found], pa.int64()), "b": pa.array([hs[y] for _, y in found], pa.int64())})
-
-    return dealt.groupBy("family", "i", "j").applyInArrow(search, "a long, b long")
+    placed = spill(texts.mapInArrow(place, "s binary, h long, family long, blocks long").withColumn("block", block).dropDuplicates(["h"]), "family-sets")
+    cols = ["s", "h", "family"]
+    own = placed.select(*cols, F.col("h").alias("c"), F.col("block").alias("i"), F.col("block").alias("j"))
+    within = spill(_search(own, None, percent), "links")
+    more = placed.where("blocks > 1")
+    if more.limit(1).count() == 0:
+        return within
+    # the first block against each other one
+    known = components(within)
+    labelled = spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
+    others = F.explode(F.sequence(F.lit(1).cast("long"), F.col("blocks") - 1))
+    hub = labelled.where("block = 0").withColumn("i", others).select(*cols, "c", "i", F.lit(0).cast("long").alias("j"))
+    rim = labelled.where("block > 0").select(*cols, "c", F.col("block").alias("i"), F.lit(0).cast("long").alias("j"))
+    within = within.unionByName(spill(_search(rim, hub, percent), "links"))
+    # what is not in the largest component of its family, against all of the family
+    known = components(within)
+    labelled = spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
+    size = labelled.groupBy("family", "c").agg(F.count("*").alias("m"))
+    largest = size.groupBy("family").agg(F.max(F.struct("m", "c"))["c"].alias("top"))
+    rest = spill(labelled.join(largest, "family").where("c <> top").drop("top"), "rest")
+    if rest.limit(1).count() == 0:
+        return within
+    shares = spill(rest.groupBy("family").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("shares")), "shares")
+    rows = rest.join(shares, "family").withColumn("i", F.pmod(F.xxhash64("h"), F.col("shares")))
+    rows = rows.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))).select(*cols, "c", "i", "j")
+    every = labelled.join(shares, "family").withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1))).select(*cols, "c", "i", F.col("block").alias("j"))
+    return within.unionByName(_search(rows, every, percent))
 
 
 def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -387,14 +569,14 @@ def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col:
     ``component`` is a label that rows without ids have too; it is null for texts without shingles.
     """
     docs = df.select(row_key(id_col, text_col).alias("key"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("raw"))
-    sets = spill(_sets(docs, k), "sets")
-    some = sets.where("n > 0")
-    classes = spill(some.groupBy("h").agg(F.min("doc_id").alias("first"), F.min("key").alias("key")), "classes")
-    families = components(_ties(docs, k, percent))
-    size = families.groupBy("comp").agg(F.count("*").alias("m"))
-    # beyond 64 blocks the blocks grow with the square root of the family, and so do the copies of its rows
-    blocks = F.when(F.col("m") <= 64 * BLOCK, F.ceil(F.col("m") / BLOCK)).otherwise(F.ceil(8 * F.sqrt(F.col("m") / BLOCK))).cast("long")
-    members = families.join(size, "comp").join(classes, families.node == classes.h).select("key", "h", F.col("comp").alias("family"), blocks.alias("blocks"))
+    found = spill(_sets_and_cells(docs, k, percent), "sets")
+    sets = found.where("cell is null").select("key", "doc_id", "n", "h")
+    classes = spill(sets.where("n > 0").groupBy("h").agg(F.min("doc_id").alias("first"), F.min("key").alias("key"), F.min("n").alias("n")), "classes")
+    families = components(_ties(found, docs, k, percent)).join(classes, F.col("node") == classes.h).select("key", "h", "n", F.col("comp").alias("family"))
+    families = spill(families, "families")
+    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") * 8 / BLOCK_BYTES)).cast("long")
+    size = families.groupBy("family").agg(blocks.alias("blocks"))
+    members = families.join(size, "family").select("key", "h", "family", "blocks")
     links = components(_links(docs, spill(members, "members"), k, percent))
     # name components by the smallest id in them
     named = classes.join(links, classes.h == links.node, "left").select("h", "first", F.coalesce("comp", "h").alias("c"))

@@ -69,3 +69,61 @@ def license_base(text, phrases):
         places += [(i, label) for i in range(len(w) - len(q) + 1) if w[i : i + len(q)] == q]
     starts = [i for i, _ in places]
     return (len(w), len(places), min(starts, default=None), max(starts, default=None), ",".join(sorted({x for _, x in places})))
+
+
+def units(text):
+    """(start, end, words, unit) in characters: pieces end after sentence marks and blanks or line ends; six words make a unit."""
+    out, start, at, held = [], 0, 0, []
+    text = text or ""
+    ends = [i for i in range(1, len(text) + 1) if text[i - 1] == "\n" or (text[i - 1] in " \t\r\f\v" and re.search(r"[.!?][ \t\r\f\v\n]+$", text[:i]))]
+    # of a run of blanks after a mark, the last one ends the piece
+    ends = [e for e in ends if not (e < len(text) and text[e] in " \t\r\f\v\n" and re.search(r"[.!?][ \t\r\f\v\n]+$", text[:e]))]
+    for end in [*ends, len(text)]:
+        held += WORD.findall(lower(text[at:end]))
+        at = end
+        if len(held) >= 6 or (held and end == len(text)):
+            out.append((start, end, len(held), " ".join(held)))
+            start, held = end, []
+    return out
+
+
+def runs(repeats, least):
+    """Spans of neighbouring repeats with enough words, and how many units they are."""
+    out, n, i = [], 0, 0
+    while i < len(repeats):
+        j = i
+        while j + 1 < len(repeats) and repeats[j + 1][0] == repeats[j][1]:
+            j += 1
+        if sum(r[2] for r in repeats[i : j + 1]) >= least:
+            out.append((repeats[i][0], repeats[j][1]))
+            n += j + 1 - i
+        i = j + 1
+    return out, n
+
+
+def instance(markup, rnd, keep):
+    """A text of the template, with its optional regions or without."""
+
+    def words(m):
+        least, most = map(int, m.groups())
+        return " ".join(rnd.choice(("Some", "Owner", "2024")) for _ in range(rnd.randint(max(least, keep), most)))
+
+    text = re.sub(r"\[\[(.*?)\]\]", lambda m: rnd.choice(m.group(1).split("|")) if keep else "", markup)
+    return " ".join(re.sub(r"<<\w+:(\d+)\.\.(\d+)>>", words, text).split())
+
+
+def has_template(markup, words):
+    """By a regular expression over the words."""
+
+    def plain(x):
+        out = []
+        for w in x.split():
+            if m := re.fullmatch(r"<<\w+:(\d+)\.\.(\d+)>>", w):
+                out.append(f"(?:[^ ]+ ){{{m.group(1)},{m.group(2)}}}")
+            else:
+                out.append(re.escape(w) + " ")
+        return "".join(out)
+
+    parts = re.split(r"\[\[(.*?)\]\]", markup)
+    pattern = "".join(plain(p) if i % 2 == 0 else "(?:" + "|".join(plain(x) for x in p.split("|")) + ")?" for i, p in enumerate(parts))
+    return re.search("(?:^| )" + pattern, " " + " ".join(words) + " ") is not None

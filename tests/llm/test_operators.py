@@ -72,6 +72,7 @@ def test_join_finds_every_link_of_random_sets():
 
 def test_large_family_in_blocks(spark, monkeypatch):
     monkeypatch.setattr(ngram_join, "BLOCK", 8)
+    monkeypatch.setattr(ngram_join, "CELL", 4)
     rnd = random.Random(9)
     base = [f"w{i}" for i in range(80)]
     rows = []
@@ -169,40 +170,33 @@ def test_mix_keeps_its_promises(docs, empty):
 
 
 def test_line_dedup_equals_brute_force(docs, empty):
-    rows = sorted(((r.doc_id if r.doc_id is not None else line_dedup._LAST, r.text) for r in docs.collect()), key=lambda t: t[0])
+    last = line_dedup._LAST
+    rows = sorted(((r.doc_id if r.doc_id is not None else last, r.text) for r in docs.collect()), key=lambda t: t[0])
     seen, want = {}, {}
     for d, t in rows:
-        spans = []
-        for s, e, u in line_dedup.units(t.encode() if t else b""):
-            first = seen.setdefault(u, (d, t, s))
-            if first != (d, t, s):
-                spans.append((s, e))
-        want[d, t] = spans
-    # within a text, units of a line and its sentences are ranked by offset: the plain pass above meets them in another order only between equal units, which have different offsets
-    for r in line_dedup.dedup_units(docs).collect():
-        spans = want[r.doc_id if r.doc_id is not None else line_dedup._LAST, docs_text(docs, r)]
-        assert r.n_removed == len(spans)
-        text = docs_text(docs, r)
-        assert r.text == (line_dedup.cut(text.encode(), spans)[0].decode() if text is not None else None)
-        if spans:
-            kept, at = "", 0
-            for x in r.removed_spans:
-                kept, at = kept + text[at : x.start], x.end
-            assert kept + text[at:] == r.text
+        repeats = [u[:3] for u in brute.units(t) if seen.setdefault(u[3], (d, t, u[0])) != (d, t, u[0])]
+        want[d, t] = brute.runs(repeats, 20)
+    for r in line_dedup.dedup_units(docs.withColumn("spans", F.lit(1)).withColumn("was", F.col("text"))).collect():
+        spans, n = want[r.doc_id if r.doc_id is not None else last, r.was]
+        assert r.n_removed == n and [(x.start, x.end) for x in r.removed_spans] == spans
+        if r.was is None:
+            assert r.text is None
+            continue
+        kept, at = "", 0
+        for s, e in spans:
+            kept, at = kept + r.was[at:s], e
+        assert r.text == kept + r.was[at:]
+    assert sum(n for _, n in want.values()) > 0
     assert line_dedup.dedup_units(empty).count() == 0
 
 
-def docs_text(docs, r):
-    if r.doc_id is not None:
-        return ([*texts()])[r.doc_id]
-    return r.text if r.n_removed == 0 else "one two three four"
-
-
 def test_passage_pasted_into_lines_goes(spark):
-    passage = "A first sentence of quite a few words stands here. A second sentence of as many words follows it. And a third one of eight words ends."
+    passage = "A first sentence of quite a few words stands here in the text. A second sentence of as many words follows it there. And a third one of rather more than eight words ends the passage."
     rows = [(0, f"Start of one. {passage} End of one."), (1, f"Another start. {passage} Another end."), (2, "A clean text with words of its own. Nothing is repeated in it at all.")]
+    rows += [(3, "A line of eight words in many clean texts.\nThe rest is new here."), (4, "A line of eight words in many clean texts.\nThe rest differs there.")]
     out = {r.doc_id: r.text for r in line_dedup.dedup_units(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert out[0] == rows[0][1] and out[2] == rows[2][1] and "sentence" not in out[1]
+    assert out[0] == rows[0][1] and "sentence" not in out[1].split("here in the text. ")[-1] and len(out[1]) < 130
+    assert all(out[i] == rows[i][1] for i in (2, 3, 4))
 
 
 def test_licenses(docs, empty):
@@ -212,6 +206,27 @@ def test_licenses(docs, empty):
     assert licenses.license_scan(empty).count() == 0
 
 
+def test_labels_of_templates_equal_brute_force(docs):
+    rnd = random.Random(8)
+    texts = []
+    for label, markup in licenses.TEMPLATES:
+        for keep in (0, 1):
+            texts.append("Some words first; " + brute.instance(markup, rnd, keep) + ". And some after")
+        texts.append(brute.instance(markup, rnd, 1).replace(" the ", " der ", 1).replace("license", "licence", 1))
+    for t in texts:
+        words = licenses.words_of(t.encode())
+        joined = b" " + b" ".join(words) + b" "
+        for label, markup in licenses.TEMPLATES:
+            got = bool(licenses.Template(label, markup).find(words, joined))
+            assert got == brute.has_template(markup, [w.decode() for w in words]), (label, t)
+
+
+def test_places_in_a_long_text():
+    text = b"x under the mit license y " * 20_000
+    n, base, _ = licenses.scan(text, [], {b"under the mit license": "mit"})
+    assert n == 120_000 and [b[0] for b in base] == [6 * i + 1 for i in range(20_000)]
+
+
 def test_template_regions():
     t = licenses.Template("x", "the <<who:1..2>> may [[freely|at will]] use this")
     find = lambda s: t.find(w := licenses.words_of(s.encode()), b" " + b" ".join(w) + b" ")
@@ -276,6 +291,63 @@ def test_top_k_equals_brute_force(spark, shard_rows):
     assert got == sorted(want)
 
 
+def test_top_k_of_huge_components(spark):
+    rows = [(0, [1e30, 1.0]), (1, [1e30, 2.0]), (2, [-1e30, 1.0]), (3, [1.0, 1.0])]
+    vectors = common.spill(topk.quantised(spark.createDataFrame(rows, "vec_id long, embedding array<double>")), "v")
+    queries = vectors.where("vec_id = 0").select(F.col("vec_id").alias("query_id"), "v")
+    got = [(r.vec_id, r.score) for r in topk.top_k(vectors, queries, 5).orderBy("rank").collect()]
+    assert got == [(1, 2**63 - 1), (3, 2**63 - 1), (2, -(2**63 - 1))]
+
+
+def test_shards_survive_other_cuts_of_the_files(spark, docs):
+    """The same rows get the same places whatever the scans' partitions are."""
+    slim = docs.select("doc_id", F.length("text").alias("size"), F.lit(1).alias("rank")).repartition(3, "doc_id")
+    found = []
+    for most in ("128m", "300"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", most)
+        found.append(sorted(map(tuple, shard.shuffle_into_shards(slim, 4, rows_per_block=3).collect()), key=str))
+    spark.conf.unset("spark.sql.files.maxPartitionBytes")
+    assert found[0] == found[1]
+
+
+def test_archives_are_read_by_several_tasks(spark, tmp_path):
+    pages = spark.createDataFrame([(i, "u", f"text {i}") for i in range(64)], "page_id long, url string, html string").repartition(16)
+    index = common.spill(warc.write_archives(warc.record_rows(pages).repartition(8, "page_id").sortWithinPartitions("page_id", "chunk_no"), tmp_path.as_uri()), "index")
+    read = warc.read_archives(index.select("path").distinct(), tasks=8)
+    assert read.groupBy(F.spark_partition_id()).count().count() > 1 and read.count() == 64
+
+
+def test_windows_of_a_long_text(spark):
+    t = " ".join(f"w{i}" for i in range(30_000)) + " w5 w6 w7 end"
+    got = quality_rules.text_counts(spark.createDataFrame([(1, t)], "doc_id long, text string")).first()
+    assert tuple(got[c] for c in quality_rules.COUNTS) == brute.counts(t) and got.n_repeat_words == 6
+
+
+@pytest.mark.parametrize("n", [40, 300])
+def test_forest_connects_what_the_points_allow(n):
+    rng = np.random.default_rng(n)
+    base = rng.integers(0, 9, (6, 32))
+    points = np.clip(base[rng.integers(0, 6, n)] + rng.integers(-1, 2, (n, 32)), 0, None)
+    sizes = points.sum(1)
+    tree = ngram_join.RTree(points, sizes)
+    comp, pairs = tree.forest(80)
+    i, j, _ = tree.candidates(points, sizes, 80)
+    root = list(range(n))
+    for x, y in zip(i.tolist(), j.tolist()):
+        while root[x] != x:
+            x = root[x]
+        while root[y] != y:
+            y = root[y]
+        root[max(x, y)] = min(x, y)
+    want = [x for x in range(n)]
+    for x in range(n):
+        y = x
+        while root[y] != y:
+            y = root[y]
+        want[x] = y
+    assert len(pairs) == n - len(set(want)) and len({*zip(comp.tolist(), want)}) == len(set(want)) == len(set(comp.tolist()))
+
+
 def test_queries_on_empty_tables(spark, tmp_path):
     for name, schema in (("documents", "doc_id long, text string, lang string, source string, n_chars long"), ("labels", "doc_id long, quality int, toxic int"), ("pages", "page_id long, url string, html string"), ("embeddings", "vec_id long, embedding array<float>, label int")):
         spark.createDataFrame([], schema).write.parquet(str(tmp_path / f"{name}.parquet"))
