@@ -273,16 +273,7 @@ def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
                             edges.append((int(h[x]), int(h[y])))
                         continue
                 points, sizes = vectors[lo:hi], n[lo:hi]
-                if large[lo] and len({ties.find(x) for x in h[lo:hi].tolist()}) == 1:
-                    comp, pairs = np.zeros(hi - lo, np.int64), []
-                else:
-                    # copies of one text: the first point allows a link with every other
-                    near = (100 + percent) * np.minimum(points[0], points).sum(1, dtype=np.int64) >= percent * (sizes[0] + sizes)
-                    near &= 100 * np.minimum(sizes[0], sizes) >= percent * np.maximum(sizes[0], sizes)
-                    if near.all():
-                        comp, pairs = np.zeros(hi - lo, np.int64), [(0, x) for x in range(1, hi - lo)]
-                    else:
-                        comp, pairs = RTree(points.astype(np.int64), sizes).forest(percent)
+                comp, pairs = forest(points, sizes, percent, np.array([ties.find(x) for x in h[lo:hi].tolist()]))
                 for x, y in pairs:
                     a, b = int(h[lo + x]), int(h[lo + y])
                     if ties.tie(a, b):
@@ -353,6 +344,7 @@ class RTree:
     def __init__(self, points: np.ndarray, sizes: np.ndarray, leaf: int = LEAF):
         self.points, self.sizes = points, sizes
         self.nodes: list[tuple[np.ndarray, int, int, np.ndarray | None, tuple[int, int] | None]] = []
+        self.below: list[np.ndarray] = []  # all points under a node
         if len(points):
             self._add(np.arange(len(points)), leaf)
 
@@ -360,6 +352,7 @@ class RTree:
         at = len(self.nodes)
         p, n = self.points[own], self.sizes[own]
         self.nodes.append((p.max(0), int(n.min()), int(n.max()), own, None))
+        self.below.append(own)
         spread = p.max(0) - p.min(0)
         if len(own) > leaf and spread.max() > 0:
             split = np.argpartition(p[:, int(spread.argmax())], len(own) // 2)
@@ -398,40 +391,72 @@ class RTree:
             return np.empty(0, int), np.empty(0, int), np.empty(0, int)
         return np.concatenate(a), np.concatenate(b), np.concatenate(bound)
 
-    def forest(self, percent: int, step: int = 64) -> tuple[np.ndarray, list[tuple[int, int]]]:
-        """A component label of every point and the pairs that tie them; a point that is tied is searched for no more."""
-        n = len(self.points)
-        left, comp, out = np.ones(n, bool), np.arange(n), []
-        for x in range(n):
-            if not left[x]:
+    def reach(self, who: np.ndarray, left: np.ndarray, percent: int) -> Iterator[tuple[int, int]]:
+        """(x, y) for each point ``y`` still ``left`` that a point ``x`` of ``who`` may link with; nodes with none left are passed over."""
+        stack = [(0, who)]
+        while stack:
+            node, who = stack.pop()
+            if not left[self.below[node]].any():
                 continue
-            left[x] = False
-            todo = [x]
-            while todo and left.any():
-                ask, todo = np.array(todo[:step]), todo[step:]
-                stack = [(0, ask)]
-                while stack:
-                    node, who = stack.pop()
-                    top, least, most, own, kids = self.nodes[node]
-                    size = self.sizes[who]
-                    who = who[(100 * most >= percent * size) & (100 * size >= percent * least)]
-                    if len(who):
-                        size = self.sizes[who]
-                        smallest = np.maximum(least, -(-percent * size // 100))
-                        who = who[(100 + percent) * np.minimum(self.points[who], top).sum(1, dtype=np.int64) >= percent * (size + smallest)]
-                    if not len(who):
-                        continue
-                    if kids is not None:
-                        stack += [(c, who) for c in kids]
-                        continue
-                    for y in own[left[own]].tolist():
-                        fits = (100 + percent) * np.minimum(self.points[who], self.points[y]).sum(1, dtype=np.int64) >= percent * (self.sizes[who] + self.sizes[y])
-                        fits &= 100 * np.minimum(self.sizes[who], self.sizes[y]) >= percent * np.maximum(self.sizes[who], self.sizes[y])
-                        if fits.any():
-                            out.append((int(who[int(fits.argmax())]), y))
-                            comp[y], left[y] = x, False
-                            todo.append(y)
-        return comp, out
+            top, least, most, own, kids = self.nodes[node]
+            size = self.sizes[who]
+            who = who[(100 * most >= percent * size) & (100 * size >= percent * least)]
+            if len(who):
+                size = self.sizes[who]
+                smallest = np.maximum(least, -(-percent * size // 100))
+                who = who[(100 + percent) * np.minimum(self.points[who], top).sum(1, dtype=np.int64) >= percent * (size + smallest)]
+            if not len(who):
+                continue
+            if kids is not None:
+                stack += [(c, who) for c in kids]
+                continue
+            some = own[left[own]]
+            yield from _allowed(self.points, self.sizes, who, some, percent)
+
+
+def _allowed(points: np.ndarray, sizes: np.ndarray, who: np.ndarray, some: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """For each point of ``some`` that the counts allow to link with one of ``who``, the first such pair."""
+    both = np.minimum(points[who][:, None, :], points[some][None, :, :]).sum(2, dtype=np.int64)
+    n, m = sizes[who][:, None], sizes[some][None, :]
+    fits = ((100 + percent) * both >= percent * (n + m)) & (100 * np.minimum(n, m) >= percent * np.maximum(n, m))
+    hit = np.flatnonzero(fits.any(0))
+    return list(zip(who[fits[:, hit].argmax(0)].tolist(), some[hit].tolist()))
+
+
+def forest(points: np.ndarray, sizes: np.ndarray, percent: int, tied: np.ndarray | None = None, step: int = 64) -> tuple[np.ndarray, list[tuple[int, int]]]:
+    """A component label of every point, and pairs that the counts allow and that tie the components together.
+
+    Points of one label in ``tied`` are together from the start. A point that is tied is searched for no more, so copies of
+    one text cost a few passes over them; the tree is built when more than a few points are left to search.
+    """
+    n = len(points)
+    tied = np.arange(n) if tied is None else tied
+    left, comp, out, tree = np.ones(n, bool), np.arange(n), [], None
+    for x in range(n):
+        if not left[x]:
+            continue
+        todo = [x]
+        first = np.flatnonzero(tied == tied[x])
+        left[first], comp[first] = False, x
+        todo += [y for y in first.tolist() if y != x]
+        ask, todo = todo[:1], todo[1:]
+        while ask:
+            some = np.flatnonzero(left)
+            if not len(some):
+                break
+            if len(ask) * len(some) <= 8192:
+                found = _allowed(points, sizes, np.array(ask), some, percent)
+            else:
+                tree = tree or RTree(points, sizes)
+                found = tree.reach(np.array(ask), left, percent)
+            for a, y in found:
+                if left[y]:
+                    out.append((a, y))
+                    more = np.flatnonzero(left & (tied == tied[y]))
+                    left[more], comp[more] = False, x
+                    todo += more.tolist()
+            ask, todo = todo[:step], todo[step:]
+    return comp, out
 
 
 def count_vectors(sets: list[np.ndarray], groups: int = GROUPS) -> np.ndarray:

@@ -330,7 +330,9 @@ def test_forest_connects_what_the_points_allow(n):
     points = np.clip(base[rng.integers(0, 6, n)] + rng.integers(-1, 2, (n, 32)), 0, None)
     sizes = points.sum(1)
     tree = ngram_join.RTree(points, sizes)
-    comp, pairs = tree.forest(80)
+    comp, pairs = ngram_join.forest(points, sizes, 80)
+    some = ngram_join.forest(points, sizes, 80, comp)
+    assert not some[1] and len(set(some[0].tolist())) == len(set(comp.tolist()))
     i, j, _ = tree.candidates(points, sizes, 80)
     root = list(range(n))
     for x, y in zip(i.tolist(), j.tolist()):
