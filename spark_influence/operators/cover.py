@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+#: Members that the resident tier holds unless told otherwise, 8 bytes each.
+RESIDENT_MEMBERS = 1_000_000
 SEEDS = "rank int, node long, gain long, covered long"
 
 
@@ -132,41 +134,52 @@ def greedy(rr: DataFrame, k: int, update: str = "adaptive", nodes: DataFrame | N
     and ``adaptive`` takes the smaller of the two; ``lazy`` recounts only nodes whose last count could still be the
     largest. When all sets are covered early, ``pad`` goes on with the smallest unused nodes of ``nodes`` and ``stop`` ends.
     """
-    spark = rr.sparkSession
     if update == "lazy":
         return _lazy(rr, k, nodes, on_exhausted, log)
-    alive = to_list(rr).persist(StorageLevel.MEMORY_AND_DISK)
-    hist = histogram(rr).persist(StorageLevel.MEMORY_AND_DISK)
-    total = rr.count()
-    held, picks = [alive, hist], []
+    return _rounds([(to_list(rr), StorageLevel.MEMORY_AND_DISK)], k, update, nodes, on_exhausted, log)
+
+
+def _counted(tiers: list[DataFrame]) -> DataFrame:
+    """``node, cnt, mem``: sets that hold the node and all their members; each tier counts for itself and the counts are added."""
+    out = None
+    for t in tiers:
+        own = t.select(F.explode("members").alias("node"), F.size("members").cast("long").alias("size")).groupBy("node").agg(F.count("*").alias("cnt"), F.sum("size").alias("mem"))
+        out = own if out is None else out.unionByName(own)
+    return out if len(tiers) == 1 else out.groupBy("node").agg(F.sum("cnt").alias("cnt"), F.sum("mem").alias("mem"))
+
+
+def _rounds(tiers: list[tuple[DataFrame, StorageLevel]], k: int, update: str, nodes: DataFrame | None, on_exhausted: str, log: list[dict] | None) -> DataFrame:
+    """Picks one a job: the histogram carries how many members the sets of a node have, which decides the next update."""
+    spark = tiers[0][0].sparkSession
+    levels = [level for _, level in tiers]
+    alive = [t.persist(level) for t, level in tiers]
+    hist = _counted(alive).persist(StorageLevel.MEMORY_AND_DISK)
+    total = int(hist.agg(F.sum("cnt").alias("s")).first().s or 0)
+    held, picks = [[*alive, hist]], []
     for r in range(k):
-        top = hist.where("cnt > 0").agg(F.max(F.struct("cnt", (-F.col("node")).alias("neg"))).alias("t")).first().t
+        top = hist.where("cnt > 0").agg(F.max(F.struct("cnt", (-F.col("node")).alias("neg"), "mem")).alias("t")).first().t
         if top is None:
             break
-        node, gain = -top.neg, top.cnt
-        picks.append((node, gain))
+        picks.append((-top.neg, top.cnt))
         if r == k - 1:
             break
-        has = F.array_contains("members", F.lit(node).cast("long"))
-        gone, rest = alive.where(has), alive.where(~has)
-        minus = int(gone.agg(F.coalesce(F.sum(F.size("members")), F.lit(0)).alias("m")).first().m)
-        plus = total - minus
+        has = F.array_contains("members", F.lit(-top.neg).cast("long"))
+        minus, plus = int(top.mem), total - int(top.mem)
         branch = update if update != "adaptive" else ("rebuild" if plus < minus else "decrement")
         if log is not None:
             log.append({"round": r + 1, "rebuild": plus, "decrement": minus, "branch": branch})
-        rest = rest.persist(StorageLevel.MEMORY_AND_DISK)
+        gone, alive = [t.where(has) for t in alive], [t.where(~has).persist(level) for t, level in zip(alive, levels)]
         if branch == "rebuild":
-            new = histogram(to_coo(rest))
+            new = _counted(alive)
         else:
-            less = histogram(to_coo(gone)).withColumnRenamed("cnt", "less")
-            new = hist.join(less, "node", "left").select("node", (F.col("cnt") - F.coalesce("less", F.lit(0))).alias("cnt"))
-        hist, alive, total = new.persist(StorageLevel.MEMORY_AND_DISK), rest, plus
-        hist.count()
-        held += [hist, alive]
-        for d in held[:-4]:
-            d.unpersist()
-        held = held[-4:]
-    for d in held:
+            less = _counted(gone).select("node", F.col("cnt").alias("c2"), F.col("mem").alias("m2"))
+            new = hist.join(less, "node", "left").select("node", (F.col("cnt") - F.coalesce("c2", F.lit(0))).alias("cnt"), (F.col("mem") - F.coalesce("m2", F.lit(0))).alias("mem"))
+        hist, total = new.persist(StorageLevel.MEMORY_AND_DISK), plus
+        held.append([*alive, hist])
+        if len(held) > 3:  # what the last rounds still read from stays
+            for d in held.pop(0):
+                d.unpersist()
+    for d in (d for own in held for d in own):
         d.unpersist()
     return _finish(spark, picks, k, nodes, on_exhausted)
 
@@ -206,63 +219,65 @@ def _lazy(rr: DataFrame, k: int, nodes: DataFrame | None, on_exhausted: str, log
     return _finish(spark, picks, k, nodes, on_exhausted)
 
 
-def greedy_batched(rr: DataFrame, k: int, width: int = 48, nodes: DataFrame | None = None, on_exhausted: str = "pad", log: list[dict] | None = None) -> DataFrame:
+def greedy_batched(rr: DataFrame, k: int, width: int = 48, nodes: DataFrame | None = None, on_exhausted: str = "pad", log: list[dict] | None = None, most_masks: int = 100_000) -> DataFrame:
     """The same picks in few passes over the sets.
 
     A pass takes the ``width`` nodes of the largest exact counts, reduces every set to a bit mask over them and
     groups equal masks; the driver picks from the masks while its best count beats every node outside, whose counts can
-    only have fallen. Ties are settled as elsewhere.
+    only have fallen. Ties are settled as elsewhere. Where more than ``most_masks`` masks differ, the pass is repeated with half as
+    many nodes, so what reaches the driver is bounded.
     """
     spark = rr.sparkSession
     rr = rr.persist(StorageLevel.MEMORY_AND_DISK)
-    alive, picks, passes = rr, [], 0
+    alive, picks, passes, held = rr, [], 0, [rr]
     while len(picks) < k:
         passes += 1
         top = histogram(alive).orderBy(F.desc("cnt"), "node").limit(width + 1).collect()
         if not top:
             break
-        cand, outside = [x.node for x in top[:width]], (top[width] if len(top) > width else None)
-        bit = spark.createDataFrame([(n, 1 << i) for i, n in enumerate(cand)], "node long, bit long")
-        masks = alive.join(F.broadcast(bit), "node").groupBy("sid").agg(F.bit_or("bit").alias("mask")).groupBy("mask").agg(F.count("*").alias("c")).collect()
-        left = [(x["mask"], x["c"]) for x in masks]
+        many = width
+        while True:  # fewer candidates have fewer masks; one has a single mask
+            cand, outside = [x.node for x in top[:many]], (top[many] if len(top) > many else None)
+            bit = spark.createDataFrame([(n, 1 << i) for i, n in enumerate(cand)], "node long, bit long")
+            masks = alive.join(F.broadcast(bit), "node").groupBy("sid").agg(F.bit_or("bit").alias("mask")).groupBy("mask").agg(F.count("*").alias("c")).limit(most_masks + 1).collect()
+            if len(masks) <= most_masks or many == 1:
+                break
+            many = max(1, many // 2)
+        mask, left = np.array([x["mask"] for x in masks], np.int64), np.array([x["c"] for x in masks], np.int64)
         new = []
         while len(picks) < k:
-            count = [sum(c for m, c in left if m >> i & 1) for i in range(len(cand))]
+            count = [int(left[mask >> i & 1 == 1].sum()) for i in range(len(cand))]
             i = min(range(len(cand)), key=lambda j: (-count[j], cand[j]))
             if count[i] == 0 or (outside is not None and (-count[i], cand[i]) > (-outside.cnt, outside.node)):
                 break
             picks.append((cand[i], count[i]))
             new.append(cand[i])
-            left = [(m, c) for m, c in left if not m >> i & 1]
+            keep = mask >> i & 1 == 0
+            mask, left = mask[keep], left[keep]
         if not new:
             break
-        hit = rr.where(F.col("node").isin(new)).select("sid").distinct()
+        hit = alive.where(F.col("node").isin(new)).select("sid").distinct()
         alive = alive.join(hit, "sid", "left_anti").persist(StorageLevel.MEMORY_AND_DISK)
+        held.append(alive)
+        if len(held) > 3:
+            held.pop(1).unpersist()
+    for d in held[1:]:
+        d.unpersist()
     if log is not None:
         log.append({"passes": passes})
     return _finish(spark, picks, k, nodes, on_exhausted)
 
 
-def greedy_tiers(rr: DataFrame, k: int, resident_members: int, nodes: DataFrame | None = None, on_exhausted: str = "pad") -> DataFrame:
+def greedy_tiers(rr: DataFrame, k: int, resident_members: int, nodes: DataFrame | None = None, on_exhausted: str = "pad", update: str = "adaptive", log: list[dict] | None = None) -> DataFrame:
     """Sets in order of sid stay in memory until ``resident_members`` are reached, the others on disk; each tier counts
     for itself and the counts are added. The capacity decides where sets are, not what is picked."""
-    spark = rr.sparkSession
     sets = to_list(rr)
     bucket = (F.col("sid") / 1024).cast("long")
     size = sets.groupBy(bucket.alias("b")).agg(F.sum(F.size("members")).alias("m"))
     upto = size.select("b", F.sum("m").over(Window.orderBy("b").rowsBetween(Window.unboundedPreceding, 0)).alias("upto"))  # a row per 1,024 sets
     last = upto.where(F.col("upto") <= resident_members).agg(F.max("b").alias("b")).first().b
     inside = bucket <= (last if last is not None else -1)
-    tiers = [sets.where(inside).persist(StorageLevel.MEMORY_ONLY), sets.where(~inside).persist(StorageLevel.DISK_ONLY)]
-    picks: list[tuple[int, int]] = []
-    for _ in range(k):
-        counts = [histogram(to_coo(t)) for t in tiers]
-        top = counts[0].unionByName(counts[1]).groupBy("node").agg(F.sum("cnt").alias("cnt")).agg(F.max(F.struct("cnt", (-F.col("node")).alias("neg"))).alias("t")).first().t
-        if top is None:
-            break
-        picks.append((-top.neg, top.cnt))
-        tiers = [t.where(~F.array_contains("members", F.lit(-top.neg).cast("long"))) for t in tiers]
-    return _finish(spark, picks, k, nodes, on_exhausted)
+    return _rounds([(sets.where(inside), StorageLevel.MEMORY_ONLY), (sets.where(~inside), StorageLevel.DISK_ONLY)], k, update, nodes, on_exhausted, log)
 
 
 def coverage(rr: DataFrame, seeds: DataFrame, n: int, theta: int) -> DataFrame:
@@ -272,10 +287,11 @@ def coverage(rr: DataFrame, seeds: DataFrame, n: int, theta: int) -> DataFrame:
     return hit.select("covered", F.round(f, 6).alias("fraction"), F.round(f * n, 6).alias("influence"))
 
 
-def select(rr: DataFrame, k: int, nodes: DataFrame | None = None, on_exhausted: str = "pad", engine: str = "batched", log: list[dict] | None = None) -> DataFrame:
-    """Switch of the selection engines: ``batched`` masks, plain ``sql`` rounds (adaptive), or ``tiers``."""
+def select(rr: DataFrame, k: int, nodes: DataFrame | None = None, on_exhausted: str = "pad", engine: str = "batched", log: list[dict] | None = None, resident_members: int = RESIDENT_MEMBERS) -> DataFrame:
+    """Switch of the selection engines: ``batched`` masks, plain ``sql`` rounds (adaptive), or ``tiers``, of which the first
+    holds ``resident_members``."""
     if engine == "batched":
         return greedy_batched(rr, k, nodes=nodes, on_exhausted=on_exhausted, log=log)
     if engine == "tiers":
-        return greedy_tiers(rr, k, 1_000_000, nodes, on_exhausted)
+        return greedy_tiers(rr, k, resident_members, nodes, on_exhausted, log=log)
     return greedy(rr, k, "adaptive", nodes, on_exhausted, log)

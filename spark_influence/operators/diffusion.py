@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import coins
 from ..plans.loops import frontier
 from ..sources.storage import materialise
+from . import kernels, reverse
 
 
 def _start(seeds: DataFrame, sims: int, tag: int, seed: int) -> DataFrame:
@@ -16,8 +21,54 @@ def _start(seeds: DataFrame, sims: int, tag: int, seed: int) -> DataFrame:
     return s.crossJoin(F.broadcast(seeds.select("node").distinct())).select("sim", "node", "skey", F.lit(0).alias("step"))  # k seeds a simulation
 
 
-def cascade(edges: DataFrame, seeds: DataFrame, sims: int, seed: int = coins.SEED, max_steps: int | None = None) -> DataFrame:
-    """IC: ``sim, node, step``. A node activated in one step tries each of its arcs once in the next."""
+class Forward:
+    """A broadcast graph with its arcs turned round, for cascades inside tasks; its size has been checked by the caller."""
+
+    def __init__(self, edges: DataFrame):
+        e = edges.select("src", "dst", "p31", "ekey").toArrow()
+        src, dst, p31, ekey = (e[c].to_numpy().astype(np.int64) for c in ("src", "dst", "p31", "ekey"))
+        self.spark = edges.sparkSession
+        g = kernels.build(dst, src, np.unique(np.concatenate([src, dst])), p31=p31, ekey=ekey)
+        self.shared = self.spark.sparkContext.broadcast(g)
+
+    def cascades(self, groups: list[list[int]], sims: int, seed: int = coins.SEED, max_steps: int | None = None, count: bool = False) -> DataFrame:
+        """``grp, sim, node, step`` of every group of seeds in the worlds 0..sims-1; with ``count`` only ``grp, sim, active``."""
+        shared, total = self.shared, len(groups) * sims
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            g = shared.value
+            per = max(1, reverse.MAP_CELLS // max(g.n, 1))
+            known = [[x for x in sorted(set(own)) if g.n and (i := np.searchsorted(g.nodes, x)) < g.n and g.nodes[i] == x] for own in groups]
+            alone = [sorted(set(own) - set(k)) for own, k in zip(groups, known)]  # seeds without arcs activate themselves only
+            for b in batches:
+                ids = b.column(0).to_numpy().astype(np.int64)
+                for lo in range(0, len(ids), per):
+                    of, sim = ids[lo : lo + per] // sims, ids[lo : lo + per] % sims
+                    row = np.repeat(np.arange(len(of)), [len(known[x]) for x in of])
+                    at = np.searchsorted(g.nodes, np.array([x for f in of for x in known[f]], np.int64))
+                    row, at, depth, _ = kernels.visit_ic(g, sim, None, seed, max_depth=max_steps, starts=(row, at))
+                    if count:
+                        active = np.bincount(row, minlength=len(of)) + np.array([len(alone[x]) for x in of], np.int64)
+                        yield pa.RecordBatch.from_arrays([pa.array(of), pa.array(sim), pa.array(active.astype(np.int64))], ["grp", "sim", "active"])
+                        continue
+                    more = [(i, x) for i, f in enumerate(of) for x in alone[f]]
+                    rows = np.concatenate([row, np.array([i for i, _ in more], np.int64)])
+                    nodes = np.concatenate([g.nodes[at], np.array([x for _, x in more], np.int64)])
+                    steps = np.concatenate([depth, np.zeros(len(more), np.int32)])
+                    yield pa.RecordBatch.from_arrays([pa.array(of[rows]), pa.array(sim[rows]), pa.array(nodes), pa.array(steps)], ["grp", "sim", "node", "step"])
+
+        ids = self.spark.range(0, total, 1, max(1, min(total, 4 * self.spark.sparkContext.defaultParallelism)))
+        return ids.mapInArrow(run, "grp long, sim long, active long" if count else "grp long, sim long, node long, step int")
+
+
+def cascade(edges: DataFrame, seeds: DataFrame, sims: int, seed: int = coins.SEED, max_steps: int | None = None, mode: str = "auto") -> DataFrame:
+    """IC: ``sim, node, step``. A node activated in one step tries each of its arcs once in the next.
+
+    A graph that can be replicated is run in tasks (``batch``), any other by frontier joins (``join``); the worlds are the same.
+    """
+    if mode == "batch" or (mode == "auto" and reverse.replicable(edges)):
+        own = [r.node for r in seeds.select("node").distinct().collect()]  # k seeds
+        return Forward(edges).cascades([own], sims, seed, max_steps).select("sim", "node", "step")
     arcs = edges.select(F.col("src").alias("node"), "dst", "p31", "ekey").where("p31 > 0")
 
     def step(front: DataFrame, visited: DataFrame, r: int) -> DataFrame:

@@ -272,7 +272,7 @@ def reverse_sampling_fixed(spark, d):
 
 @query("reverse_sampling_budget")
 def reverse_sampling_budget(spark, d):
-    return solve.reverse_sampling(problem(spark, d, "g5"), K, edge_budget=50_000, most=4096).seeds
+    return solve.reverse_sampling(problem(spark, d, "g5"), K, edge_budget=50_000).seeds
 
 
 _SEEDS = "48, 320"

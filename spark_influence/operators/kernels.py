@@ -45,14 +45,16 @@ def _spread(ptr: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return ptr[at][row] + np.arange(int(n.sum())) - first[row], row
 
 
-def visit_ic(g: Csr, sids: np.ndarray, roots: np.ndarray, seed: int = coins.SEED, tag: int = coins.TAG_IC, max_depth: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def visit_ic(g: Csr, sids: np.ndarray, roots: np.ndarray, seed: int = coins.SEED, tag: int = coins.TAG_IC, max_depth: int | None = None, starts: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """IC visits: sample row, node position, depth of each member, and arcs examined by sample row.
 
-    All visits advance together; the visited masks are one bit map of visits by nodes.
+    A visit starts from its root, or from all its nodes in ``starts`` (sample rows, positions). Over a graph with its arcs
+    turned round these are forward cascades. All visits advance together; the visited masks are one bit map of visits by nodes.
     """
     seen = np.zeros((len(sids), g.n), bool)
     key = coins.sample_key_np(sids, tag, seed)
-    row, at, depth = np.arange(len(sids)), roots.astype(np.int64), 0
+    row, at = (np.arange(len(sids)), roots.astype(np.int64)) if starts is None else starts
+    depth = 0
     seen[row, at] = True
     rows, ats, depths = [row], [at], [np.zeros(len(row), np.int32)]
     work = np.zeros(len(sids), np.int64)

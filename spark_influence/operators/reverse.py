@@ -15,7 +15,7 @@ from ..sources.storage import materialise
 from . import kernels
 
 #: A graph is replicated to the workers up to this many arcs (24 bytes each); larger ones are joined.
-REPLICATE_ARCS = 40_000_000
+REPLICATE_ARCS, ARC_BYTES = 40_000_000, 40
 #: Cells of the visited map that a batch of visits may take.
 MAP_CELLS = 16_000_000
 RR = "sid long, node long"
@@ -42,7 +42,10 @@ def csr_of(edges: DataFrame, nodes: DataFrame) -> kernels.Csr:
 
 
 def replicable(edges: DataFrame, limit: int = REPLICATE_ARCS) -> bool:
-    return edges.count() <= limit
+    """Whether the arcs fit both the limit and what the session lets the driver collect."""
+    most = edges.sparkSession.conf.get("spark.driver.maxResultSize", "1g").lower().rstrip("b")
+    size = int(most[:-1] or 0) << {"k": 10, "m": 20, "g": 30, "t": 40}[most[-1]] if most[-1] in "kmgt" else int(most)
+    return edges.count() <= (min(limit, size // ARC_BYTES) if size else limit)
 
 
 class Replica:

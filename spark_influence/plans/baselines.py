@@ -10,23 +10,29 @@ from pyspark.sql.window import Window
 
 from ..functions import coins
 from ..operators import kernels
-from ..operators.diffusion import activate
+from ..operators import reverse
+from ..operators.diffusion import Forward, activate
 from . import bounds
 from .solve import Problem, Run, influence_max
 
 
-def serial_reference(edges: list[tuple[int, int, int]], k: int, eps: float, seed: int = coins.SEED) -> dict:
-    """The solver in plain Python for IC, one thread, no Spark: arcs (src, dst, p31) in, the golden result out."""
-    nodes = sorted({x for a, b, _ in edges for x in (a, b)})
+def serial_reference(edges: list[tuple], k: int, eps: float, seed: int = coins.SEED, model: str = "ic") -> dict:
+    """The solver in plain Python, one thread, no Spark: arcs (src, dst, p31), or (src, dst, lo31, hi31) for LT, in, the golden result out."""
+    nodes = sorted({x for e in edges for x in e[:2]})
     n, into = len(nodes), {}
-    for a, b, p in edges:
-        into.setdefault(b, []).append((a, p))
+    for a, b, *p in edges:
+        into.setdefault(b, []).append((a, *p))
 
     def sample(sid: int) -> set[int]:
         root = nodes[int(coins.coin_np(sid, 0, 0, coins.TAG_ROOT, seed)) % n]
         seen, todo = {root}, [root]
         while todo:
             v = todo.pop()
+            if model == "lt":  # one in-arc at most
+                c = int(coins.coin_np(sid, v, 0, coins.TAG_LT, seed))
+                todo = [u for u, lo, hi in into.get(v, ()) if lo <= c < hi and u not in seen]
+                seen.update(todo)
+                continue
             for u, p in into.get(v, ()):
                 if u not in seen and int(coins.coin_np(sid, u, v, coins.TAG_IC, seed)) < p:
                     seen.add(u)
@@ -62,10 +68,16 @@ def serial_reference(edges: list[tuple[int, int, int]], k: int, eps: float, seed
     return {"seeds": picks, "theta": theta, "drawn": len(sets), "rounds": rounds, "influence": n * covered / len(sets)}
 
 
-def serial_compact(g: kernels.Csr, k: int, theta: int, seed: int = coins.SEED) -> list[tuple[int, int]]:
-    """Sampling and selection over NumPy arrays in one thread."""
-    sids = np.arange(theta)
-    row, at, _, _ = kernels.visit_ic(g, sids, coins.coin_np(sids, 0, 0, coins.TAG_ROOT, seed) % g.n, seed)
+def serial_compact(g: kernels.Csr, k: int, theta: int, seed: int = coins.SEED, model: str = "ic", cells: int = reverse.MAP_CELLS) -> list[tuple[int, int]]:
+    """Sampling and selection over NumPy arrays in one thread, samples by blocks of at most ``cells`` cells of the visited map."""
+    rows, ats, per = [], [], max(1, cells // max(g.n, 1))
+    for lo in range(0, theta, per):
+        sids = np.arange(lo, min(theta, lo + per))
+        visit = kernels.visit_ic if model == "ic" else kernels.walk_lt
+        row, at, _, _ = visit(g, sids, coins.coin_np(sids, 0, 0, coins.TAG_ROOT, seed) % g.n, seed)
+        rows.append(row + lo)
+        ats.append(at)
+    row, at = np.concatenate(rows), np.concatenate(ats)
     alive, picks = np.ones(theta, bool), []
     for _ in range(min(k, g.n)):
         count = np.bincount(at[alive[row]], minlength=g.n)
@@ -100,7 +112,12 @@ def hill_climb(edges: DataFrame, nodes: DataFrame, k: int, model: str = "ic", si
     base, gains, rows = 0.0, {}, []
     every = [r.node for r in nodes.select("node").orderBy("node").collect()]  # candidates of a small graph
 
+    forward = Forward(edges) if model == "ic" and reverse.replicable(edges) else None
+
     def means(cand: list[int]) -> dict[int, float]:
+        if forward is not None:
+            out = forward.cascades([[*chosen, c] for c in cand], sims, seed, count=True).groupBy("grp").agg((F.sum("active") / F.lit(sims)).alias("m")).collect()
+            return {cand[r.grp]: r.m for r in out}
         # simulation number = candidate position * sims + s, keyed by s so that worlds are common
         seeds = spark.createDataFrame([(i, v) for i, c in enumerate(cand) for v in [*chosen, c]], "cand long, node long").distinct()
         out = _simulate(edges, seeds, model, sims, seed).groupBy("cand").agg((F.count("*") / F.lit(sims)).alias("m")).collect()

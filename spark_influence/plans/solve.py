@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import time
 from dataclasses import dataclass, field
 
@@ -18,17 +19,21 @@ from . import bounds
 
 @dataclass
 class Problem:
-    """A weighted graph, its dense nodes and a diffusion model."""
+    """A weighted graph, its dense nodes and a diffusion model. The replica is made when first used."""
 
     edges: DataFrame
     nodes: DataFrame
     model: str
     n: int
-    replica: reverse.Replica | None = None
+    batch: bool = False
     seed: int = coins.SEED
 
+    @functools.cached_property
+    def replica(self) -> reverse.Replica | None:
+        return reverse.Replica(self.edges, self.nodes) if self.batch else None
+
     def draw(self, first: int, last: int) -> DataFrame:
-        return reverse.sample(self.edges, self.nodes, first, last, self.model, "batch" if self.replica else "join", self.seed, self.replica)
+        return reverse.sample(self.edges, self.nodes, first, last, self.model, "batch" if self.batch else "join", self.seed, self.replica)
 
 
 def problem(arcs: DataFrame, model: str = "ic", scheme: str | None = None, nodes: DataFrame | None = None, mode: str = "auto", seed: int = coins.SEED) -> Problem:
@@ -36,8 +41,8 @@ def problem(arcs: DataFrame, model: str = "ic", scheme: str | None = None, nodes
     edges = graphs.weigh(arcs, scheme or "inverse_indegree") if model == "ic" else graphs.lt_intervals(arcs, scheme or "random_mass")
     edges = edges.persist(StorageLevel.MEMORY_AND_DISK)
     dense = graphs.dense_index(graphs.nodes_of(arcs, nodes)).persist(StorageLevel.MEMORY_AND_DISK)
-    replica = reverse.Replica(edges, dense) if mode == "batch" or (mode == "auto" and reverse.replicable(edges)) else None
-    return Problem(edges, dense, model, dense.count(), replica, seed)
+    batch = mode == "batch" or (mode == "auto" and reverse.replicable(edges))
+    return Problem(edges, dense, model, dense.count(), batch, seed)
 
 
 @dataclass
@@ -105,13 +110,25 @@ def influence_max(p: Problem, k: int, eps: float = 0.5, ell: float = 1.0, reuse:
     return Run(seeds, theta, drawn, covered, p.n * covered / max(drawn, 1), lb, log, clock)
 
 
-def reverse_sampling(p: Problem, k: int, theta: int | None = None, edge_budget: int | None = None, most: int = 1 << 16) -> Run:
-    """The predecessor: a given number of samples, or as many as examine ``edge_budget`` arcs in order of sid."""
+def reverse_sampling(p: Problem, k: int, theta: int | None = None, edge_budget: int | None = None, step: int = 4096) -> Run:
+    """The predecessor: a given number of samples, or as many as examine ``edge_budget`` arcs in order of sid.
+
+    Samples are tried ``step`` at a time until the budget is used up; a graph whose visits examine no arc ends at
+    one sample for each arc of the budget.
+    """
     t = time.time()
     if theta is None:
-        work = p.replica.work(0, most)
-        upto = F.sum("examined").over(Window.orderBy("sid").rowsBetween(Window.unboundedPreceding, 0))  # at most ``most`` rows
-        theta = max(1, work.select("sid", upto.alias("u")).where(F.col("u") <= edge_budget).count())
+        theta, spent = 0, 0
+        while theta < edge_budget:
+            work = p.replica.work(theta, theta + step).persist(StorageLevel.MEMORY_AND_DISK)
+            upto = F.sum("examined").over(Window.orderBy("sid").rowsBetween(Window.unboundedPreceding, 0))  # ``step`` rows
+            within = work.select("sid", upto.alias("u")).where(F.col("u") <= edge_budget - spent).count()
+            spent += work.agg(F.sum("examined").alias("s")).first().s or 0
+            work.unpersist()
+            theta += within
+            if within < step:
+                break
+        theta = max(1, theta)
     rr = p.draw(0, theta).persist(StorageLevel.MEMORY_AND_DISK)
     seeds = cover.select(rr, min(k, p.n), p.nodes)
     covered = int(seeds.agg(F.max("covered").alias("c")).first().c or 0)

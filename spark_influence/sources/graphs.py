@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -58,13 +60,34 @@ def user_succession(spark: SparkSession, sf_dir: str, per: str | None = None) ->
     return _arcs(within.unionByName(across).where("src is not null"))
 
 
-def vector_knn(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
-    """The ``k`` nearest by cosine -> point; ``w`` is the cosine in millionths, halves up."""
+def vector_knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2048) -> DataFrame:
+    """The ``k`` nearest by cosine -> point; ``w`` is the cosine in millionths, halves up.
+
+    Vectors are dealt to blocks, and each pair of blocks is one matrix product in a task of its own, of which only what can
+    still be among a point's nearest is kept; the cosines are rounded and ranked afterwards.
+    """
     v = table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    v = v.withColumn("len", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
-    o = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("e2"), F.col("len").alias("len2"))
-    dot = F.aggregate(F.zip_with("e", "e2", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-    pairs = v.join(o, v.vec_id != o.dst).select(F.col("vec_id").alias("src"), "dst", F.round(dot / (F.col("len") * F.col("len2")), 6).alias("cos"))
+    blocks = max(1, -(-v.count() // block))
+    v = v.withColumn("own", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    points = v.select("vec_id", "e", F.col("own").alias("i"), every.alias("j"), F.lit(True).alias("point"))
+    others = v.select("vec_id", "e", every.alias("i"), F.col("own").alias("j"), F.lit(False).alias("point"))
+
+    def nearest(t: pa.Table) -> pa.Table:
+        mine = np.array(t["point"].to_pylist(), bool)
+        ids, m = t["vec_id"].to_numpy().astype(np.int64), np.array(t["e"].to_pylist(), np.float64).reshape(len(t), -1)
+        with np.errstate(all="ignore"):
+            m = m / np.sqrt((m * m).sum(1))[:, None]
+            cos = m[mine] @ m[~mine].T
+        cos[ids[mine][:, None] == ids[~mine][None, :]] = -np.inf
+        if cos.shape[1] > k:
+            kth = np.partition(cos, cos.shape[1] - k, axis=1)[:, cos.shape[1] - k]
+            cos[cos < kth[:, None] - 2e-6] = -np.inf  # rounding to millionths changes no more than that
+        row, col = np.nonzero(cos > -np.inf)
+        return pa.table({"src": ids[~mine][col], "dst": ids[mine][row], "cos": cos[row, col]})
+
+    pairs = points.unionByName(others).groupBy("i", "j").applyInArrow(nearest, "src long, dst long, cos double")
+    pairs = pairs.select("src", "dst", F.round("cos", 6).alias("cos"))
     w = Window.partitionBy("dst").orderBy(F.desc("cos"), "src")
     return pairs.withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).select("src", "dst", F.floor(F.col("cos") * 1000000 + 0.5).alias("w"))
 
