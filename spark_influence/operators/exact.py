@@ -52,6 +52,12 @@ def best_seeds(edges: list[tuple[int, int, float]], k: int, model: str = "ic") -
     return min(((s, spread_of(edges, s, model)) for s in combinations(nodes, k)), key=lambda t: (-round(t[1], 12), t[0]))
 
 
+def ratio(edges: list[tuple[int, int, float]], seeds: Iterable[int], model: str = "ic") -> float:
+    """The exact spread of seeds over that of the best seeds of their number."""
+    own = list(seeds)
+    return spread_of(edges, own, model) / best_seeds(edges, len(own), model)[1]
+
+
 def spread(edges: DataFrame, seeds: DataFrame) -> DataFrame:
     """Exact IC spread as a DataFrame: worlds by bit pattern crossed with arcs, closed over, weighted.
 

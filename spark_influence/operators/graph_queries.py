@@ -317,11 +317,63 @@ DIAMOND = [(0, 1), (0, 2), (1, 3), (2, 3)]
 TRAP = [(0, 7), (0, 1), (1, 7), (1, 1), (2, 7), (2, 2), (3, 7), (3, 2), (4, 1), (5, 2)]
 
 
-@query("exact_spread", "SELECT CAST(2.4375 AS DOUBLE) AS spread")
-def exact_spread(spark, d):
+#: The diamond's sixteen worlds: ``a`` to ``d`` tell which arcs are there.
+_WORLDS = "w AS (SELECT a, b, c, d FROM (VALUES (0), (1)) q(a), (VALUES (0), (1)) r(b), (VALUES (0), (1)) s(c), (VALUES (0), (1)) t(d))"
+_OF_SEED = "x AS (SELECT avg(1 + a + b + greatest(a * c, b * d)) AS s0, avg(1 + c) AS s1, avg(1 + d) AS s2, 1.0 AS s3 FROM w)"
+
+
+def _diamond(spark):
     half = (coins.M + 1) // 2
-    edges = spark.createDataFrame([(a, b, half) for a, b in DIAMOND], "src long, dst long, p31 long")
-    return exact.spread(edges, spark.createDataFrame([(0,)], "node long")).select(F.round("spread", 4).alias("spread"))
+    return spark.createDataFrame([(a, b, half) for a, b in DIAMOND], "src long, dst long, p31 long")
+
+
+@query("exact_spread", f"WITH {_WORLDS}, {_OF_SEED} SELECT round(s0, 4) AS spread FROM x")
+def exact_spread(spark, d):
+    return exact.spread(_diamond(spark), spark.createDataFrame([(0,)], "node long")).select(F.round("spread", 4).alias("spread"))
+
+
+@query("exact_spread_lt", f"WITH {_WORLDS} SELECT round(avg(1 + a + b + CASE WHEN c = 1 THEN a ELSE b END), 4) AS spread FROM w")
+def exact_spread_lt(spark, d):
+    """Under linear thresholds the last node follows one of its two neighbours, each half of the time."""
+    return spark.createDataFrame([(round(exact.spread_of([(a, b, 0.5) for a, b in DIAMOND], [0], "lt"), 4),)], "spread double")
+
+
+@query("exact_optimum", f"WITH {_WORLDS}, {_OF_SEED}, y AS (SELECT 0 AS node, s0 AS s FROM x UNION ALL SELECT 1, s1 FROM x UNION ALL SELECT 2, s2 FROM x UNION ALL SELECT 3, s3 FROM x) SELECT CAST(node AS BIGINT) AS node, round(s, 4) AS spread FROM y ORDER BY s DESC, node LIMIT 1")
+def exact_optimum(spark, d):
+    best, s = exact.best_seeds([(a, b, 0.5) for a, b in DIAMOND], 1)
+    return spark.createDataFrame([(best[0], round(s, 4))], "node long, spread double")
+
+
+@query("ratio_to_optimum", f"WITH {_WORLDS}, {_OF_SEED} SELECT CAST(0 AS BIGINT) AS node, round(s0 / greatest(s0, s1, s2, s3), 4) AS ratio FROM x")
+def ratio_to_optimum(spark, d):
+    """The solver's seed on the diamond against the best one, by exact spreads."""
+    arcs = spark.createDataFrame([(a, b, 1) for a, b in DIAMOND], "src long, dst long, w long")
+    run = solve.influence_max(solve.problem(arcs, "ic", "constant"), 1, 0.5)
+    edges = [(a, b, 0.5) for a, b in DIAMOND]
+    return spark.createDataFrame([(r.node, round(exact.ratio(edges, [r.node]), 4)) for r in run.seeds.collect()], "node long, ratio double")
+
+
+@query("world_arcs", f"WITH e AS ({oracle.weights('g5', 'inverse_indegree')}) SELECT sid, src, dst FROM e, (SELECT unnest(range(5)) AS sid) WHERE {coins.toss_sql(coins.sample_key_sql('sid', coins.TAG_IC), 'ekey')} < p31")
+def world_arcs(spark, d):
+    """The live arcs of five worlds."""
+    return reverse.world(problem(spark, d, "g5").edges, spark.range(5).withColumnRenamed("id", "sid"))
+
+
+@query("rr_of_world", oracle.rr("g5", 20) + " SELECT node FROM rr WHERE sid = 7")
+def rr_of_world(spark, d):
+    """The reverse-reachable set of a given world and root, without a coin."""
+    p = problem(spark, d, "g5")
+    root = reverse.roots(p.nodes, 7, 8).first().root
+    live = reverse.world(p.edges, spark.range(7, 8).withColumnRenamed("id", "sid")).select("src", "dst")
+    return reverse.rr_fixed(live, root).select("node")
+
+
+@query("fast_coin")
+def fast_coin(spark, d):
+    """Spark's own hash as a coin: mean and spread of its tenths over the events."""
+    c = coins.coin_col(F.col("event_id"), F.col("user_id"), F.lit(7), 1, fast=True)
+    tenth = table(spark, d, "events").select(F.floor(c * 10 / coins.M).alias("tenth")).groupBy("tenth").agg(F.count("*").alias("n"))
+    return tenth.select("tenth", "n")
 
 
 _TRAP_SQL = "rr AS (SELECT * FROM (VALUES " + ", ".join(f"({s}, {n})" for s, n in TRAP) + ") t(sid, node))"
@@ -385,6 +437,27 @@ def serial_reference(spark, d):
     return spark.createDataFrame(rows, cover.SEEDS)
 
 
+@query("serial_reference_lt", oracle.greedy(oracle.rr("g4", 3594, "lt"), 10))
+def serial_reference_lt(spark, d):
+    """The golden run in plain Python under linear thresholds."""
+    e = [(r.src, r.dst, r.lo31, r.hi31) for r in problem(spark, d, "g4", "lt").edges.collect()]
+    out, covered, rows = baselines.serial_reference(e, 10, 0.5, model="lt"), 0, []
+    for i, (node, gain) in enumerate(out["seeds"]):
+        covered += gain
+        rows.append((i + 1, node, gain, covered))
+    return spark.createDataFrame(rows, cover.SEEDS)
+
+
+@query("serial_compact_lt", oracle.greedy(_G5LT, K))
+def serial_compact_lt(spark, d):
+    p = problem(spark, d, "g5", "lt")
+    picks, covered, rows = baselines.serial_compact(reverse.csr_of(p.edges, p.nodes), K, THETA, model="lt"), 0, []
+    for i, (node, gain) in enumerate(picks):
+        covered += gain
+        rows.append((i + 1, node, gain, covered))
+    return spark.createDataFrame(rows, cover.SEEDS)
+
+
 @query("bfs", f"WITH RECURSIVE a AS ({oracle.ARCS['g8']}), v AS (SELECT DISTINCT src AS node, 0 AS depth FROM a WHERE src NOT IN (SELECT dst FROM a) UNION ALL SELECT a.dst, depth + 1 FROM v JOIN a ON a.src = v.node) SELECT node, CAST(min(depth) AS INTEGER) AS depth FROM v GROUP BY node")
 def bfs(spark, d):
     a = arcs(spark, d, "g8")

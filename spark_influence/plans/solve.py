@@ -27,12 +27,16 @@ class Problem:
     n: int
     batch: bool = False
     seed: int = coins.SEED
+    tasks: int | None = None  # sampling tasks at most; by default small ones that free cores take as they come
 
     @functools.cached_property
     def replica(self) -> reverse.Replica | None:
         return reverse.Replica(self.edges, self.nodes) if self.batch else None
 
     def draw(self, first: int, last: int) -> DataFrame:
+        if self.batch and self.tasks:
+            chunk = max(1, -(-(last - first) // self.tasks))
+            return (self.replica.ic if self.model == "ic" else self.replica.lt)(first, last, self.seed, chunk)
         return reverse.sample(self.edges, self.nodes, first, last, self.model, "batch" if self.batch else "join", self.seed, self.replica)
 
 
@@ -59,7 +63,7 @@ class Run:
     seconds: dict[str, float] = field(default_factory=dict)
 
 
-def estimate_theta(p: Problem, k: int, eps: float, ell: float = 1.0, clock: dict | None = None) -> tuple[DataFrame, int, int, float, list]:
+def estimate_theta(p: Problem, k: int, eps: float, ell: float = 1.0, clock: dict | None = None, engine: str = "batched", resident_members: int = cover.RESIDENT_MEMBERS) -> tuple[DataFrame, int, int, float, list]:
     """Rounds of sampling and selection until the bound holds: collection, samples drawn, theta, bound and round log."""
     clock = clock if clock is not None else {"sample": 0.0, "select": 0.0}
     rr, drawn, lb, log = None, 0, 1.0, []
@@ -70,7 +74,7 @@ def estimate_theta(p: Problem, k: int, eps: float, ell: float = 1.0, clock: dict
         new.count()
         clock["sample"] += time.time() - t
         drawn, t = size, time.time()
-        last = cover.select(rr, k, p.nodes).agg(F.max("covered").alias("c")).first()
+        last = cover.select(rr, k, p.nodes, engine=engine, resident_members=resident_members).agg(F.max("covered").alias("c")).first()
         clock["select"] += time.time() - t
         log.append((i, x, size, int(last.c or 0)))
         found = bounds.lower_bound(p.n, (last.c or 0) / size, x, eps)
@@ -80,7 +84,7 @@ def estimate_theta(p: Problem, k: int, eps: float, ell: float = 1.0, clock: dict
     return rr, drawn, bounds.theta(p.n, k, eps, lb, ell), lb, log
 
 
-def influence_max(p: Problem, k: int, eps: float = 0.5, ell: float = 1.0, reuse: bool = True, engine: str = "batched") -> Run:
+def influence_max(p: Problem, k: int, eps: float = 0.5, ell: float = 1.0, reuse: bool = True, engine: str = "batched", resident_members: int = cover.RESIDENT_MEMBERS) -> Run:
     """Seeds within 1 - 1/e - eps of the best, with probability at least 1 - n^-ell.
 
     Samples of the estimation are kept and only what is missing to theta is drawn; when nothing is missing the
@@ -92,7 +96,7 @@ def influence_max(p: Problem, k: int, eps: float = 0.5, ell: float = 1.0, reuse:
         return Run(spark.createDataFrame([], cover.SEEDS), 0, 0, 0, 0.0, 0.0, [], clock)
     k = min(k, p.n)
     t = time.time()
-    rr, drawn, theta, lb, log = estimate_theta(p, k, eps, ell, {"sample": 0.0, "select": 0.0})
+    rr, drawn, theta, lb, log = estimate_theta(p, k, eps, ell, {"sample": 0.0, "select": 0.0}, engine, resident_members)
     clock["estimate"] = time.time() - t
     t = time.time()
     if not reuse:
@@ -104,7 +108,7 @@ def influence_max(p: Problem, k: int, eps: float = 0.5, ell: float = 1.0, reuse:
     rr.count()
     clock["sample"] = time.time() - t
     t = time.time()
-    seeds = cover.select(rr, k, p.nodes, engine=engine)
+    seeds = cover.select(rr, k, p.nodes, engine=engine, resident_members=resident_members)
     covered = int(seeds.agg(F.max("covered").alias("c")).first().c or 0)
     clock["select"] = time.time() - t
     return Run(seeds, theta, drawn, covered, p.n * covered / max(drawn, 1), lb, log, clock)

@@ -88,10 +88,11 @@ def w04(spark, d):
 
 @query("w05_hill_climbing")
 def w05(spark, d):
-    """Hill climbing against the solver on uniform weights: seeds, spread on fresh worlds, seconds, simulations it would need."""
-    p, rows = _problem(spark, d, "g9", scheme="uniform_random"), []
-    k, eps = 2, 0.13
-    for name, f in (("hill_climbing", lambda: baselines.hill_climb(p.edges, p.nodes, k, "ic", 200)), ("lazy_hill_climbing", lambda: baselines.hill_climb(p.edges, p.nodes, k, "ic", 200, lazy=True)), ("adaptive_solver", lambda: solve.influence_max(p, k, eps).seeds)):
+    """Hill climbing with 1,000 simulations a candidate against the solver, on uniform weights: seeds, spread on fresh worlds,
+    seconds, simulations it would need."""
+    p, rows = _problem(spark, d, "g4", scheme="uniform_random"), []
+    k, eps = 5, 0.13
+    for name, f in (("lazy_hill_climbing", lambda: baselines.hill_climb(p.edges, p.nodes, k, "ic", 1000, lazy=True)), ("adaptive_solver", lambda: solve.influence_max(p, k, eps).seeds)):
         t = time.time()
         seeds = f().select("node").persist()
         seeds.count()
@@ -100,19 +101,24 @@ def w05(spark, d):
     return spark.createDataFrame(rows, "method string, seeds string, spread double, seconds double, runs_for_guarantee double")
 
 
-def selection_engines(spark: SparkSession, d: str, model: str, names: tuple[str, ...] = ("g1", "g4", "g5")) -> DataFrame:
-    """Phase seconds of each selection engine on each graph."""
+def selection_engines(spark: SparkSession, d: str, model: str, names: tuple[str, ...], engines: tuple[str, ...], k: int = 5, eps: float = 0.5) -> DataFrame:
+    """Seconds of each selection engine on each graph by phase, the share of the final selection, whether the engine was the
+    fastest on its graph, and its seeds, which are the same for all. The resident tier holds 5,000 members."""
     rows = []
     for g in names:
         p = _problem(spark, d, g, model)
-        for e in ("batched", "sql"):
-            run = solve.influence_max(p, 5, 0.5, engine=e)
-            rows += [(f"{g}-{e}", g, model, 0.5, 5, e, spark.sparkContext.defaultParallelism, ph, s) for ph, s in _phases(run)]
-    return measures.run_rows(spark, rows)
+        p.draw(0, 8).count()  # the first run pays for the broadcast
+        runs = {e: solve.influence_max(p, k, eps, engine=e, resident_members=5_000) for e in engines}
+        best = min(runs, key=lambda e: sum(runs[e].seconds.values()))
+        for e, run in runs.items():
+            total = sum(run.seconds.values())
+            seeds = ",".join(str(r.node) for r in run.seeds.orderBy("rank").collect())  # k rows
+            rows.append((g, model, eps, k, e, len(run.rounds), run.theta, *(round(run.seconds[x], 3) for x in ("estimate", "sample", "select")), round(run.seconds["select"] / max(total, 1e-9), 3), e == best, seeds))
+    return spark.createDataFrame(rows, "graph string, model string, eps double, k int, engine string, rounds int, theta long, estimate_s double, sample_s double, select_s double, select_share double, fastest boolean, seeds string")
 
 
-query("w06_w07_selection_ic")(lambda s, d: selection_engines(s, d, "ic", ("g4", "g5")))
-query("w09_selection_lt")(lambda s, d: selection_engines(s, d, "lt", ("g4", "g5")))
+query("w06_w07_selection_ic")(lambda s, d: selection_engines(s, d, "ic", ("g1", "g4", "g5", "g6"), ("tiers", "sql", "batched")))
+query("w09_selection_lt")(lambda s, d: selection_engines(s, d, "lt", ("g4", "g5"), ("tiers", "sql", "batched")))
 
 
 @query("w06_lane_mix", oracle.rr("g1", 400) + ", h AS (SELECT count(*) AS members, CAST(sum(sid * 31 + node) AS BIGINT) AS mark FROM rr) SELECT share, members, mark FROM h, (SELECT unnest(CAST([0.0, 0.25, 0.5, 1.0] AS DOUBLE[])) AS share)")
@@ -125,22 +131,43 @@ def w06_lanes(spark, d):
     return spark.createDataFrame(rows, "share double, members long, mark long")
 
 
-def strong_scaling(spark: SparkSession, d: str, model: str, theta: int, parts: tuple[int, ...] = (1, 2, 4)) -> DataFrame:
-    """Sampling seconds with as many tasks as workers are to be used."""
-    p, rows = _problem(spark, d, "g1", model), []
-    p.draw(0, 64).count()  # the first run pays for the broadcast
-    for n in parts:
-        t = time.time()
-        (p.replica.ic if model == "ic" else p.replica.lt)(0, theta, chunk=-(-theta // n)).count()
-        rows.append((f"g1-{n}", "g1", model, 0.13, 10, "batch", n, "sample", time.time() - t))
-    return measures.scaling(measures.run_rows(spark, rows), parts[0])
+def strong_scaling(spark: SparkSession, d: str, model: str, g: str, k: int, eps: float, tasks: tuple[int, ...] = (1, 2, 4)) -> DataFrame:
+    """Whole runs with as many tasks in each stage as workers are to be used: seconds by phase, rounds, samples, members merged
+    by the counts, and how much faster than with the fewest tasks."""
+    p, rows, first = _problem(spark, d, g, model), [], None
+    p.draw(0, 8).count()  # the first run pays for the broadcast
+    was = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        for n in tasks:
+            spark.conf.set("spark.sql.shuffle.partitions", n)
+            p.tasks = n
+            t = time.time()
+            run = solve.influence_max(p, k, eps)
+            total = time.time() - t
+            first = first or total
+            merged = measures.comm(p.draw(0, run.drawn), k).first().merged_rows
+            rows.append((g, model, eps, k, n, len(run.rounds), run.drawn, *(round(run.seconds[x], 3) for x in ("estimate", "sample", "select")), merged, round(total, 3), round(first / total, 3)))
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", was)
+    return spark.createDataFrame(rows, "graph string, model string, eps double, k int, tasks int, rounds int, drawn long, estimate_s double, sample_s double, select_s double, merged_rows long, total_s double, scaling double")
+
+
+query("w08_scaling_ic")(lambda s, d: strong_scaling(s, d, "ic", "g5", 10, 0.13))
+query("w10_scaling_lt")(lambda s, d: strong_scaling(s, d, "lt", "g5", 10, 0.13))
+
+
+def _union(parts: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({p})" for p in parts)
 
 
-query("w08_scaling_ic")(lambda s, d: strong_scaling(s, d, "ic", 4000))
-query("w10_scaling_lt")(lambda s, d: strong_scaling(s, d, "lt", 40_000))
+_SIZES = ", z AS (SELECT count(*) AS size FROM rr GROUP BY sid)"
+_MEAN = "round(avg(size), 4) AS mean, max(size) AS largest, round(100 * avg(CAST(size < 10 AS INTEGER)), 4) AS below_ten"
+_W11 = _union([f"{oracle.rr('g1', 1500, 'lt', x)}{_SIZES} SELECT '{x}' AS mass, CAST(cap AS INTEGER) AS cap, {_MEAN}, round(100 * avg(CAST(size > cap AS INTEGER)), 4) AS above_cap FROM z, (SELECT unnest([2, 4, 8, 16]) AS cap) GROUP BY cap" for x in ("full_mass", "random_mass", "fixed_mass")])
+_W12 = _union([f"{oracle.rr('g1', 200, 'ic', x)}{_SIZES} SELECT '{x}' AS weights, count(*) AS sets, {_MEAN} FROM z" for x in ("uniform_random", "constant", "inverse_indegree", "three_level")])
+_W13 = _union([f"{oracle.rr('g1', n)}{_SIZES}, t AS (SELECT count(*) AS theta, CAST(sum(size) AS BIGINT) AS members, (SELECT count(*) FROM nodes) AS n FROM z) SELECT theta, members, members * 16 AS long_bytes, members * 8 + theta * 16 AS list_bytes, theta * (n + 8) AS mask_bytes, theta * n AS worst_members FROM t" for n in (500, 1000, 2000)])
 
 
-@query("w11_lt_sizes_by_cap")
+@query("w11_lt_sizes_by_cap", _W11)
 def w11(spark, d):
     """Set sizes under three mass rules, and the share beyond caps of 2 to 16."""
     out = None
@@ -152,7 +179,7 @@ def w11(spark, d):
     return out
 
 
-@query("w12_ic_sizes")
+@query("w12_ic_sizes", _W12)
 def w12(spark, d):
     out = None
     for scheme in ("uniform_random", "constant", "inverse_indegree", "three_level"):
@@ -161,7 +188,7 @@ def w12(spark, d):
     return out
 
 
-@query("w13_memory_growth")
+@query("w13_memory_growth", _W13)
 def w13(spark, d):
     """Members and bytes against the number of samples."""
     p, out = _problem(spark, d, "g1"), None
@@ -171,16 +198,31 @@ def w13(spark, d):
     return out
 
 
-query("w14_rounds_by_model")(lambda s, d: s.createDataFrame([(g, m, len(solve.influence_max(_problem(s, d, g, m), 10, 0.5).rounds)) for g in ("g4",) for m in ("ic", "lt")], "graph string, model string, rounds int"))
+query("w14_rounds_by_model")(lambda s, d: s.createDataFrame([(g, m, len(solve.influence_max(_problem(s, d, g, m), 10, 0.5).rounds)) for g in ("g4", "g5") for m in ("ic", "lt")], "graph string, model string, rounds int"))
 
 
-@query("w15_reproducibility", oracle.rr("g5", 300) + ", h AS (SELECT count(*) AS members, CAST(sum(sid * 31 + node) AS BIGINT) AS mark FROM rr) SELECT tasks, members, mark FROM h, (SELECT unnest(CAST([1, 2, 7] AS INTEGER[])) AS tasks)")
+def _marks(model: str, modes: list[tuple[str, int]]) -> str:
+    rows = ", ".join(f"('{m}', {n})" for m, n in modes)
+    return f"{oracle.rr('g5', 300, model)}, h AS (SELECT count(*) AS members, CAST(sum(sid * 31 + node) AS BIGINT) AS mark FROM rr) SELECT '{model}' AS model, mode, CAST(tasks AS INTEGER) AS tasks, members, mark FROM h, (VALUES {rows}) t(mode, tasks)"
+
+
+_MODES = [("batch", 1), ("batch", 2), ("batch", 7), ("join", 0)]
+
+
+@query("w15_reproducibility", _union([_marks("ic", [*_MODES, ("mixed", 0)]), _marks("lt", _MODES)]))
 def w15(spark, d):
-    p, rows = _problem(spark, d, "g5"), []
-    for tasks in (1, 2, 7):
-        x = p.replica.ic(0, 300, chunk=-(-300 // tasks)).agg(F.count("*").alias("m"), F.sum(F.col("sid") * 31 + F.col("node")).alias("h")).first()
-        rows.append((tasks, x.m, x.h))
-    return spark.createDataFrame(rows, "tasks int, members long, mark long")
+    """The same sets from any number of tasks, from joins and from mixed lanes."""
+    rows = []
+    for model in ("ic", "lt"):
+        p = _problem(spark, d, "g5", model)
+        runs = [("batch", n, (p.replica.ic if model == "ic" else p.replica.lt)(0, 300, chunk=-(-300 // n))) for n in (1, 2, 7)]
+        runs.append(("join", 0, reverse.sample(p.edges, p.nodes, 0, 300, model, "join")))
+        if model == "ic":
+            runs.append(("mixed", 0, p.replica.mixed(0, 300, 0.25)))
+        for mode, n, rr in runs:
+            x = rr.agg(F.count("*").alias("m"), F.sum(F.col("sid") * 31 + F.col("node")).alias("h")).first()
+            rows.append((model, mode, n, x.m, x.h))
+    return spark.createDataFrame(rows, "model string, mode string, tasks int, members long, mark long")
 
 
 @query("w16_update_schemes")
