@@ -327,6 +327,10 @@ def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
 
     found = cells.where("cell is not null").select("cell", "h").repartition("cell").sortWithinPartitions("cell", "h")
     tied = spill(found.mapInArrow(shared_cells, "cell long, h long"), "tied")
+    # near copies share many cells with the very same sets: one cell of each such group says it all; 128 bits tell groups apart
+    sign = tied.groupBy("cell").agg(F.count("*").alias("c"), F.bit_xor(F.xxhash64("h", F.lit(1))).alias("x"), F.bit_xor(F.xxhash64("h", F.lit(2))).alias("y"))
+    once = sign.groupBy("c", "x", "y").agg(F.min("cell").alias("cell")).select("cell")
+    tied = spill(tied.join(once, "cell", "left_semi"), "tied-once")
     large = tied.groupBy("cell").agg(F.ceil(F.count("*") / CELL).alias("shares")).where("shares > 1")
     some = tied.select("h").distinct()
     vectors = docs.select("raw").mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
