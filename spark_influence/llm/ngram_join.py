@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, release, row_key, slices, spill, table
+from .common import Scratch, components, release, row_key, slices, spill, table
 
 #: Sets of a block of a family, their bytes, and sets of a cell that one task searches.
 GROUPS, LEAF, BLOCK, BLOCK_BYTES, CELL = 64, 16, 1024, 4 << 20, 2048
@@ -138,39 +138,72 @@ def parts(s: np.ndarray, percent: int, ends: np.ndarray) -> np.ndarray:
     return np.concatenate(out) if out else np.empty(0, np.uint64)
 
 
-def _sets_and_cells(docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """One pass over ``docs(key, doc_id, raw)``: a row ``key, doc_id, n, h`` of each document, and rows ``cell, h`` of its set.
+class _Met:
+    """Set hashes that a task has met, as far as it remembers; forgetting costs repeated rows, nothing else."""
 
-    A task sends the cells of a set that it has met before only once, as far as it remembers.
+    def __init__(self, most: int = 200_000):
+        self.seen, self.most = set[int](), most
+
+    def first(self, h: int) -> bool:
+        if h in self.seen:
+            return False
+        if len(self.seen) > self.most:
+            self.seen.clear()
+        self.seen.add(h)
+        return True
+
+
+def pack(point: np.ndarray) -> bytes:
+    """Group counts in one byte each, or in four where one is above 255."""
+    return point.astype(np.uint8 if point.max() < 256 else np.uint32).tobytes()
+
+
+def unpack(points: list[bytes], groups: int = POINT_GROUPS) -> np.ndarray:
+    """The counts that :func:`pack` wrote, a row for each."""
+    return np.stack([np.frombuffer(v, np.uint8 if len(v) == groups else np.uint32) for v in points]).astype(np.uint32) if points else np.empty((0, groups), np.uint32)
+
+
+def _sets(docs: DataFrame, k: int) -> DataFrame:
+    """A row ``key, doc_id, n, h, v`` of each of ``docs(key, doc_id, raw)``: set size and hash, and its point.
+
+    A task gives the point of a set that it has met before only once, as far as it remembers.
     """
-    ends = size_classes(percent)
-    names = ["key", "doc_id", "n", "cell", "h"]
+    names = ["key", "doc_id", "n", "h", "v"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        done: set[int] = set()
+        met = _Met()
         for whole in batches:
-            for b in slices(whole, 2, 1 << 20):  # a slice's cells are sent before the next one's are made
-                n, hs, sig, own = [], [], [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+            for b in slices(whole, 2, 1 << 20):
+                n, hs, vs = [], [], []
                 for t in b.column(2).to_pylist():
                     s = shingles(t, k)
-                    h = set_hash(s)
                     n.append(len(s))
-                    hs.append(h)
-                    if len(s) and h not in done:
-                        if len(done) > 200_000:
-                            done.clear()
-                        done.add(h)
-                        p = parts(s, percent, ends)
-                        sig.append(p)
-                        own.append(np.full(len(p), h, np.int64))
-                none = pa.nulls(len(hs), pa.int64())
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), none, pa.array(hs, pa.int64())], names)
-                cell = pa.array(np.concatenate(sig).view(np.int64))
-                none = pa.nulls(len(cell), pa.int64())
-                yield pa.RecordBatch.from_arrays([none, none, none, cell, pa.array(np.concatenate(own))], names)
+                    hs.append(set_hash(s))
+                    vs.append(pack(count_vectors([s], POINT_GROUPS)[0]) if len(s) and met.first(hs[-1]) else None)
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), pa.array(hs, pa.int64()), pa.array(vs, pa.binary())], names)
             release()
 
-    return docs.mapInArrow(run, "key long, doc_id long, n long, cell long, h long")
+    return docs.mapInArrow(run, "key long, doc_id long, n long, h long, v binary")
+
+
+def _cells(docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """Rows ``cell, h`` of the sets of ``docs(raw)``, those of a set that a task has met before only once, as far as it remembers."""
+    ends = size_classes(percent)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met = _Met()
+        for whole in batches:
+            for b in slices(whole, 0, 1 << 20):  # a slice's cells are sent before the next one's are made
+                sig, own = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+                for t in b.column(0).to_pylist():
+                    s = shingles(t, k)
+                    if len(s) and met.first(h := set_hash(s)):
+                        sig.append(parts(s, percent, ends))
+                        own.append(np.full(len(sig[-1]), h, np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sig).view(np.int64)), pa.array(np.concatenate(own))], ["cell", "h"])
+            release()
+
+    return docs.select("raw").mapInArrow(run, "cell long, h long")
 
 
 def shared_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -245,7 +278,7 @@ def may_link(x: np.ndarray, n: int, y: np.ndarray, m: int, percent: int) -> bool
     return 100 * min(n, m) >= percent * max(n, m) and (100 + percent) * int(np.minimum(x, y).sum(dtype=np.int64)) >= percent * (n + m)
 
 
-def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
+def _ties(sets: DataFrame, docs: DataFrame, k: int, percent: int, held: Scratch) -> DataFrame:
     """Edges ``a, b`` between set hashes that share a cell and whose count vectors allow a link, enough of them to hold
     what they connect together.
 
@@ -258,7 +291,7 @@ def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
         ties = _Ties()
         for t in groups_of(batches, 2):
             cell, part, large, h, n = (t[c].to_numpy() for c in ("cell", "part", "large", "h", "n"))
-            vectors = np.frombuffer(b"".join(t["v"].to_pylist()), np.uint32).reshape(len(t), -1)
+            vectors = unpack(t["v"].to_pylist())
             cuts = np.concatenate([[0], np.flatnonzero((cell[1:] != cell[:-1]) | (part[1:] != part[:-1])) + 1, [len(cell)]])
             edges, boxes = [], []
             for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
@@ -308,35 +341,20 @@ def _ties(cells: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
                             comp[comp == comp[z - lo]] = comp[x - lo]
             yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in out], pa.int64()), pa.array([e[1] for e in out], pa.int64())], ["a", "b"])
 
-    def points(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        done: set[int] = set()
-        for whole in batches:
-            for b in slices(whole, 0, 1 << 20):
-                hs, ns, vs = [], [], []
-                for t in b.column(0).to_pylist():
-                    s = shingles(t, k)
-                    if len(s) and (h := set_hash(s)) not in done:
-                        if len(done) > 200_000:
-                            done.clear()
-                        done.add(h)
-                        hs.append(h)
-                        ns.append(len(s))
-                        vs.append(count_vectors([s], POINT_GROUPS).astype(np.uint32).tobytes())
-                yield pa.RecordBatch.from_arrays([pa.array(hs, pa.int64()), pa.array(ns, pa.int64()), pa.array(vs, pa.binary())], ["h", "n", "v"])
-            release()
-
-    found = cells.where("cell is not null").select("cell", "h").repartition("cell").sortWithinPartitions("cell", "h")
-    tied = spill(found.mapInArrow(shared_cells, "cell long, h long"), "tied")
+    found = _cells(docs, k, percent).repartition("cell").sortWithinPartitions("cell", "h")
+    tied = held.spill(found.mapInArrow(shared_cells, "cell long, h long"), "tied")
     # near copies share many cells with the very same sets: one cell of each such group says it all; 128 bits tell groups apart
     sign = tied.groupBy("cell").agg(F.count("*").alias("c"), F.bit_xor(F.xxhash64("h", F.lit(1))).alias("x"), F.bit_xor(F.xxhash64("h", F.lit(2))).alias("y"))
     once = sign.groupBy("c", "x", "y").agg(F.min("cell").alias("cell")).select("cell")
-    tied = spill(tied.join(once, "cell", "left_semi"), "tied-once")
+    tied = held.spill(tied.join(once, "cell", "left_semi"), "tied-once")
+    held.drop("tied")
     large = tied.groupBy("cell").agg(F.ceil(F.count("*") / CELL).alias("shares")).where("shares > 1")
     some = tied.select("h").distinct()
-    vectors = docs.select("raw").mapInArrow(points, "h long, n long, v binary").join(some, "h", "left_semi").dropDuplicates(["h"])
-    dealt = tied.join(spill(large, "large"), "cell", "left").select("cell", "h", F.coalesce(F.pmod(F.xxhash64("h"), "shares"), F.lit(0)).alias("part"), F.col("shares").isNotNull().alias("large"))
-    ready = dealt.join(spill(vectors, "points"), "h").repartition("cell", "part").sortWithinPartitions("cell", "part", "h")
-    got = spill(ready.select("cell", "part", F.col("large").cast("int").alias("large"), "h", "n", "v").mapInArrow(possible, "cell long, a long, b long, least long, most long, box binary"), "ties")
+    vectors = sets.where("v is not null").select("h", "n", "v").join(some, "h", "left_semi").dropDuplicates(["h"])
+    dealt = tied.join(held.spill(large, "large"), "cell", "left").select("cell", "h", F.coalesce(F.pmod(F.xxhash64("h"), "shares"), F.lit(0)).alias("part"), F.col("shares").isNotNull().alias("large"))
+    ready = dealt.join(held.spill(vectors, "points"), "h").repartition("cell", "part").sortWithinPartitions("cell", "part", "h")
+    got = held.spill(ready.select("cell", "part", F.col("large").cast("int").alias("large"), "h", "n", "v").mapInArrow(possible, "cell long, a long, b long, least long, most long, box binary"), "ties")
+    held.drop("tied-once", "large", "points")
     boxes = got.where("box is not null").repartition("cell").sortWithinPartitions("cell", "a")
     across = boxes.select("cell", "a", "least", "most", "box").mapInArrow(join_boxes, "a long, b long")
     return got.where("b is not null").select("a", "b").unionByName(across).distinct()
@@ -545,7 +563,7 @@ def _search(left: DataFrame, right: DataFrame | None, percent: int) -> DataFrame
     return side.groupBy("family", "i", "j").applyInArrow(search, "a long, b long")
 
 
-def _links(docs: DataFrame, members: DataFrame, k: int, percent: int) -> DataFrame:
+def _links(docs: DataFrame, members: DataFrame, k: int, percent: int, held: Scratch) -> DataFrame:
     """Links ``a, b`` between set hashes. ``members(key, h, family, blocks)``: one row of ``docs`` for each set of a family.
 
     First every block of a family is searched by itself and against the family's first block, which ties copies of one text
@@ -563,29 +581,29 @@ def _links(docs: DataFrame, members: DataFrame, k: int, percent: int) -> DataFra
             release()
 
     block = F.pmod(F.xxhash64("h"), F.col("blocks"))
-    placed = spill(texts.mapInArrow(place, "s binary, h long, family long, blocks long").withColumn("block", block).dropDuplicates(["h"]), "family-sets")
+    placed = held.spill(texts.mapInArrow(place, "s binary, h long, family long, blocks long").withColumn("block", block).dropDuplicates(["h"]), "family-sets")
     cols = ["s", "h", "family"]
     own = placed.select(*cols, F.col("h").alias("c"), F.col("block").alias("i"), F.col("block").alias("j"))
-    within = spill(_search(own, None, percent), "links")
+    within = held.spill(_search(own, None, percent), "links")
     more = placed.where("blocks > 1")
     if more.limit(1).count() == 0:
         return within
     # the first block against each other one
     known = components(within)
-    labelled = spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
+    labelled = held.spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
     others = F.explode(F.sequence(F.lit(1).cast("long"), F.col("blocks") - 1))
     hub = labelled.where("block = 0").withColumn("i", others).select(*cols, "c", "i", F.lit(0).cast("long").alias("j"))
     rim = labelled.where("block > 0").select(*cols, "c", F.col("block").alias("i"), F.lit(0).cast("long").alias("j"))
-    within = within.unionByName(spill(_search(rim, hub, percent), "links"))
+    within = within.unionByName(held.spill(_search(rim, hub, percent), "links"))
     # what is not in the largest component of its family, against all of the family
     known = components(within)
-    labelled = spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
+    labelled = held.spill(more.join(known, more.h == known.node, "left").select(*cols, "blocks", "block", F.coalesce("comp", "h").alias("c")), "labelled")
     size = labelled.groupBy("family", "c").agg(F.count("*").alias("m"))
     largest = size.groupBy("family").agg(F.max(F.struct("m", "c"))["c"].alias("top"))
-    rest = spill(labelled.join(largest, "family").where("c <> top").drop("top"), "rest")
+    rest = held.spill(labelled.join(largest, "family").where("c <> top").drop("top"), "rest")
     if rest.limit(1).count() == 0:
         return within
-    shares = spill(rest.groupBy("family").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("shares")), "shares")
+    shares = held.spill(rest.groupBy("family").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("shares")), "shares")
     rows = rest.join(shares, "family").withColumn("i", F.pmod(F.xxhash64("h"), F.col("shares")))
     rows = rows.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))).select(*cols, "c", "i", "j")
     every = labelled.join(shares, "family").withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1))).select(*cols, "c", "i", F.col("block").alias("j"))
@@ -598,15 +616,16 @@ def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col:
     ``component`` is a label that rows without ids have too; it is null for texts without shingles.
     """
     docs = df.select(row_key(id_col, text_col).alias("key"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("raw"))
-    found = spill(_sets_and_cells(docs, k, percent), "sets")
-    sets = found.where("cell is null").select("key", "doc_id", "n", "h")
+    sets = spill(_sets(docs, k), "sets")
     classes = spill(sets.where("n > 0").groupBy("h").agg(F.min("doc_id").alias("first"), F.min("key").alias("key"), F.min("n").alias("n")), "classes")
-    families = components(_ties(found, docs, k, percent)).join(classes, F.col("node") == classes.h).select("key", "h", "n", F.col("comp").alias("family"))
-    families = spill(families, "families")
-    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") * 8 / BLOCK_BYTES)).cast("long")
-    size = families.groupBy("family").agg(blocks.alias("blocks"))
-    members = families.join(size, "family").select("key", "h", "family", "blocks")
-    links = components(_links(docs, spill(members, "members"), k, percent))
+    with Scratch(df.sparkSession) as held:
+        tied = components(_ties(sets, docs, k, percent, held))
+        held.drop("ties")
+        families = held.spill(tied.join(classes, F.col("node") == classes.h).select("key", "h", "n", F.col("comp").alias("family")), "families")
+        blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") * 8 / BLOCK_BYTES)).cast("long")
+        size = families.groupBy("family").agg(blocks.alias("blocks"))
+        members = held.spill(families.join(size, "family").select("key", "h", "family", "blocks"), "members")
+        links = components(_links(docs, members, k, percent, held))
     # name components by the smallest id in them
     named = classes.join(links, classes.h == links.node, "left").select("h", "first", F.coalesce("comp", "h").alias("c"))
     linked = named.where("c is not null").groupBy("c").agg(F.min("first").alias("component_id"))

@@ -1,14 +1,16 @@
 """The corpus operators where they once did less than the whole job."""
 
 import itertools
+import os
 import math
 import random
 
+import numpy as np
 import pyarrow as pa
 
 import corpus_pipeline
 
-from spark_influence.llm import ngram_join, quality_rules
+from spark_influence.llm import common, ngram_join, quality_rules
 
 
 def test_rates_are_estimated_rule_by_rule():
@@ -50,3 +52,19 @@ def test_one_of_near_copies_without_ids_stays(spark):
     rows = [(None, " ".join([*words[:i], "other", *words[i + 1 :]]), "en", "s", 1) for i in (10, 119)] + [(4, "quite another text of some words", "en", "s", 1)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     assert sorted(r.doc_id or 0 for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()) == [0, 4]
+
+
+def test_points_of_any_counts_come_back():
+    points = [np.arange(256) % 200, np.zeros(256, int), np.array([70_000, *[3] * 255])]
+    assert np.array_equal(ngram_join.unpack([ngram_join.pack(p) for p in points]), np.stack(points))
+    assert ngram_join.unpack([]).shape == (0, 256)
+
+
+def test_scratch_tables_go(spark):
+    with common.Scratch(spark) as held:
+        a = held.spill(spark.range(10).repartition(3), "a")
+        b = held.spill(a.where("id > 4"), "b")
+        paths = [p for some in held.paths.values() for p in some]
+        held.drop("a")
+        assert b.count() == 5 and [os.path.exists(p) for p in paths] == [False, True]
+    assert not any(map(os.path.exists, paths))
