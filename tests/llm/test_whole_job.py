@@ -64,7 +64,7 @@ def test_scratch_tables_go(spark):
     with common.Scratch(spark) as held:
         a = held.spill(spark.range(10).repartition(3), "a")
         b = held.spill(a.where("id > 4"), "b")
-        paths = [p for some in held.paths.values() for p in some]
+        paths = [p.removeprefix("file:") for some in held.paths.values() for p in some]
         held.drop("a")
         assert b.count() == 5 and [os.path.exists(p) for p in paths] == [False, True]
     assert not any(map(os.path.exists, paths))
