@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from functools import partial
 
@@ -120,6 +121,23 @@ def rr_ic_uniform(spark, d):
     return problem(spark, d, "g5", scheme="uniform_random").draw(0, 60)
 
 
+@query("sets_by_range", _G5 + " SELECT sid, node FROM rr WHERE sid >= 200 AND sid < 300")
+def sets_by_range(spark, d):
+    """Sets appended draw by draw under their range of sample ids, of which one range alone is read back."""
+    path, p = f"{shared_dir(spark)}/sets-{uuid.uuid4().hex}", problem(spark, d, "g5")
+    for lo, hi in ((0, 250), (250, THETA)):
+        p.draw(lo, hi - lo).withColumn("range", F.floor(F.col("sid") / 100).cast("int")).write.mode("append").partitionBy("range").parquet(path)
+    return spark.read.parquet(path).where("range = 2").select("sid", "node")
+
+
+@query("sets_bucketed", _G5 + " SELECT node, count(*) AS sets FROM rr GROUP BY node")
+def sets_bucketed(spark, d, buckets=8):
+    """Sets in a table bucketed by node, whose counts need no exchange."""
+    name = f"sets_by_node_{uuid.uuid4().hex}"
+    problem(spark, d, "g5").draw(0, THETA).select("sid", "node").write.bucketBy(buckets, "node").sortBy("node").saveAsTable(name)
+    return spark.table(name).groupBy("node").agg(F.count("*").alias("sets"))
+
+
 @query("rr_lt_capped", oracle.rr("g1", THETA, "lt") + " SELECT sid, CAST(CASE WHEN count(*) > 8 THEN 0 ELSE count(*) END AS INTEGER) AS n, count(*) > 8 AS overflow FROM rr GROUP BY sid")
 def rr_lt_capped(spark, d):
     return problem(spark, d, "g1", "lt").replica.lt_capped(0, THETA).select("sid", "n", "overflow")
@@ -135,16 +153,13 @@ def rr_lt_redraw(spark, d):
     return measures.size_shares(problem(spark, d, "g1", "lt").replica.lt_two_pass(0, 5000, cap=3, redo="redraw"))
 
 
-@query("rr_targeted", oracle.rr("g1", 100, "ic", None, "WHERE node IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')") + " SELECT sid, node FROM rr")
-def rr_targeted(spark, d, theta=100):
+@query("rr_targeted", oracle.rr("g1", THETA, "ic", None, "WHERE node IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')") + " SELECT sid, node FROM rr")
+def rr_targeted(spark, d):
     """Roots from one market segment only; members may be anyone."""
     p = problem(spark, d, "g1")
     seg = table(spark, d, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("node"))
     some = graphs.dense_index(p.nodes.select("node").join(seg, "node", "left_semi"))
-    return reverse.ic_join(p.edges, reverse.roots(some, 0, theta)).select("sid", "node")
-
-
-query("rr_targeted_600", oracle.rr("g1", THETA, "ic", None, "WHERE node IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')") + " SELECT sid, node FROM rr")(partial(rr_targeted, theta=THETA))
+    return reverse.ic_join(p.edges, reverse.roots(some, 0, THETA)).select("sid", "node")
 
 
 @query("size_hist_ic", oracle.rr("g1", 2000) + ", z AS (SELECT count(*) AS size FROM rr GROUP BY sid) SELECT size, count(*) AS sets FROM z GROUP BY size")
@@ -481,8 +496,8 @@ query("sssp_frontier", _SSSP)(lambda s, d: relatives.sssp(arcs(s, d, "g9"), 0))
 query("sssp_sweep", _SSSP)(lambda s, d: relatives.sssp(arcs(s, d, "g9"), 0, "sweep"))
 
 
-@query("colour_conflicts", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g8']}) UNION SELECT dst FROM ({oracle.ARCS['g8']}))")
-def colour_conflicts(spark, d, g="g8"):
+@query("colour_conflicts", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g4']}) UNION SELECT dst FROM ({oracle.ARCS['g4']}))")
+def colour_conflicts(spark, d, g="g4"):
     a = arcs(spark, d, g)
     c = relatives.colour(a)
     x, y = c.select(F.col("node").alias("src"), F.col("colour").alias("x")), c.select(F.col("node").alias("dst"), F.col("colour").alias("y"))
@@ -490,9 +505,21 @@ def colour_conflicts(spark, d, g="g8"):
     return bad.crossJoin(c.agg(F.count("*").alias("nodes")))
 
 
-query("colour_conflicts_g4", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g4']}) UNION SELECT dst FROM ({oracle.ARCS['g4']}))")(partial(colour_conflicts, g="g4"))
+query("colour_conflicts_g8", f"SELECT 0 AS conflicts, count(*) AS nodes FROM (SELECT src FROM ({oracle.ARCS['g8']}) UNION SELECT dst FROM ({oracle.ARCS['g8']}))")(partial(colour_conflicts, g="g8"))
 
 query("communities")(lambda s, d: relatives.communities(arcs(s, d, "g5")))
+query("communities_gain")(lambda s, d: relatives.communities_by_gain(arcs(s, d, "g5")))
+
+
+@query("community_quality")
+def community_quality(spark, d):
+    """``method, labels, modularity`` of both methods on the nearest-vector graph."""
+    a, rows = arcs(spark, d, "g5"), None
+    for name, method in (("votes", relatives.communities), ("gain", relatives.communities_by_gain)):
+        found = method(a)
+        row = relatives.modularity(a, found).crossJoin(found.agg(F.countDistinct("label").alias("labels"))).select(F.lit(name).alias("method"), "labels", "modularity")
+        rows = row if rows is None else rows.unionByName(row)
+    return rows
 
 
 @query("modularity", f"""WITH a AS ({oracle.ARCS['g9']}), b AS (SELECT src AS a, dst AS b FROM a UNION ALL SELECT dst, src FROM a), t AS (SELECT x.n_regionkey AS x, y.n_regionkey AS y FROM b JOIN nation x ON x.n_nationkey = a JOIN nation y ON y.n_nationkey = b),

@@ -136,3 +136,85 @@ def communities(edges: DataFrame, rounds: int = 5) -> DataFrame:
         w = Window.partitionBy("a").orderBy(F.desc("c"), "label")
         labels = materialise(votes.withColumn("r", F.row_number().over(w)).where("r = 1").select(F.col("a").alias("node"), "label"), "communities")
     return labels
+
+
+def communities_by_gain(edges: DataFrame, patience: int = 3, seed: int = coins.SEED, one_task: int = ONE_TASK_ARCS, log: list[dict] | None = None) -> DataFrame:
+    """``node, label`` of the best modularity met while nodes move to the neighbouring label that raises it most.
+
+    Arcs count both ways and as often as they occur, as in :func:`modularity`. In each round the nodes whose coin falls
+    below one half move, so that two neighbours do not swap labels for ever; ties go to the own label, then to the smaller.
+    Ends when no node would gain by a move, or after ``patience`` rounds without a better modularity. A graph of at most
+    ``one_task`` arcs makes the same moves in one task; else each round is written to the shared folder, and ``log`` gets
+    its modularity. Without arcs the result is empty.
+    """
+    exact = "decimal(18,0)"  # products of two of them are exact
+    both = edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    near = materialise(both.union(both.select("b", "a")).groupBy("a", "b").agg(F.count("*").alias("w")), "gain-arcs")
+    arcs, m2, loops = near.agg(F.count("*"), F.sum("w"), F.sum(F.when(F.col("a") == F.col("b"), F.col("w")).otherwise(0))).first()
+    if arcs <= one_task:
+        return materialise(near.coalesce(1).mapInArrow(lambda batches: _gain_in_one(batches, patience, seed), "node long, label long"), "gain")
+    degrees = materialise(near.groupBy("a").agg(F.sum("w").alias("d")).select(F.col("a").alias("node"), "d"), "gain-degrees")
+    near = materialise(near.where("a <> b").join(degrees, F.col("a") == F.col("node")).select("a", "b", "w", "d"), "gain-near")
+    labels = degrees.select("node", F.col("node").alias("label"), "d")
+    best, kept, stale, r = float("-inf"), labels, 0, 0
+    while True:
+        mass = labels.groupBy("label").agg(F.sum("d").alias("mass"))
+        around = near.join(labels.select(F.col("node").alias("b"), "label"), "b").select(F.col("a").alias("node"), "label", "w", "d", F.lit(False).alias("own"))
+        around = around.unionByName(labels.select("node", "label", F.lit(0).cast("long").alias("w"), "d", F.lit(True).alias("own")))
+        options = around.groupBy("node", "label", "d").agg(F.sum("w").alias("k"), F.max("own").alias("stays")).join(mass, "label")
+        others = F.col("mass") - F.when(F.col("stays"), F.col("d")).otherwise(0)
+        score = F.lit(m2).cast(exact) * F.col("k").cast(exact) - F.col("d").cast(exact) * others.cast(exact)
+        top = F.max(F.struct(score.alias("score"), "stays", (-F.col("label")).alias("minus")))["minus"]
+        of_own = [F.max(F.when(F.col("stays"), F.col(c))).alias(n) for c, n in (("label", "own"), ("k", "inside"))]
+        state = materialise(options.groupBy("node", "d").agg(*of_own, (-top).alias("wish")), "gain-state")
+        per = state.groupBy("own").agg(F.sum("d").alias("d"), F.sum("inside").alias("inside"), F.sum((F.col("wish") != F.col("own")).cast("long")).alias("restless"))
+        share = F.col("d") / F.lit(m2)
+        inside, squares, restless = per.agg(F.sum("inside"), F.sum(share * share), F.sum("restless")).first()
+        now = (inside + loops) / m2 - squares
+        if log is not None:
+            log.append({"round": r, "modularity": round(now, 9), "restless": restless})
+        if now > best + 1e-12:
+            best, kept, stale = now, state.select("node", F.col("own").alias("label")), 0
+        else:
+            stale += 1
+        if restless == 0 or stale >= patience:
+            return kept
+        moves = coins.coin_col(F.lit(r), F.col("node"), F.lit(0), coins.TAG_ROOT, seed) < coins.M // 2
+        labels = state.select("node", F.when(moves, F.col("wish")).otherwise(F.col("own")).alias("label"), "d")
+        r += 1
+
+
+def _gain_in_one(batches: Iterator[pa.RecordBatch], patience: int, seed: int) -> Iterator[pa.RecordBatch]:
+    """The moves of :func:`communities_by_gain` on all arcs ``a, b, w`` at once; labels are places in the sorted nodes."""
+    held = [b for b in batches if b.num_rows]
+    if not held:
+        return
+    a, b, w = (np.concatenate([x.column(i).to_numpy() for x in held]) for i in range(3))
+    nodes, a = np.unique(a, return_inverse=True)
+    b, n = np.searchsorted(nodes, b), len(nodes)
+    d = np.zeros(n, np.int64)
+    np.add.at(d, a, w)
+    m2, loops = int(w.sum()), int(w[a == b].sum())
+    a, b, w = a[a != b], b[a != b], w[a != b]
+    label, best, kept, stale, r = np.arange(n), float("-inf"), np.arange(n), 0, 0
+    while True:
+        mass = np.zeros(n, np.int64)
+        np.add.at(mass, label, d)
+        pair, at = np.unique(np.concatenate([a * n + label[b], np.arange(n) * n + label]), return_inverse=True)
+        k = np.zeros(len(pair), np.int64)
+        np.add.at(k, at[: len(a)], w)
+        who, to = pair // n, pair % n
+        stays = to == label[who]
+        score = m2 * k - d[who] * (mass[to] - np.where(stays, d[who], 0))
+        order = np.lexsort((-to, stays, score, who))
+        wish = to[order[np.append(np.flatnonzero(np.diff(who[order])), len(who) - 1)]]
+        now = (int(k[stays].sum()) + loops) / m2 - float(((mass / m2) ** 2).sum())
+        if now > best + 1e-12:
+            best, kept, stale = now, label, 0
+        else:
+            stale += 1
+        if (wish == label).all() or stale >= patience:
+            break
+        label = np.where(coins.coin_np(r, nodes, 0, coins.TAG_ROOT, seed) < coins.M // 2, wish, label)
+        r += 1
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(nodes[kept], pa.int64())], ["node", "label"])

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -74,6 +75,32 @@ def partitioned_sink(spark, d):
     return spark.read.parquet(path).where("o_orderstatus = 'F'")
 
 
+@query("sorted_partitions", "SELECT o_custkey, min(o_orderkey) AS first_order, count(*) AS orders FROM orders GROUP BY o_custkey")
+def sorted_partitions(spark, d):
+    """Partitions sorted by customer and order, folded run by run; a run that goes on in the next batch is carried over."""
+    orders = table(spark, d, "orders").select("o_custkey", "o_orderkey").where("o_custkey is not null")
+
+    def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, held = ["o_custkey", "first_order", "orders"], None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            who, key = b.column(0).to_numpy(), b.column(1).to_numpy()
+            start = np.concatenate([[0], np.flatnonzero(who[1:] != who[:-1]) + 1])
+            runs = [list(x) for x in zip(who[start].tolist(), key[start].tolist(), np.diff([*start, len(who)]).tolist())]
+            if held is not None:
+                if held[0] == runs[0][0]:
+                    runs[0] = [held[0], held[1], held[2] + runs[0][2]]
+                else:
+                    runs.insert(0, held)
+            held = runs.pop()
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in runs], pa.int64()) for i in range(3)], names)
+        if held is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in held], names)
+
+    return orders.repartition("o_custkey").sortWithinPartitions("o_custkey", "o_orderkey").mapInArrow(fold, "o_custkey long, first_order long, orders long")
+
+
 # projection and filter
 same("computed_columns", "SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS net, CASE WHEN l_quantity > 25 THEN 'large' ELSE 'small' END AS class FROM {lineitem}", "lineitem")
 same("predicates", "SELECT p_partkey, p_brand FROM {part} WHERE p_size IN (1, 5, 10) AND p_name LIKE '%a%' AND NOT (p_retailprice IS NULL) AND p_brand IS NOT DISTINCT FROM p_brand", "part")
@@ -168,6 +195,9 @@ same("fn_date", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) A
 same("fn_math", "SELECT l_orderkey, l_partkey, l_orderkey div 7 AS q, pmod(l_orderkey, 7) AS r, round(ln(l_quantity), 6) AS ln, round(sqrt(l_quantity), 6) AS root, CAST(ceil(l_discount * 10) AS BIGINT) AS up, CAST(floor(l_tax * 10) AS BIGINT) AS down, l_orderkey ^ l_partkey AS x, shiftright(l_partkey, 2) AS s FROM {lineitem}", "lineitem", "SELECT l_orderkey, l_partkey, l_orderkey // 7 AS q, l_orderkey % 7 AS r, round(ln(l_quantity), 6) AS ln, round(sqrt(l_quantity), 6) AS root, CAST(ceil(l_discount * 10) AS BIGINT) AS up, CAST(floor(l_tax * 10) AS BIGINT) AS down, xor(l_orderkey, l_partkey) AS x, l_partkey >> 2 AS s FROM lineitem")
 same("fn_array", "SELECT vec_id, CAST(size(embedding) AS BIGINT) AS n, round(aggregate(transform(embedding, x -> CAST(x AS DOUBLE)), 0D, (a, x) -> a + x), 4) AS total, CAST(size(filter(embedding, x -> x > 0)) AS BIGINT) AS positive, exists(embedding, x -> x > 0.5) AS big, forall(embedding, x -> x < 2) AS small FROM {embeddings}", "embeddings", "SELECT vec_id, len(embedding) AS n, round(list_sum(CAST(embedding AS DOUBLE[])), 4) AS total, len([x for x in embedding if x > 0]) AS positive, len([x for x in embedding if x > 0.5]) > 0 AS big, len([x for x in embedding if x >= 2]) = 0 AS small FROM embeddings")
 same("fn_json", "SELECT event_id, get_json_object(props, '$.k') AS k FROM {events}", "events", "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
+same("fn_json_parts", "SELECT event_id, from_json(props, 'k BIGINT').k AS k, to_json(named_struct('id', event_id, 'k', from_json(props, 'k BIGINT').k)) AS again, schema_of_json('{\"k\": 1}') AS shape FROM {events}", "events", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, '{\"id\":' || event_id || ',\"k\":' || json_extract_string(props, '$.k') || '}' AS again, 'STRUCT<k: BIGINT>' AS shape FROM events")
+same("fn_url", "SELECT page_id, try_parse_url(url, 'HOST') AS host, try_parse_url(url, 'PATH') AS path, try_parse_url(url, 'QUERY', 'utm_source') AS utm FROM {pages}", "pages", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) AS path, nullif(regexp_extract(url, '[?&]utm_source=([^&#]*)', 1), '') AS utm FROM pages")
+same("fn_width_bucket", "SELECT l_orderkey, l_linenumber, width_bucket(l_quantity, 0, 50, 10) AS bucket FROM {lineitem}", "lineitem", "SELECT l_orderkey, l_linenumber, CASE WHEN l_quantity < 0 THEN 0 WHEN l_quantity >= 50 THEN 11 ELSE CAST(floor(l_quantity / 5) AS BIGINT) + 1 END AS bucket FROM lineitem")
 same("fn_hash", "SELECT doc_id, md5(CAST(text AS BINARY)) AS m, sha2(text, 256) AS s FROM {documents}", "documents", "SELECT doc_id, md5(text) AS m, sha256(text) AS s FROM documents")
 
 

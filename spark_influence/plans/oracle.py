@@ -21,7 +21,7 @@ ARCS = {
       row_number() OVER (PARTITION BY b.vec_id ORDER BY cos DESC, a.vec_id) AS r FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE r <= 10""",
     "g6": _merged("SELECT 2 * page_id AS src, 2 * CAST('0x' || substr(md5(t), 1, 8) AS BIGINT) + 1 AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS t FROM pages)"),
     "g7": """WITH l AS (SELECT DISTINCT doc_id, trim(x, ' ') AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS x FROM documents) WHERE length(trim(x, ' ')) >= 20),
-      f AS (SELECT line FROM l GROUP BY line HAVING count(*) BETWEEN 2 AND 1000)
+      f AS (SELECT line FROM l GROUP BY line HAVING count(*) >= 2)
       SELECT a.doc_id AS src, b.doc_id AS dst, count(*) AS w FROM l a JOIN f USING (line) JOIN l b ON a.line = b.line AND a.doc_id < b.doc_id GROUP BY 1, 2""",
     "g8": _merged("SELECT a.conv_id * 65536 + a.turn AS src, b.conv_id * 65536 + b.turn AS dst FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1"),
     "g9": _merged("SELECT CAST(n_nationkey AS BIGINT) AS src, CAST(coalesce(lead(n_nationkey) OVER (PARTITION BY n_regionkey ORDER BY n_nationkey), min(n_nationkey) OVER (PARTITION BY n_regionkey)) AS BIGINT) AS dst FROM nation"),

@@ -13,11 +13,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a folder of our own only where the session has none."""
+    """``spark.checkpoint.dir``; a folder of our own only where a single local JVM has none."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
         jsc = spark.sparkContext._jsc.sc()
         if jsc.getCheckpointDir().isEmpty():
+            if not spark.sparkContext.master.startswith(("local[", "local*")) and spark.sparkContext.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt-"))
         path = jsc.getCheckpointDir().get()
     return path.rstrip("/")

@@ -92,6 +92,20 @@ def stream_dedup(spark, d):
     return drain(e.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2)))).withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
 
 
+@query("stream_rate", "SELECT range AS value, range // 100 AS batch FROM range(300)")
+def stream_rate(spark, d, rows=100, batches=3):
+    """The rate source of fixed batches into the memory sink, stopped once ``batches`` of them are in the sink's table."""
+    name = f"rate_{uuid.uuid4().hex}"
+    feed = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows).option("numPartitions", 2).load()
+    q = feed.select("value", F.expr(f"value div {rows}").alias("batch")).writeStream.format("memory").queryName(name).start()
+    try:
+        while q.isActive and ((last := q.lastProgress) is None or last["batchId"] < batches):
+            q.awaitTermination(0.05)
+    finally:
+        q.stop()
+    return spark.table(name).where(F.col("value") < rows * batches)
+
+
 @query("stream_static_join", "SELECT event_id, n_name FROM events JOIN nation ON user_id % 25 = n_nationkey")
 def stream_static(spark, d):
     nation = table(spark, d, "nation").select("n_nationkey", "n_name")

@@ -2,6 +2,9 @@
 
 import random
 
+import numpy as np
+
+from spark_influence.functions import coins
 from spark_influence.operators import graph_queries, relatives
 from spark_influence.plans import workloads
 from spark_influence.sources import graphs
@@ -22,7 +25,7 @@ def test_dense_graphs_are_coloured(spark):
     one, rounds = (sorted(map(tuple, relatives.colour(e, one_task=n).collect())) for n in (1000, 0))
     c = dict(one)
     assert one == rounds and all(c[r.src] != c[r.dst] for r in e.collect() if r.src != r.dst)
-    assert tuple(graph_queries.QUERIES["colour_conflicts_g4"](spark, "/root/testdata/sf0.001").first()) == (0, 15)
+    assert tuple(graph_queries.QUERIES["colour_conflicts"](spark, "/root/testdata/sf0.001").first()) == (0, 15)
 
 
 def test_comparisons_run_the_distributed_baseline(monkeypatch):
@@ -32,3 +35,60 @@ def test_comparisons_run_the_distributed_baseline(monkeypatch):
     for name in ("w02_comparison_loose", "w03_comparison_tight"):
         workloads.QUERIES[name](None, "")
     assert len(asked) == 2 and all("distributed" in e for e in asked)
+
+
+def _modularity(edges, label):
+    both = [(a, b) for a, b in edges] + [(b, a) for a, b in edges]
+    d, inside = {}, 0
+    for a, b in both:
+        d[label[a]] = d.get(label[a], 0) + 1
+        inside += label[a] == label[b]
+    return inside / len(both) - sum((x / len(both)) ** 2 for x in d.values())
+
+
+def _by_gain(edges, patience=3):
+    """The same schedule of moves, node by node in plain Python."""
+    both = [(a, b) for a, b in edges] + [(b, a) for a, b in edges]
+    m2, nodes = len(both), sorted({a for a, _ in both})
+    d = {x: sum(a == x for a, _ in both) for x in nodes}
+    label, best, kept, stale, r = {x: x for x in nodes}, float("-inf"), None, 0, 0
+    while True:
+        wish = {}
+        for x in nodes:
+            options = {label[x]: 0}
+            for a, b in both:
+                if a == x != b:
+                    options[label[b]] = options.get(label[b], 0) + 1
+            mass = {c: sum(d[y] for y in nodes if label[y] == c and y != x) for c in options}
+            wish[x] = max(options, key=lambda c: (m2 * options[c] - d[x] * mass[c], c == label[x], -c))
+        now = _modularity(edges, label)
+        if now > best + 1e-12:
+            best, kept, stale = now, dict(label), 0
+        else:
+            stale += 1
+        if wish == label or stale >= patience:
+            return kept
+        coin = dict(zip(nodes, coins.coin_np(r, np.array(nodes), 0, coins.TAG_ROOT).tolist()))
+        label = {x: wish[x] if coin[x] < coins.M // 2 else label[x] for x in nodes}
+        r += 1
+
+
+def test_communities_by_gain_equal_plain_moves(spark):
+    rnd = random.Random(11)
+    cliques = [(a, b) for g in range(3) for a in range(6 * g, 6 * g + 6) for b in range(a) if b >= 6 * g] + [(0, 6), (6, 12)]
+    dense = [(a, b) for a in range(14) for b in range(14) if rnd.random() < 0.15] + [(3, 3), (1, 2), (1, 2)]
+    for edges in (cliques, dense):
+        log, e = [], spark.createDataFrame(edges, "src long, dst long")
+        found, want = relatives.communities_by_gain(e, one_task=0, log=log), _by_gain(edges)
+        for x in (found, relatives.communities_by_gain(e)):
+            assert dict(map(tuple, x.collect())) == want
+        q = relatives.modularity(e, found).first()[0]
+        assert abs(q - _modularity(edges, want)) < 1e-6 and abs(max(x["modularity"] for x in log) - q) < 1e-6
+    assert len({want[x] for x in want}) < len(want)
+    assert relatives.communities_by_gain(spark.createDataFrame([], "src long, dst long")).count() == 0
+
+
+def test_bucketed_sets_are_counted_without_an_exchange(spark):
+    counts = graph_queries.QUERIES["sets_bucketed"](spark, "/root/testdata/sf0.001")
+    plan = counts._jdf.queryExecution().executedPlan().toString()
+    assert "Bucketed: true" in plan and "Exchange" not in plan and counts.count() > 0
