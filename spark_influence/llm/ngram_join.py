@@ -38,8 +38,10 @@ from .common import Scratch, components, release, row_key, slices, spill, table
 
 #: Sets of a block of a family, their bytes, and sets of a cell that one task searches.
 GROUPS, LEAF, BLOCK, BLOCK_BYTES, CELL = 64, 16, 1024, 4 << 20, 2048
-#: Groups of the points by which pairs of a cell are let pass.
-POINT_GROUPS = 256
+#: Groups of the points by which pairs of a cell are let pass, at least; longer sets have more, one for each ``PER_GROUP`` shingles or fewer.
+POINT_GROUPS, PER_GROUP = 256, 8
+#: Copies of sets, in bytes, that one round of comparing what is left of large families may write, or twice those families if that is more.
+ROUND_BYTES = 64 << 20
 #: A class list up to this many rows may be broadcast (12 bytes each); a longer one is joined by sorting.
 BROADCAST_ROWS = 1_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -153,6 +155,11 @@ class _Met:
         return True
 
 
+def point_groups(n: int) -> int:
+    """Groups of the point of a set of ``n`` shingles, a power of two: with too few, the counts of any two long sets look alike."""
+    return max(POINT_GROUPS, 1 << (max(-(-n // PER_GROUP), 1) - 1).bit_length())
+
+
 def pack(point: np.ndarray) -> bytes:
     """Group counts in one byte each, or in four where one is above 255."""
     return point.astype(np.uint8 if point.max() < 256 else np.uint32).tobytes()
@@ -163,6 +170,12 @@ def unpack(points: list[bytes], groups: int = POINT_GROUPS) -> np.ndarray:
     return np.stack([np.frombuffer(v, np.uint8 if len(v) == groups else np.uint32) for v in points]).astype(np.uint32) if points else np.empty((0, groups), np.uint32)
 
 
+def folded(points: list[bytes], sizes: list[int]) -> np.ndarray:
+    """The packed counts of sets of these sizes, a row for each, all folded to the groups of the smallest set."""
+    few = point_groups(min(sizes))
+    return np.concatenate([unpack([v], point_groups(n)).reshape(-1, few).sum(0, dtype=np.uint32, keepdims=True) for v, n in zip(points, sizes)])
+
+
 def _sets(docs: DataFrame, k: int) -> DataFrame:
     """A row ``key, doc_id, n, h, v`` of each of ``docs(key, doc_id, raw)``: set size and hash, and its point.
 
@@ -179,7 +192,7 @@ def _sets(docs: DataFrame, k: int) -> DataFrame:
                     s = shingles(t, k)
                     n.append(len(s))
                     hs.append(set_hash(s))
-                    vs.append(pack(count_vectors([s], POINT_GROUPS)[0]) if len(s) and met.first(hs[-1]) else None)
+                    vs.append(pack(count_vectors([s], point_groups(len(s)))[0]) if len(s) and met.first(hs[-1]) else None)
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), pa.array(hs, pa.int64()), pa.array(vs, pa.binary())], names)
             release()
 
@@ -291,7 +304,7 @@ def _ties(sets: DataFrame, docs: DataFrame, k: int, percent: int, held: Scratch)
         ties = _Ties()
         for t in groups_of(batches, 2):
             cell, part, large, h, n = (t[c].to_numpy() for c in ("cell", "part", "large", "h", "n"))
-            vectors = unpack(t["v"].to_pylist())
+            packed, count = t["v"].to_pylist(), n.tolist()
             cuts = np.concatenate([[0], np.flatnonzero((cell[1:] != cell[:-1]) | (part[1:] != part[:-1])) + 1, [len(cell)]])
             edges, boxes = [], []
             for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
@@ -300,12 +313,12 @@ def _ties(sets: DataFrame, docs: DataFrame, k: int, percent: int, held: Scratch)
                     if len(roots) == 1:
                         continue
                     if hi - lo == 2:
-                        x, y = lo, lo + 1
-                        if may_link(vectors[x], int(n[x]), vectors[y], int(n[y]), percent):
-                            ties.tie(int(h[x]), int(h[y]))
-                            edges.append((int(h[x]), int(h[y])))
+                        x, y = folded(packed[lo:hi], count[lo:hi])
+                        if may_link(x, count[lo], y, count[lo + 1], percent):
+                            ties.tie(int(h[lo]), int(h[lo + 1]))
+                            edges.append((int(h[lo]), int(h[lo + 1])))
                         continue
-                points, sizes = vectors[lo:hi], n[lo:hi]
+                points, sizes = folded(packed[lo:hi], count[lo:hi]), n[lo:hi]
                 comp, pairs = forest(points, sizes, percent, np.array([ties.find(x) for x in h[lo:hi].tolist()]))
                 for x, y in pairs:
                     a, b = int(h[lo + x]), int(h[lo + y])
@@ -324,17 +337,19 @@ def _ties(sets: DataFrame, docs: DataFrame, k: int, percent: int, held: Scratch)
     def join_boxes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in groups_of(batches, 1):
             cell, a, least, most = (t[c].to_numpy() for c in ("cell", "a", "least", "most"))
-            box = np.frombuffer(b"".join(t["box"].to_pylist()), np.uint32).reshape(len(t), -1).astype(np.int64)
+            boxes = [np.frombuffer(v, np.uint32) for v in t["box"].to_pylist()]
             cuts = np.concatenate([[0], np.flatnonzero(cell[1:] != cell[:-1]) + 1, [len(cell)]])
             out: list[tuple[int, int]] = []
             for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                few = min(map(len, boxes[lo:hi]))  # parts of a cell may have folded to different groups
+                box = np.stack([v.reshape(-1, few).sum(0, dtype=np.int64) for v in boxes[lo:hi]])
                 comp = np.arange(lo, hi)
                 for x in range(lo, hi):
                     y = np.arange(x + 1, hi)
                     y = y[comp[y - lo] != comp[x - lo]]
                     small = np.maximum(np.minimum(least[x], least[y]), 1)
                     fits = (100 * most[y] >= percent * least[x]) & (100 * most[x] >= percent * least[y])
-                    fits &= (100 + percent) * np.minimum(box[x], box[y]).sum(1) >= percent * (np.maximum(least[x], least[y]) + small)
+                    fits &= (100 + percent) * np.minimum(box[x - lo], box[y - lo]).sum(1) >= percent * (np.maximum(least[x], least[y]) + small)
                     for z in y[fits].tolist():
                         if comp[z - lo] != comp[x - lo]:
                             out.append((int(a[x]), int(a[z])))
@@ -603,11 +618,18 @@ def _links(docs: DataFrame, members: DataFrame, k: int, percent: int, held: Scra
     rest = held.spill(labelled.join(largest, "family").where("c <> top").drop("top"), "rest")
     if rest.limit(1).count() == 0:
         return within
-    shares = held.spill(rest.groupBy("family").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("shares")), "shares")
-    rows = rest.join(shares, "family").withColumn("i", F.pmod(F.xxhash64("h"), F.col("shares")))
+    shares = held.spill(rest.groupBy("family").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("shares"), F.sum(F.length("s")).alias("bytes")), "shares")
+    rows = rest.join(shares.drop("bytes"), "family").withColumn("i", F.pmod(F.xxhash64("h"), F.col("shares")))
     rows = rows.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))).select(*cols, "c", "i", "j")
-    every = labelled.join(shares, "family").withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1))).select(*cols, "c", "i", F.col("block").alias("j"))
-    return within.unionByName(_search(rows, every, percent))
+    every = labelled.join(shares.drop("bytes"), "family").withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shares") - 1))).select(*cols, "c", "i", F.col("block").alias("j"))
+    # copies grow with the square of a family, so they are made in rounds, each one's deleted before the next
+    whole = labelled.groupBy("family").agg(F.sum(F.length("s")).alias("all"), F.max("blocks").alias("blocks")).join(shares, "family")
+    sums = whole.agg(F.sum("all").alias("all"), F.sum(F.col("bytes") * F.col("blocks") + F.col("all") * F.col("shares")).alias("copies")).first()
+    rounds = -(-sums["copies"] // max(ROUND_BYTES, 2 * sums["all"]))
+    mine = F.pmod(F.xxhash64("family", "i", "j"), F.lit(rounds))
+    for r in range(rounds):
+        within = within.unionByName(held.spill(_search(rows.where(mine == r), every.where(mine == r), percent), "links"))
+    return within
 
 
 def similarity_components(df: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

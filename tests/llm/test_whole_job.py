@@ -68,3 +68,57 @@ def test_scratch_tables_go(spark):
         held.drop("a")
         assert b.count() == 5 and [os.path.exists(p) for p in paths] == [False, True]
     assert not any(map(os.path.exists, paths))
+
+
+def test_long_texts_that_share_a_passage_are_no_family(spark):
+    """Points of 256 groups let any two long sets pass: one family of all of them, whose pairs were then all made."""
+    rng = np.random.default_rng(5)
+    passage = [f"p{i}" for i in range(600)]
+    words = [passage + [f"w{x}" for x in rng.integers(0, 50_000, 7_400 + 10 * i)] for i in range(12)]
+    near = [w if i != 9 else words[2][:-300] for i, w in enumerate(words)]
+    docs = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(near)], "doc_id long, text string")
+    raw = docs.selectExpr("doc_id as key", "doc_id", "cast(text as binary) as raw")
+    with common.Scratch(spark) as held:
+        tied = ngram_join._ties(common.spill(ngram_join._sets(raw, 5), "sets"), raw, 5, 80, held).collect()
+    sets = [ngram_join.shingles(" ".join(w).encode(), 5) for w in near]
+    assert [{r.a, r.b} for r in tied] == [{ngram_join.set_hash(sets[2]), ngram_join.set_hash(sets[9])}]
+    found = {r.doc_id: r.component_id for r in ngram_join.similarity_components(docs).collect()}
+    assert found == {i: 2 if i == 9 else i for i in range(12)}
+
+
+def test_points_fold_to_fewer_groups():
+    rng = np.random.default_rng(6)
+    sets = [np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64)) for n in (1, 2_048, 2_049, 9_000)]
+    sizes = list(map(len, sets))
+    assert [ngram_join.point_groups(n) for n in (1, 2_048, 2_049, 9_000)] == [256, 256, 512, 2_048]
+    packed = [ngram_join.pack(ngram_join.count_vectors([s], ngram_join.point_groups(len(s)))[0]) for s in sets]
+    assert np.array_equal(ngram_join.folded(packed, sizes), ngram_join.count_vectors(sets, 256))
+    assert np.array_equal(ngram_join.folded(packed[2:], sizes[2:]), ngram_join.count_vectors(sets[2:], 512))
+
+
+def test_large_families_in_rounds(spark, monkeypatch):
+    """Comparing what is left of large families in many rounds gives the components that plain comparison gives."""
+    rng = np.random.default_rng(7)
+    base = [f"b{i}" for i in range(300)]
+    texts = []
+    for i in range(60):  # pairs of near copies, all of them a little too far from the others
+        w = list(base)
+        for at in rng.choice(300, 4, replace=False):
+            w[at] = f"x{i // 2}-{at}"
+        texts.append(w + [f"y{i}"])
+    for i in range(0, 60, 2):
+        texts[i + 1] = [*texts[i][:-1], f"z{i}"]
+    docs = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id long, text string")
+    monkeypatch.setattr(ngram_join, "BLOCK", 8)
+    monkeypatch.setattr(ngram_join, "ROUND_BYTES", 1)
+    calls = []
+    search = ngram_join._search
+    monkeypatch.setattr(ngram_join, "_search", lambda *a: calls.append(1) or search(*a))
+    found = {r.doc_id: r.component_id for r in ngram_join.similarity_components(docs).collect()}
+    sets = [set(ngram_join.shingles(" ".join(w).encode(), 5).tolist()) for w in texts]
+    name = list(range(60))
+    for a, b in itertools.combinations(range(60), 2):
+        if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+            name = [min(name[a], name[b]) if x in (name[a], name[b]) else x for x in name]
+    assert found == dict(enumerate(name))
+    assert len(calls) > 3  # blocks, the first block, and more than one round
