@@ -5,7 +5,7 @@ import random
 import numpy as np
 
 from spark_influence.functions import coins
-from spark_influence.operators import graph_queries, relatives
+from spark_influence.operators import cover, graph_queries, relatives
 from spark_influence.plans import workloads
 from spark_influence.sources import graphs
 
@@ -92,3 +92,14 @@ def test_bucketed_sets_are_counted_without_an_exchange(spark):
     counts = graph_queries.QUERIES["sets_bucketed"](spark, "/root/testdata/sf0.001")
     plan = counts._jdf.queryExecution().executedPlan().toString()
     assert "Bucketed: true" in plan and "Exchange" not in plan and counts.count() > 0
+
+
+def test_picks_leave_small_plans(spark, monkeypatch):
+    """Every histogram once held the plan of the one before twice over, so twenty picks took all of the driver's memory."""
+    rr = spark.createDataFrame([(s, v) for s in range(120) for v in {s % 24, s % 11, (s * s) % 17}], "sid long, node long")
+    want = [tuple(r) for r in cover.greedy_batched(rr, 10).collect()]
+    sizes, persist = [], type(rr).persist
+    monkeypatch.setattr(type(rr), "persist", lambda df, *a: sizes.append(len(df._jdf.queryExecution().toString())) or persist(df, *a))
+    monkeypatch.setattr(cover, "ROUNDS_IN_PLAN", 3, raising=False)
+    assert [tuple(r) for r in cover.greedy(rr, 10, "decrement").collect()] == want
+    assert max(sizes) < 100_000
