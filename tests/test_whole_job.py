@@ -103,3 +103,18 @@ def test_picks_leave_small_plans(spark, monkeypatch):
     monkeypatch.setattr(cover, "ROUNDS_IN_PLAN", 3, raising=False)
     assert [tuple(r) for r in cover.greedy(rr, 10, "decrement").collect()] == want
     assert max(sizes) < 100_000
+
+
+def test_counts_of_few_nodes_are_not_written_for_every_pick(spark, monkeypatch):
+    rr = spark.createDataFrame([(s, v) for s in range(120) for v in {s % 24, s % 11, (s * s) % 17}], "sid long, node long")
+    want, written, write = [tuple(r) for r in cover.greedy_batched(rr, 8).collect()], [], cover.materialise
+    monkeypatch.setattr(cover, "materialise", lambda df, tag: written.append(tag) or write(df, tag))
+    for update in ("adaptive", "rebuild", "decrement"):
+        assert [tuple(r) for r in cover.greedy(rr, 8, update).collect()] == want
+        assert [tuple(r) for r in cover.greedy_tiers(rr, 8, 100, update=update).collect()] == want
+    assert not written
+    monkeypatch.setattr(cover, "DRIVER_NODES", 5)  # more nodes than that: counts stay in the shared folder
+    for update in ("adaptive", "rebuild", "decrement"):
+        assert [tuple(r) for r in cover.greedy(rr, 8, update).collect()] == want
+    assert written.count("hist") == 3 * 8
+    assert cover.greedy(rr.where("false"), 3).count() == 0
