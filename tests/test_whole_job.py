@@ -6,7 +6,7 @@ import numpy as np
 
 from spark_influence.functions import coins
 from spark_influence.operators import cover, graph_queries, relatives
-from spark_influence.plans import workloads
+from spark_influence.plans import baselines, loops, workloads
 from spark_influence.sources import graphs
 
 
@@ -118,3 +118,23 @@ def test_counts_of_few_nodes_are_not_written_for_every_pick(spark, monkeypatch):
         assert [tuple(r) for r in cover.greedy(rr, 8, update).collect()] == want
     assert written.count("hist") == 3 * 8
     assert cover.greedy(rr.where("false"), 3).count() == 0
+
+
+def test_the_serial_baseline_tosses_plain_integers(monkeypatch):
+    rnd = random.Random(3)
+    ids = [(rnd.randrange(2**47), rnd.randrange(2**47), rnd.randrange(2**47)) for _ in range(200)]
+    assert all(coins.toss_int(coins.sample_key_int(s, 2), coins.edge_key_int(a, b)) == int(coins.coin_np(s, a, b, 2)) for s, a, b in ids)
+    monkeypatch.setattr(coins, "coin_np", None)  # a call on single numbers takes some 20 us
+    edges = [(a, (a * a + j) % 30, coins.M // 3) for a in range(30) for j in range(3)]
+    intervals = [(a, (a + 1) % 30, 0, coins.M // 2) for a in range(30)]
+    for model, e in (("ic", edges), ("lt", intervals)):
+        assert len(baselines.serial_reference(e, 3, 0.5, model=model)["seeds"]) == 3
+
+
+def test_late_rounds_of_a_frontier_read_few_folders(spark, monkeypatch):
+    monkeypatch.setattr(loops, "FOLDERS", 3, raising=False)
+    arcs = spark.createDataFrame([(i, i + 1) for i in range(12)], "node long, nxt long")
+    init = spark.createDataFrame([(0, 0)], "node long, depth int")
+    found = loops.frontier(init, lambda f, v, r: f.select("node").join(arcs, "node").selectExpr("nxt as node", f"{r} as depth"), ["node"])
+    assert sorted(map(tuple, found.collect())) == [(i, i) for i in range(13)]
+    assert len({f.rsplit("/", 1)[0] for f in found.inputFiles()}) <= 7
