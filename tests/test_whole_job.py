@@ -3,9 +3,10 @@
 import random
 
 import numpy as np
+from pyspark.sql import functions as F
 
 from spark_influence.functions import coins
-from spark_influence.operators import cover, graph_queries, relatives
+from spark_influence.operators import cover, diffusion, graph_queries, kernels, relatives
 from spark_influence.plans import baselines, loops, workloads
 from spark_influence.sources import graphs
 
@@ -138,3 +139,35 @@ def test_late_rounds_of_a_frontier_read_few_folders(spark, monkeypatch):
     found = loops.frontier(init, lambda f, v, r: f.select("node").join(arcs, "node").selectExpr("nxt as node", f"{r} as depth"), ["node"])
     assert sorted(map(tuple, found.collect())) == [(i, i) for i in range(13)]
     assert len({f.rsplit("/", 1)[0] for f in found.inputFiles()}) <= 7
+
+
+def test_a_step_of_visits_examines_few_arcs_at_once(monkeypatch):
+    """A dense graph once had all arcs of ten thousand visits in memory together."""
+    n, rnd = 60, np.random.default_rng(2)
+    src, dst = (x.ravel() for x in np.meshgrid(np.arange(n), np.arange(n)))
+    g = kernels.build(src, dst, np.arange(n), p31=rnd.integers(0, coins.M // 4, n * n), ekey=coins.edge_key_np(src, dst))
+    sids, most, spread = np.arange(40), [], kernels._spread
+    want = kernels.visit_ic(g, sids, sids)
+    monkeypatch.setattr(kernels, "_spread", lambda ptr, at: most.append(int((ptr[at + 1] - ptr[at]).sum())) or spread(ptr, at))
+    monkeypatch.setattr(kernels, "STEP_ARCS", 500, raising=False)
+    assert all((a == b).all() for a, b in zip(kernels.visit_ic(g, sids, sids), want)) and max(most) <= 600
+
+
+def test_a_world_is_searched_once_for_all_candidates(spark, monkeypatch):
+    rnd = random.Random(1)
+    monkeypatch.setattr(kernels, "REACH_CELLS", 90)
+    for n, m, most in ((30, 60, 0.5), (30, 200, 0.3), (40, 50, 0.9)):
+        e = sorted({(a, b) for a, b in ((rnd.randrange(n), rnd.randrange(n)) for _ in range(m)) if a != b})
+        src, dst = (np.array(x, np.int64) for x in zip(*e))
+        g = kernels.build(dst, src, np.arange(n), p31=np.array([int(rnd.random() * most * coins.M) for _ in e]), ekey=coins.edge_key_np(src, dst))
+        for chosen in ([], [3], [3, 7]):
+            for sid in range(5):
+                got = kernels.reach(g, sid, np.array(chosen, np.int64), np.arange(n))
+                own = [np.array(sorted({*chosen, c})) for c in range(n)]
+                assert got.tolist() == [len(kernels.visit_ic(g, np.array([sid]), None, starts=(np.zeros(len(x), np.int64), x))[0]) for x in own]
+    edges = spark.createDataFrame([(0, 1, coins.M // 2), (1, 2, coins.M // 2), (3, 1, coins.M)], "src long, dst long, p31 long").withColumn("ekey", coins.edge_key(F.col("src"), F.col("dst")))
+    forward = diffusion.Forward(edges)
+    for chosen in ([], [0], [9], [0, 9]):  # nodes 8 and 9 have no arcs
+        groups = [[*chosen, c] for c in (1, 3, 8, 2)]
+        want = {r.grp: r.active for r in forward.cascades(groups, 20, count=True).groupBy("grp").agg(F.sum("active").alias("active")).collect()}
+        assert {r.grp: r.active for r in forward.gains(chosen, [1, 3, 8, 2], 20).collect()} == want
