@@ -125,7 +125,7 @@ def test_the_serial_baseline_tosses_plain_integers(monkeypatch):
     rnd = random.Random(3)
     ids = [(rnd.randrange(2**47), rnd.randrange(2**47), rnd.randrange(2**47)) for _ in range(200)]
     assert all(coins.toss_int(coins.sample_key_int(s, 2), coins.edge_key_int(a, b)) == int(coins.coin_np(s, a, b, 2)) for s, a, b in ids)
-    monkeypatch.setattr(coins, "coin_np", None)  # a call on single numbers takes some 20 us
+    monkeypatch.setattr(coins, "coin_np", None)  # slow on single numbers
     edges = [(a, (a * a + j) % 30, coins.M // 3) for a in range(30) for j in range(3)]
     intervals = [(a, (a + 1) % 30, 0, coins.M // 2) for a in range(30)]
     for model, e in (("ic", edges), ("lt", intervals)):
