@@ -171,3 +171,15 @@ def test_a_world_is_searched_once_for_all_candidates(spark, monkeypatch):
         groups = [[*chosen, c] for c in (1, 3, 8, 2)]
         want = {r.grp: r.active for r in forward.cascades(groups, 20, count=True).groupBy("grp").agg(F.sum("active").alias("active")).collect()}
         assert {r.grp: r.active for r in forward.gains(chosen, [1, 3, 8, 2], 20).collect()} == want
+
+
+def test_sparse_worlds_are_not_searched_by_tables(monkeypatch):
+    """A world of many small components once had a table of all nodes by all candidates, so large sparse graphs never ended."""
+    n, rnd, cells, zeros = 4000, random.Random(6), [], np.zeros
+    e = sorted({(a, (a + d) % n) for a in range(n) for d in (1, rnd.randrange(2, n))})
+    src, dst = (np.array(x, np.int64) for x in zip(*e))
+    g = kernels.build(dst, src, np.arange(n), p31=np.array([int(rnd.random() * 0.6 * coins.M) for _ in e]), ekey=coins.edge_key_np(src, dst))
+    want = [len(kernels.visit_ic(g, np.array([0]), None, starts=(np.array([0, 0]), np.array([7, c])))[0]) for c in range(8, n)]
+    monkeypatch.setattr(kernels.np, "zeros", lambda shape, *a: cells.append(int(np.prod(shape))) or zeros(shape, *a))
+    got = kernels.reach(g, 0, np.array([7]), np.arange(8, n))
+    assert got.tolist() == want and max(want) > 20 and sum(cells) < 100 * n
